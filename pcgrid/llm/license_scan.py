@@ -45,14 +45,11 @@ NOTICES = [
     ("apache-2", "you may not use this file except in compliance with the License. You may obtain a copy of the License at"),
     ("gpl", "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation"),
     ("mpl-2", "This Source Code Form is subject to the terms of the Mozilla Public License"),
-    ("cc-by", "This work is licensed under a Creative Commons Attribution International License"),
-    ("cc-by-nc", "This work is licensed under a Creative Commons Attribution NonCommercial International License"),
-    ("cc-by-sa", "This work is licensed under a Creative Commons Attribution ShareAlike International License"),
+    ("creative-commons", "licensed under a Creative Commons License"),
+    ("cc-by-nc", "Creative Commons Attribution NonCommercial"),
+    ("cc-by-sa", "Creative Commons Attribution ShareAlike"),
     ("public-domain", "This is free and unencumbered software released into the public domain"),
     ("all-rights-reserved", "Copyright all rights reserved"),
-    ("mit", "licensed under the MIT license"),
-    ("apache-2", "licensed under the Apache license version 2 0"),
-    ("cc-by-nc", "licensed under CC BY NC 4 0"),
 ]
 THRESHOLD = 0.8
 STRIDE = 64
