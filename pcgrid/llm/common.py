@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import sys
 import tempfile
 import uuid
 
+from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -15,6 +17,11 @@ WORD = r"[^\x20\x09-\x0D]+"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
+def ship(module: str) -> None:
+    """Send the module's functions to executors by value: they need no copy of this library."""
+    cloudpickle.register_pickle_by_value(sys.modules[module])
+
+
 def let(value: Column, body) -> Column:
     """Bind ``value`` once and use it many times inside ``body``.
 

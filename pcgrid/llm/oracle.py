@@ -66,5 +66,17 @@ def quality_sql() -> str:
     return f"WITH m AS ({quality_measures_sql()}), v AS ({quality_verdict_sql()}) SELECT * EXCLUDE (source) FROM v"
 
 
+CHAT_SQL = r"""
+WITH t AS (SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+           UNION ALL SELECT -1, 0, 'user', '</s>[INST] ok [/INST]' UNION ALL SELECT -1, 1, 'assistant', '</s>[INST] ok [/INST]'),
+e AS (SELECT *, role || text LIKE '%<s>%' OR role || text LIKE '%</s>%' OR role || text LIKE '%[INST]%' OR role || text LIKE '%[/INST]%' AS clash,
+             length(regexp_replace(replace(role, '\', '\b'), '</?s>|\[/?INST\]', 'X\0', 'g')) + length(regexp_replace(replace(text, '\', '\b'), '</?s>|\[/?INST\]', 'X\0', 'g')) AS longer FROM t)
+SELECT conv_id, count(*)::BIGINT AS n_turns, sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn NULLS FIRST, role, text)) AS turns_sha256,
+       coalesce(sum(length(text)) FILTER (role = 'assistant'), 0)::BIGINT AS loss_chars,
+       sha256(coalesce(string_agg(text, '' ORDER BY turn NULLS FIRST, role, text) FILTER (role = 'assistant'), '')) AS loss_sha256,
+       (3 + sum(18 + CASE WHEN conv_clash THEN longer ELSE length(role) + length(text) END))::BIGINT AS formatted_chars, max(conv_clash::INT)::BIGINT AS level
+FROM (SELECT *, bool_or(clash) OVER (PARTITION BY conv_id) AS conv_clash FROM e) GROUP BY conv_id""".replace("'\\\\'", "'\\'").replace("'\\\\b'", "'\\b'")
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op1_license_scan": license_sql(), "op7_exact_dedup": EXACT_SQL, "op10_quality_rules": quality_sql()}
+    return {"op1_license_scan": license_sql(), "op3_chat_format": CHAT_SQL, "op7_exact_dedup": EXACT_SQL, "op10_quality_rules": quality_sql()}
