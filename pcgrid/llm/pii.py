@@ -41,7 +41,7 @@ IP_PART = r"0*+(?:[0-9]{1,2}|1[0-9]{2}|2[0-4][0-9]|25[0-5])"
 _TOKEN = r"[A-Za-z0-9_/+=-]"
 GENERATORS = {
     "secret": rf"(?<!{_TOKEN})(?={_TOKEN}*?[0-9]){_TOKEN}{{16,}}+",
-    "local_phone": r"(?<![0-9+])\(?[0-9]{2,4}\)?[ .-][0-9]{2,4}[ .-][0-9]{2,4}(?![0-9])",
+    "local_phone": r"(?<![0-9+])(?<![0-9][ .-])\(?[0-9]{2,4}\)?[ .-][0-9]{2,4}[ .-][0-9]{2,4}(?![0-9])(?![ .-][0-9])",
     "masked_email": r"(?i)(?<![a-z0-9._-])[a-z0-9._-]{1,64}+ ?[\[(]at[\])] ?[a-z0-9-]{1,63}(?: ?[\[(]dot[\])] ?[a-z0-9-]{1,63}){1,8}",
 }
 KINDS = [*BASE, *GENERATORS]
