@@ -1,10 +1,10 @@
 """Exact duplicates by deterministic block naming.
 
 A text without its white space is cut into blocks of a fixed number of bytes.
-Equal blocks get equal integer names: the distinct blocks of a bucket are sorted,
-and bucket and rank make the name. Adjacent names are then named in pairs, level
-by level, until each document has one name. Names stand for contents one to one,
-so no hash collision can join two texts.
+Equal blocks get equal integer names: distinct blocks are sorted within their
+partition, and partition and rank make the name. Adjacent names are then named in
+pairs, level by level, until each document has one name. Names stand for contents
+one to one, so no hash collision can join two texts.
 
 Null texts are empty; all empty texts are one group. Repeated rows are members of
 their group like others; exactly one row of a group is kept. Other columns are
@@ -13,31 +13,44 @@ not read. An empty table gives an empty result.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import SPACES, cut, text_of
 
 BLOCK_BYTES = 16_384
-#: Buckets in which names are ranked: more of them, smaller sorts.
-NAME_BUCKETS = 1 << 16
 
 
 def normalised(text: Column) -> Column:
     return F.translate(text, SPACES, "")
 
 
-def _names(distinct: DataFrame, keys: list[str]) -> DataFrame:
-    """An integer for each distinct key: its bucket and its rank among the bucket's sorted keys."""
-    bucket = F.pmod(F.xxhash64(*keys), F.lit(NAME_BUCKETS))
-    order = Window.partitionBy("_bucket").orderBy(*keys)
-    return distinct.withColumn("_bucket", bucket).select(
-        *keys, (F.row_number().over(order).cast("long") * NAME_BUCKETS + F.col("_bucket")).alias("name"))
+def _named(distinct: DataFrame, keys: list[str]) -> DataFrame:
+    """``distinct`` with ``name``: the place of its sorted partition and its rank in there, from 1.
+
+    Equal keys meet in one partition by their hash and are sorted there, so a
+    task that runs again gives the same names.
+    """
+    return distinct.sortWithinPartitions(*keys).withColumn("name", F.monotonically_increasing_id() + 1)
+
+
+def _block_names(blocks: DataFrame, placed: DataFrame) -> DataFrame:
+    """``placed`` (with block) as row, seq, of, name. Contents are shuffled once, to name the distinct ones.
+
+    Names go back to the rows by fingerprints of the blocks; should two distinct
+    blocks share one, by the blocks themselves.
+    """
+    mark = [F.xxhash64("block").alias("h"), F.hash("block").alias("g"), F.octet_length("block").alias("n")]
+    fresh = _named(blocks.distinct(), ["block"])
+    slim = cut(fresh.select(*mark, "name"))
+    if slim.groupBy("h", "g", "n").count().where("count > 1").isEmpty():
+        return placed.select("row", "seq", "of", *mark).join(slim, ["h", "g", "n"])
+    return placed.join(fresh, "block")
 
 
 def document_names(docs: DataFrame, text: str = "text", block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """doc_id, row, n_chars, sha (binary), level, name: (level, name) is the text's identity."""
-    longest = docs.agg(F.max(F.octet_length(text_of(text)))).first()[0] or 0
+    longest = docs.agg(F.max(F.octet_length(F.col(text)))).first()[0] or 0
     levels = max(0, (max(1, -(-longest // block_bytes)) - 1).bit_length())
     clean = normalised(text_of(text)).cast("binary")
     cuts = F.transform(
@@ -51,7 +64,7 @@ def document_names(docs: DataFrame, text: str = "text", block_bytes: int = BLOCK
     placed = placed.select(
         "row", F.col("b.seq").alias("seq"), F.col("b.block").alias("block"),
         F.when(first, F.struct("doc_id", "n_chars", "sha")).alias("of"))
-    named = cut(placed.join(_names(only_blocks.distinct(), ["block"]), "block").select("row", "seq", "name", "of"))
+    named = cut(_block_names(only_blocks, placed).select("row", "seq", "name", "of"))
     done: DataFrame | None = None
     for level in range(levels + 1):
         width = F.col("_last") == 0
@@ -71,7 +84,7 @@ def document_names(docs: DataFrame, text: str = "text", block_bytes: int = BLOCK
             F.coalesce(F.max(F.when(F.col("seq") % 2 == 1, F.col("name"))), F.lit(0)).alias("right"),
             F.first("of", ignorenulls=True).alias("of"),
             F.floor(F.max("_last") / 2).cast("int").alias("_last")))
-        fresh = _names(pairs.select("left", "right").distinct(), ["left", "right"])
+        fresh = _named(pairs.select("left", "right").distinct(), ["left", "right"])
         named = cut(pairs.join(fresh, ["left", "right"]).select("row", "seq", "name", "of", "_last"))
     return done.select("row", "level", "name", "of.*")
 
