@@ -1,7 +1,60 @@
-"""The corpus pipeline (stages follow)."""
-STAGES = []
+"""The corpus pipeline: quality rules, exact duplicates, near duplicates, personal data, packing.
+
+Each stage takes (spark, docs, sf_dir) and works on all that its predecessor kept;
+each result is written as Parquet and read again as the next stage's documents.
+All but the last return the columns of documents.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from pcgrid.llm import exact_dedup, jaccard, packing, pii, quality
+from pcgrid.llm.common import stored
+
+
+def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the rules or their host's verdict reject go."""
+    return quality.judge(quality.score_documents(docs)).where("kept").select(docs.columns)
+
+
+def exact_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One row of each group of equal texts stays."""
+    return exact_dedup.without_copies(docs)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The document with the smallest doc_id of each group of linked documents stays; so do documents without words."""
+    found = jaccard.jaccard_components(docs)
+    stay = found.where(F.col("component_id").eqNullSafe(F.col("doc_id"))).select(F.col("doc_id").alias("_stay")).distinct()
+    return docs.join(stay, docs["doc_id"].eqNullSafe(stay["_stay"]), "left_semi")
+
+
+def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Chosen spans are replaced by their kind; n_chars follows the text."""
+    return pii.redact(docs).withColumn("n_chars", F.char_length("text").cast("long"))
+
+
+def length_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents with n_tokens and their place: bucket_len, batch_id, slot."""
+    return packing.pack(packing.token_lengths(docs))
+
+
+STAGES = [
+    ("quality_rules", quality_rules),
+    ("exact_duplicates", exact_duplicates),
+    ("near_duplicates", near_duplicates),
+    ("personal_data", personal_data),
+    ("length_packing", length_packing),
+]
+
+#: Boosted trees over candidate spans have no SQL form; tests/llm holds run() against a plain version.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
-    return spark.read.parquet(f"{sf_dir}/documents.parquet")
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for _, stage in STAGES[:-1]:
+        docs = stored(stage(spark, docs, sf_dir))
+    return STAGES[-1][1](spark, docs, sf_dir)

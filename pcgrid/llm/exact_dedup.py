@@ -101,3 +101,22 @@ def exact_groups(docs: DataFrame, text: str = "text", block_bytes: int = BLOCK_B
     return named.join(groups, ["level", "name"]).select(
         "doc_id", (-F.col("_best.minus_id")).alias("keep_id"), "group_size",
         (F.col("row") == -F.col("_best.minus_row")).alias("kept"), F.lower(F.hex("sha")).alias("text_sha256"))
+
+
+def without_copies(docs: DataFrame, text: str = "text") -> DataFrame:
+    """``docs`` with one row of each group of equal texts.
+
+    Rows are found again by doc_id and text digest. Only if a row is repeated as
+    a whole, which the slim table tells, are repetitions dropped after that.
+    """
+    found = cut(exact_groups(docs, text).where("kept").select(
+        F.col("doc_id").alias("_id"), F.col("text_sha256").alias("_sha")))
+    digest = F.sha2(normalised(text_of(text)).cast("binary"), 256)
+    kept = docs.withColumn("_digest", digest).join(
+        found, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_digest") == F.col("_sha")), "left_semi")
+    ids = docs.groupBy("doc_id").count().where("count > 1")
+    if not ids.isEmpty():
+        size = F.char_length(text_of(text))
+        best = kept.groupBy("doc_id", "_digest").agg(F.max(size).alias("_size"))
+        kept = kept.withColumn("_size", size).join(best, ["doc_id", "_digest", "_size"], "left_semi").dropDuplicates(["doc_id", "_digest"])
+    return kept.select(docs.columns)

@@ -5,6 +5,7 @@ from __future__ import annotations
 import math
 
 from .license_scan import PHRASES, STRIDE, THRESHOLD, _tokens, notice_sets
+from .packing import PackingParams
 from .quality import QualityParams
 
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -78,5 +79,37 @@ SELECT conv_id, count(*)::BIGINT AS n_turns, sha256(string_agg(role || chr(10) |
 FROM (SELECT *, bool_or(clash) OVER (PARTITION BY conv_id) AS conv_clash FROM e) GROUP BY conv_id""".replace("'\\\\'", "'\\'").replace("'\\\\b'", "'\\b'")
 
 
+def jaccard_sql(source: str = "documents") -> str:
+    """Every pair that shares a shingle, counted; reach by repeated joins. For small tables."""
+    return rf"""
+WITH RECURSIVE jd AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), '{_UPPER}', '{_LOWER}'), '[^\x20\x09-\x0D]+') AS w FROM {source}),
+sh AS (SELECT DISTINCT doc_id, unnest(CASE WHEN len(w) >= 4 THEN [array_to_string(w[i + 1:i + 4], ' ') FOR i IN range(len(w) - 3)] WHEN len(w) > 0 THEN [array_to_string(w, ' ')] ELSE [] END) AS s FROM jd),
+sz AS (SELECT doc_id, count(*) AS n FROM sh GROUP BY 1),
+link AS (SELECT x, y FROM (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS c FROM sh a JOIN sh b ON a.s = b.s AND a.doc_id <> b.doc_id GROUP BY 1, 2) p JOIN sz p1 ON x = p1.doc_id JOIN sz p2 ON y = p2.doc_id WHERE 100 * c >= 85 * (p1.n + p2.n - c)),
+reach(x, y) AS (SELECT x, y FROM link UNION SELECT r.x, l.y FROM reach r JOIN link l ON r.y = l.x)
+SELECT jd.doc_id, coalesce(any_value(sz.n), 0)::BIGINT AS n_shingles, least(jd.doc_id, coalesce(min(reach.y), jd.doc_id)) AS component_id
+FROM jd LEFT JOIN sz USING (doc_id) LEFT JOIN reach ON reach.x = jd.doc_id GROUP BY jd.doc_id"""
+
+
+def packing_sql(source: str = "documents", columns: str = "", n_tokens: str = r"len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))") -> str:
+    """The dynamic programme as a recursion over the number of buckets; for up to 4,096 tokens a bin and 64 shards."""
+    p = PackingParams()
+    return rf"""
+WITH RECURSIVE pd AS (SELECT doc_id, {columns} {n_tokens}::BIGINT AS n_tokens FROM {source}),
+b AS (SELECT max(n_tokens) AS edge, count(*) AS n, sum(n_tokens)::BIGINT AS total FROM pd GROUP BY CASE WHEN n_tokens <= {p.exact_lengths} THEN n_tokens ELSE (n_tokens >> greatest(0, floor(log2(n_tokens)) - 8)::INT) << greatest(0, floor(log2(n_tokens)) - 8)::INT END),
+c AS (SELECT row_number() OVER (ORDER BY edge) AS j, edge, sum(n) OVER (ORDER BY edge)::BIGINT AS cn, sum(total) OVER (ORDER BY edge)::BIGINT AS ct FROM b),
+c0 AS (SELECT 0 AS j, 0 AS edge, 0 AS cn, 0 AS ct UNION ALL SELECT * FROM c),
+best(layer, j, cost, edges) AS (
+  SELECT 0, 0::BIGINT, 0::BIGINT, []::BIGINT[]
+  UNION ALL
+  SELECT min(layer) + 1, j, min(total_cost), arg_min(path, {{'c': total_cost, 'i': i}}) FROM (
+    SELECT best.layer, best.j AS i, x.j, list_append(best.edges, x.edge) AS path, best.cost + x.edge * (x.cn - y.cn) - (x.ct - y.ct) AS total_cost
+    FROM best JOIN c0 y ON y.j = best.j JOIN c x ON x.j > best.j WHERE best.layer < least({p.buckets}, (SELECT count(*) FROM c))) GROUP BY j),
+final AS (SELECT edges FROM best WHERE j = (SELECT max(j) FROM c) AND layer = least({p.buckets}, (SELECT count(*) FROM c))),
+k AS (SELECT pd.*, (SELECT list_min(list_filter(edges, lambda e: e >= n_tokens)) FROM final) AS bucket_len FROM pd),
+r AS (SELECT *, row_number() OVER (PARTITION BY bucket_len ORDER BY doc_id % {p.least_shards}, doc_id, n_tokens) - 1 AS place, greatest(1, {p.token_budget} // greatest(bucket_len, 1)) AS capacity FROM k)
+SELECT doc_id, {columns} n_tokens, bucket_len, (place // capacity)::BIGINT AS batch_id, (place % capacity)::BIGINT AS slot FROM r"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op1_license_scan": license_sql(), "op3_chat_format": CHAT_SQL, "op7_exact_dedup": EXACT_SQL, "op10_quality_rules": quality_sql()}
+    return {"op1_license_scan": license_sql(), "op3_chat_format": CHAT_SQL, "op4_ngram_join": jaccard_sql(), "op5_packing": packing_sql(), "op7_exact_dedup": EXACT_SQL, "op10_quality_rules": quality_sql()}

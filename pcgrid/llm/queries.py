@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, chat_format, exact_dedup, html_extract, license_scan, pii, quality, toxicity
+from . import bpe, chat_format, exact_dedup, html_extract, jaccard, license_scan, packing, pii, quality, toxicity
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -25,6 +25,14 @@ def op3_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat_format.read_back(chat_format.format_conversations(turns.unionByName(spark.sql(probe))))
 
 
+def op4_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.jaccard_components(table(spark, sf_dir, "documents"))
+
+
+def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(packing.token_lengths(table(spark, sf_dir, "documents")).select("doc_id", "n_tokens"))
+
+
 def op6_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.round_trip(table(spark, sf_dir, "documents"), bpe.vocabulary_path())
 
@@ -47,4 +55,4 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_license_scan, op2_html_extract, op3_chat_format, op6_bpe, op7_exact_dedup, op8_toxicity, op9_pii, op10_quality_rules)}
+    return {f.__name__: f for f in (op1_license_scan, op2_html_extract, op3_chat_format, op4_ngram_join, op5_packing, op6_bpe, op7_exact_dedup, op8_toxicity, op9_pii, op10_quality_rules)}
