@@ -116,7 +116,8 @@ def without_copies(docs: DataFrame, text: str = "text") -> DataFrame:
         found, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_digest") == F.col("_sha")), "left_semi")
     ids = docs.groupBy("doc_id").count().where("count > 1")
     if not ids.isEmpty():
-        size = F.char_length(text_of(text))
-        best = kept.groupBy("doc_id", "_digest").agg(F.max(size).alias("_size"))
-        kept = kept.withColumn("_size", size).join(best, ["doc_id", "_digest", "_size"], "left_semi").dropDuplicates(["doc_id", "_digest"])
+        kept = kept.withColumn("_size", F.char_length(text_of(text)))
+        best = kept.groupBy(F.col("doc_id").alias("_id"), F.col("_digest").alias("_sha")).agg(F.max("_size").alias("_most"))
+        longest = F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_digest") == F.col("_sha")) & (F.col("_size") == F.col("_most"))
+        kept = kept.join(best, longest, "left_semi").dropDuplicates(["doc_id", "_digest"])
     return kept.select(docs.columns)
