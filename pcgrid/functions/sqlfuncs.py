@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..grid import GridSpec
 
+cloudpickle.register_pickle_by_value(__import__(__name__, fromlist=["_"]))
+
 _RECT = "STRUCT<xmin: BIGINT, ymin: BIGINT, xmax: BIGINT, ymax: BIGINT>"
 _POINT = "STRUCT<x: BIGINT, y: BIGINT>"
 #: A number of a well-known text, and the same only where it comes first or second of a corner.
@@ -30,15 +33,12 @@ def register(spark: SparkSession, spec: GridSpec | None = None) -> list[str]:
         axis = lambda v, low, extent, n: f"(least(greatest({v} - {low}L, 0L), {extent - 1}L) * {n}L div {extent}L)"
         col, row = (lambda v: axis(v, d.x0, d.width, spec.nx)), (lambda v: axis(v, d.y0, d.height, spec.ny))
         bodies["pc_cell(x BIGINT, y BIGINT)"] = ("BIGINT", f"{row('y')} * {spec.nx}L + {col('x')}")
+        cells = f"flatten(transform(sequence({row('r.ymin')}, {row('r.ymax')}), j -> transform(sequence({col('r.xmin')}, {col('r.xmax')}), i -> j * {spec.nx}L + i)))"
+        bodies[f"pc_cells(r {_RECT})"] = ("ARRAY<BIGINT>", f"CASE WHEN r.xmin <= r.xmax AND r.ymin <= r.ymax THEN {cells} END")
     names = []
     for head, (kind, body) in bodies.items():
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {head} RETURNS {kind} RETURN {body}")
         names.append(head.split("(")[0])
-    if spec is not None:
-        spark.sql(f"""CREATE OR REPLACE TEMPORARY FUNCTION pc_cells(r {_RECT}) RETURNS TABLE(cell BIGINT) RETURN
-            SELECT j * {spec.nx}L + i FROM (SELECT explode(sequence({row('r.ymin')}, {row('r.ymax')})) AS j) LATERAL VIEW explode(sequence({col('r.xmin')}, {col('r.xmax')})) t AS i
-            WHERE r.xmin <= r.xmax AND r.ymin <= r.ymax""")
-        names.append("pc_cells")
     for alias, of in (("st_contains", "pc_contains"), ("st_envelope", "pc_envelope")):
         if not spark.catalog.functionExists(alias):
             head = next(h for h in bodies if h.startswith(of + "("))
@@ -67,16 +67,17 @@ def contains_select(spark: SparkSession, pc: DataFrame, wkt: str) -> DataFrame:
 
 
 def contains_join(spark: SparkSession, celled: DataFrame, rects: DataFrame) -> DataFrame:
-    """The contains-join in SQL, on cells by the table function."""
+    """The contains-join in SQL: the cells of each rectangle make it an equi-join."""
     celled.createOrReplaceTempView("pc_celled")
     rects.createOrReplaceTempView("rect")
-    return spark.sql("""SELECT rc.rid, p.oid FROM (SELECT rid, xmin, ymin, xmax, ymax, c.cell FROM rect, LATERAL pc_cells(pc_rect(xmin, ymin, xmax, ymax)) c) rc
-        JOIN pc_celled p ON p.cell = rc.cell AND pc_contains(pc_rect(rc.xmin, rc.ymin, rc.xmax, rc.ymax), pc_point(p.x, p.y))""")
+    return spark.sql("""SELECT rc.rid, p.oid
+        FROM (SELECT rid, r, explode(cells) AS cell FROM (SELECT rid, pc_rect(xmin, ymin, xmax, ymax) AS r, pc_cells(pc_rect(xmin, ymin, xmax, ymax)) AS cells FROM rect)) rc
+        JOIN pc_celled p ON p.cell = rc.cell WHERE pc_contains(rc.r, pc_point(p.x, p.y))""")
 
 
 def rect_cells_udtf(spec: GridSpec):
     """The table function in Python, slower: ``spark.udtf.register("rect_cells", rect_cells_udtf(spec))``."""
-    d, nx, ny = spec.domain, spec.nx, spec.ny
+    x0, width, y0, height, nx, ny = spec.domain.x0, spec.domain.width, spec.domain.y0, spec.domain.height, spec.nx, spec.ny
 
     @F.udtf(returnType="cell: bigint")
     class RectCells:
@@ -84,8 +85,8 @@ def rect_cells_udtf(spec: GridSpec):
             if xmin > xmax or ymin > ymax:
                 return
             place = lambda v, low, extent, n: min(max(v - low, 0), extent - 1) * n // extent
-            for j in range(place(ymin, d.y0, d.height, ny), place(ymax, d.y0, d.height, ny) + 1):
-                for i in range(place(xmin, d.x0, d.width, nx), place(xmax, d.x0, d.width, nx) + 1):
+            for j in range(place(ymin, y0, height, ny), place(ymax, y0, height, ny) + 1):
+                for i in range(place(xmin, x0, width, nx), place(xmax, x0, width, nx) + 1):
                     yield (j * nx + i,)
 
     return RectCells

@@ -163,9 +163,9 @@ def dwithin_join(a: DataFrame, b: DataFrame, d: int, same: bool = False) -> Data
     size = max(1, d)
     cell = lambda v: F.floor(F.col(v) / size).cast("long")
     left = a.select("oid", "x", "y", cell("x").alias("_i"), cell("y").alias("_j"))
-    near = F.sequence(F.lit(-1), F.lit(1))
-    right = b.select(F.col("oid").alias("oid2"), F.col("x").alias("x2"), F.col("y").alias("y2"), (cell("x") + F.explode(near)).alias("_i"), "y")
-    right = right.select("oid2", "x2", "y2", "_i", (cell("y") + F.explode(near)).alias("_j"))
+    near = F.sequence(F.lit(-1).cast("long"), F.lit(1).cast("long"))
+    right = b.select(F.col("oid").alias("oid2"), F.col("x").alias("x2"), F.col("y").alias("y2"), cell("x").alias("_ci"), cell("y").alias("_cj"))
+    right = right.withColumn("_di", F.explode(near)).withColumn("_dj", F.explode(near)).select("oid2", "x2", "y2", (F.col("_ci") + F.col("_di")).alias("_i"), (F.col("_cj") + F.col("_dj")).alias("_j"))
     close = (F.abs(F.col("x") - F.col("x2")) <= d) & (F.abs(F.col("y") - F.col("y2")) <= d) & (P.dist2(F.col("x"), F.col("y"), F.col("x2"), F.col("y2")) <= d * d)
     if same:
         close = close & (F.col("oid") < F.col("oid2"))

@@ -15,26 +15,21 @@ def split_even(rects: DataFrame, k: int) -> DataFrame:
     return rects.withColumn("chunk", F.ntile(k).over(Window.orderBy("rid")) - 1)
 
 
-def split_by_area(rects: DataFrame, k: int) -> DataFrame:
-    """``rects`` with chunk 0..k-1 of about equal area: the running area decides.
+def split_by_area(rects: DataFrame, k: int, group: int = 10_000) -> DataFrame:
+    """``rects`` with chunk 0..k-1 of about equal area: the running area by rid decides.
 
-    The running sum goes over the rectangles alone, some tens of bytes a row; for collections
-    beyond one task's reach see :func:`split_by_area_bounds`.
+    Areas run on inside groups of ``group`` consecutive rids; the groups' sums, one row each, run on
+    across them. No task orders more than a group or the list of groups.
     """
-    sized = rects.withColumn("_area", area().cast("decimal(38,0)"))
-    total = sized.agg(F.sum("_area")).first()[0] or 1
-    before = F.coalesce(F.sum("_area").over(Window.orderBy("rid").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0).cast("decimal(38,0)"))
-    share = F.floor(before * k / F.lit(total).cast("decimal(38,0)")).cast("int")
-    return sized.withColumn("chunk", F.least(share, F.lit(k - 1))).drop("_area")
-
-
-def split_by_area_bounds(rects: DataFrame, k: int, accuracy: int = 10_000) -> DataFrame:
-    """As :func:`split_by_area` without a global window: rectangles are dealt by rank of area, so that each chunk has its share of every size."""
-    sized = rects.withColumn("_area", area().cast("double"))
-    marks = [i / (4 * k) for i in range(1, 4 * k)]
-    bounds = sized.agg(F.percentile_approx("_area", marks, accuracy)).first()[0] or []
-    stratum = sum((F.when(F.col("_area") > b, 1).otherwise(0) for b in bounds), F.lit(0))
-    return sized.withColumn("chunk", F.pmod(stratum + F.pmod(F.xxhash64("rid"), F.lit(k)), F.lit(k)).cast("int")).drop("_area")
+    sized = rects.withColumn("_area", area().cast("decimal(38,0)")).withColumn("_group", div(F.col("rid"), F.lit(group)))
+    none = F.lit(0).cast("decimal(38,0)")
+    past = lambda w: w.rowsBetween(Window.unboundedPreceding, -1)
+    sums = sized.groupBy("_group").agg(F.sum("_area").alias("_sum"))
+    total = sums.agg(F.sum("_sum")).first()[0] or 1
+    starts = sums.select("_group", F.coalesce(F.sum("_sum").over(past(Window.orderBy("_group"))), none).alias("_start"))
+    inside = F.coalesce(F.sum("_area").over(past(Window.partitionBy("_group").orderBy("rid"))), none)
+    share = F.floor((F.col("_start") + F.col("_in")) * k / F.lit(total).cast("decimal(38,0)")).cast("int")
+    return sized.withColumn("_in", inside).join(starts, "_group").withColumn("chunk", F.least(share, F.lit(k - 1))).select(*rects.columns, "chunk")
 
 
 def split_cells(spec: GridSpec, k: int, cells: DataFrame) -> DataFrame:
