@@ -16,7 +16,7 @@ from pcgrid.llm.common import stored
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the rules or their host's verdict reject go."""
-    return quality.judge(quality.score_documents(docs)).where("kept").select(docs.columns)
+    return quality.clean_documents(docs)
 
 
 def exact_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

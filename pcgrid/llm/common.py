@@ -66,6 +66,14 @@ def ensure_checkpoint_dir(spark: SparkSession) -> str:
     return where
 
 
+def packed(docs: DataFrame, *needed: str) -> tuple[DataFrame, str]:
+    """Whole rows in one struct column beside the needed ones, and that column's name: no other column can clash with an operator's own names."""
+    name = "_whole"
+    while name in docs.columns:
+        name += "_"
+    return docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias(name), *needed), name
+
+
 def cut(df: DataFrame) -> DataFrame:
     """Write ``df`` to the shared checkpoint folder and go on from the files."""
     ensure_checkpoint_dir(df.sparkSession)

@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACES, cut, text_of
+from .common import SPACES, cut, packed, text_of
 
 BLOCK_BYTES = 16_384
 
@@ -111,13 +111,12 @@ def without_copies(docs: DataFrame, text: str = "text") -> DataFrame:
     """
     found = cut(exact_groups(docs, text).where("kept").select(
         F.col("doc_id").alias("_id"), F.col("text_sha256").alias("_sha")))
-    digest = F.sha2(normalised(text_of(text)).cast("binary"), 256)
-    kept = docs.withColumn("_digest", digest).join(
-        found, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_digest") == F.col("_sha")), "left_semi")
-    ids = docs.groupBy("doc_id").count().where("count > 1")
-    if not ids.isEmpty():
-        kept = kept.withColumn("_size", F.char_length(text_of(text)))
+    rows, whole = packed(docs, "doc_id", F.col(text).alias("_text"))
+    rows = rows.withColumn("_digest", F.sha2(normalised(text_of("_text")).cast("binary"), 256))
+    same = F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_digest") == F.col("_sha"))
+    kept = rows.join(found, same, "left_semi")
+    if not docs.groupBy("doc_id").count().where("count > 1").isEmpty():
+        kept = kept.withColumn("_size", F.char_length(text_of("_text")))
         best = kept.groupBy(F.col("doc_id").alias("_id"), F.col("_digest").alias("_sha")).agg(F.max("_size").alias("_most"))
-        longest = F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_digest") == F.col("_sha")) & (F.col("_size") == F.col("_most"))
-        kept = kept.join(best, longest, "left_semi").dropDuplicates(["doc_id", "_digest"])
-    return kept.select(docs.columns)
+        kept = kept.join(best, same & (F.col("_size") == F.col("_most")), "left_semi").dropDuplicates(["doc_id", "_digest"])
+    return kept.select(f"{whole}.*")

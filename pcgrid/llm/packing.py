@@ -8,7 +8,8 @@ each run of as many as fit the token budget is a batch.
 
 Null texts are empty and have length 0; a document longer than the budget is a
 batch alone. Repeated rows are packed each. Rows with a null doc_id share a
-shard. Empty tables give empty results. Other columns pass through.
+shard. Empty tables give empty results. Other columns pass through; one that is
+called like a result is replaced by it.
 """
 
 from __future__ import annotations
@@ -19,7 +20,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut, join_checked, text_of, words_of
+from .common import cut, join_checked, packed, text_of, words_of
 
 
 @dataclass(frozen=True)
@@ -99,7 +100,9 @@ def pack(docs: DataFrame, params: PackingParams = PackingParams()) -> DataFrame:
     before = Window.partitionBy("bucket_len").orderBy("_shard").rowsBetween(Window.unboundedPreceding, -1)
     starts = cut(counts.select(F.struct("bucket_len", "_shard").alias("_key"), F.coalesce(F.sum("count").over(before), F.lit(0)).alias("_start")))
     own = Window.partitionBy("_key").orderBy("doc_id", "n_tokens")
-    ranked = docs.withColumns(keyed).withColumn("_key", F.struct("bucket_len", "_shard")).withColumn("_rank", F.row_number().over(own) - 1)
+    results = ("bucket_len", "batch_id", "slot")
+    rows, whole = packed(docs.drop(*results), "doc_id", "n_tokens")
+    ranked = rows.withColumns(keyed).withColumn("_key", F.struct("bucket_len", "_shard")).withColumn("_rank", F.row_number().over(own) - 1)
     placed = join_checked(ranked, starts, "_key", how="inner").withColumn("_place", F.col("_start") + F.col("_rank"))
     capacity = F.greatest(F.lit(1), F.floor(F.lit(params.token_budget) / F.greatest(F.col("bucket_len"), F.lit(1)))).cast("long")
-    return placed.withColumns({"batch_id": F.floor(F.col("_place") / capacity).cast("long"), "slot": (F.col("_place") % capacity).cast("long")}).drop("_key", "_shard", "_rank", "_start", "_place")
+    return placed.select(f"{whole}.*", "bucket_len", F.floor(F.col("_place") / capacity).cast("long").alias("batch_id"), (F.col("_place") % capacity).cast("long").alias("slot"))

@@ -5,8 +5,8 @@ shrunk towards a beta prior fitted to all hosts, and the verdict on the host is
 joined back to its documents.
 
 Nulls: a null text is empty, a null source is the host ''. A repeated row counts
-as often as it stands there. An empty table gives an empty result. Other columns
-pass through; names beginning with an underscore are used inside.
+as often as it stands there. An empty table gives an empty result. Filtering gives
+back whole rows, whatever other columns are called.
 """
 
 from __future__ import annotations
@@ -16,7 +16,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACES, cut, join_checked, let, text_of, words_of
+from .common import SPACES, cut, join_checked, let, packed, text_of, words_of
 
 SYMBOLS = "#*$%&|<>"
 #: Whole lines that hold a word; possessive, so that white lines cost no backtracking.
@@ -103,3 +103,9 @@ def quality_table(docs: DataFrame, params: QualityParams = QualityParams()) -> D
     measured = score_documents(docs, params).select(
         "doc_id", "source", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed")
     return judge(cut(measured), params).drop("source")
+
+
+def clean_documents(docs: DataFrame, params: QualityParams = QualityParams()) -> DataFrame:
+    """The rows of ``docs`` that rules and hosts' verdicts let pass, with their own columns."""
+    rows, whole = packed(docs, "text", "source")
+    return judge(score_documents(rows, params), params).where("kept").select(f"{whole}.*")
