@@ -10,7 +10,7 @@ import sys
 import time
 from collections.abc import Callable, Sequence
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 
 JOIN_RUNS, SELECT_RUNS = 5, 7
 
@@ -31,6 +31,33 @@ def response_time(fn: Callable[[], DataFrame], runs: int = JOIN_RUNS, warm: int
     return {"mean": statistics.fmean(times), "median": statistics.median(times), "runs": runs}
 
 
+COUNTERS = ("executorCpuTime", "executorRunTime", "inputBytes", "inputRecords", "shuffleReadBytes", "shuffleWriteBytes", "memoryBytesSpilled", "diskBytesSpilled", "jvmGcTime", "peakExecutionMemory")
+
+
+def counters(spark: SparkSession, fn: Callable[[], DataFrame]) -> dict[str, int]:
+    """What a plan's stages used: CPU and run time, bytes read, shuffled and spilled, peak memory.
+
+    They stand in for the hardware counters of a single machine: CPU time a row for cycles an instruction,
+    bytes for the use of the memory bus.
+    """
+    before = {s["stageId"] for s in _stages(spark)}
+    drain(fn())
+    out = dict.fromkeys(COUNTERS, 0)
+    for s in _stages(spark):
+        if s["stageId"] not in before:
+            for name in COUNTERS:
+                out[name] = max(out[name], s[name]) if name == "peakExecutionMemory" else out[name] + s[name]
+    return out
+
+
+def _stages(spark: SparkSession) -> list[dict[str, int]]:
+    """Finished stages with their totals, from the application's status store; once the listeners have caught up."""
+    context = spark._jsc.sc()
+    context.listenerBus().waitUntilEmpty(30_000)
+    found = context.statusStore().stageList(None, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), None)
+    return [{"stageId": (s := found.apply(i)).stageId()} | {name: int(getattr(s, name)()) for name in COUNTERS} for i in range(found.size())]
+
+
 def speedup(times: dict[int, float]) -> dict[int, float]:
     """Time of the fewest workers over the time of each."""
     base = times[min(times)]

@@ -248,6 +248,8 @@ def test_chunks_balance_area(spark):
 def test_measures(spark, cloud):
     t = measure.response_time(lambda: cloud.select("oid"), runs=2, warm=1)
     assert t["mean"] > 0 and measure.speedup({1: 8.0, 4: 2.0}) == {1: 1.0, 4: 4.0}
+    used = measure.counters(spark, lambda: spark.range(100_000).repartition(3))
+    assert used["executorCpuTime"] > 0 and used["shuffleWriteBytes"] == used["shuffleReadBytes"] > 0
     got = stats.selectivity(cloud, Window4(-500, 0, 500, 300)).first()
     assert got["factor"] == 1.0 and abs(stats.sampled_selectivity(cloud, Window4(0, 0, 500, 300), 0.5) - 0.5) < 0.1
 
