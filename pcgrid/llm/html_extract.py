@@ -37,12 +37,15 @@ AWAY_NAMES = frozenset("ad ads advert adverts advertisement advertising adsense
 HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 CLOSED_BY = {"p": frozenset("address article aside blockquote center details dialog dir div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr main menu nav ol p pre section table ul".split()),
              "li": frozenset(["li"]), "dt": frozenset(["dt", "dd"]), "dd": frozenset(["dt", "dd"]), "td": frozenset(["td", "th", "tr"]), "th": frozenset(["td", "th", "tr"]), "tr": frozenset(["tr"]), "option": frozenset(["option"])}
+NO_SCOPES, TABLE, CELLS = frozenset(), frozenset(["table"]), frozenset(("td", "th", "table"))
 SCOPES = frozenset("ul ol dl table td th body html article section div main blockquote".split())
 
 _TOKEN = re.compile(
     r"<!--(?:.*?-->|.*)|<(" + SKIPPED.replace(" ", "|") + r")\b[^>]*>(?:.*?</\1\s*>|.*)"
-    r"|<(/?)([a-zA-Z][^\s/>]*)([^>\"']*+(?:\"[^\"]*\"[^>\"']*+|'[^']*'[^>\"']*+)*+)>|<(/?)([a-zA-Z][^\s/>]*)([^>]*)>|<[!?/][^>]*>", re.S | re.I)
+    r"|<(/?)([a-zA-Z][^\s/>]*)([^>\"']*+(?:\"[^\"]{0,4096}+\"[^>\"']*+|'[^']{0,4096}+'[^>\"']*+)*+)>|<(/?)([a-zA-Z][^\s/>]*)([^>]*)>|<[!?/][^>]*>", re.S | re.I)
 _ATTRIBUTE = re.compile(r"\b(class|id|role|hidden|aria-hidden|style)\b\s*(?:=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?", re.I)
+_UNFINISHED = re.compile(r"<(?:!--|/?[a-zA-Z])")
+_MAIN = re.compile(r"role\s*=\s*[\"']?main\b")
 _NAME_PART = re.compile(r"[A-Z]?[a-z]+|[A-Z]+|\d+")
 _PUNCTUATION = re.compile(r"[.,;:!?。、，！？…»«]")
 
@@ -67,20 +70,29 @@ def _named(attributes: str) -> list[str]:
 
 
 class Block:
-    __slots__ = ("path", "parts", "links", "zone", "away", "head")
+    __slots__ = ("path", "parts", "links", "zone", "away", "head", "heading", "para")
 
-    def __init__(self, path, zone, away, head):
-        self.path, self.zone, self.away, self.head = path, zone, away, head
+    def __init__(self, place: Place):
+        self.path, self.zone, self.away, self.head, self.heading, self.para = place.path, place.zone, place.away, place.head, place.heading, place.para
         self.parts, self.links = [], 0
 
     def text(self) -> str:
         return " ".join("".join(self.parts).split())
 
 
+class Place:
+    """An open element and what holds inside it; paths are numbers, so that deep nesting costs no more than flat."""
+
+    __slots__ = ("tag", "path", "zone", "away", "head", "heading", "para", "link")
+
+    def __init__(self, tag: str = "", path: int = 0, zone: int = 0, away: bool = False, head: bool = False, heading: bool = False, para: bool = False, link: bool = False):
+        self.tag, self.path, self.zone, self.away, self.head, self.heading, self.para, self.link = tag, path, zone, away, head, heading, para, link
+
+
 def blocks_of(html: str) -> list[Block]:
     """Blocks in page order. zone: number of the article or main element around it, 0 outside."""
     out: list[Block] = []
-    stack: list[tuple[str, int, bool, bool]] = []  # tag, zone, away, inside a header
+    stack, open_tags, paths = [Place()], {}, {}
     here: Block | None = None
     zones = at = 0
 
@@ -89,25 +101,31 @@ def blocks_of(html: str) -> list[Block]:
         if not raw or here is None and not raw.strip():
             return
         if here is None:
-            _, zone, away, head = stack[-1] if stack else ("", 0, False, False)
-            here = Block("/".join(s[0] for s in stack if s[0] not in INLINE), zone, away, head)
+            here = Block(stack[-1])
             out.append(here)
         decoded = unescape(raw) if "&" in raw else raw
         here.parts.append(decoded)
-        if any(s[0] == "a" for s in stack):
+        if stack[-1].link:
             here.links += len(decoded)
 
     def close(tag: str, scopes: frozenset) -> None:
-        for i in range(len(stack) - 1, -1, -1):
-            if stack[i][0] == tag:
+        if not open_tags.get(tag):
+            return
+        for i in range(len(stack) - 1, 0, -1):
+            if stack[i].tag == tag:
+                for gone in stack[i:]:
+                    open_tags[gone.tag] -= 1
                 del stack[i:]
                 return
-            if stack[i][0] in scopes:
+            if stack[i].tag in scopes:
                 return
 
-    for m in _TOKEN.finditer(html):
+    end = html.rfind(">") + 1  # no tag ends behind the last bracket
+    for m in _TOKEN.finditer(html, 0, end):
         put(html[at:m.start()])
         at = m.end()
+        if at == end and (m[1] and not re.search(rf"</{m[1]}\s*>$", m[0], re.I) or m[0].startswith("<!--") and not m[0].endswith("-->")):
+            return out  # a script or comment that never ends takes the rest
         tag = (m[3] or m[6] or "").lower()
         if not tag:
             continue
@@ -115,54 +133,57 @@ def blocks_of(html: str) -> list[Block]:
         if tag not in INLINE:
             here = None
         if ends:
-            close(tag, frozenset(("td", "th", "table")) if tag in ("p", "li", "span", "b", "a") else frozenset())
+            close(tag, CELLS if tag in ("p", "li", "span", "b", "a") else NO_SCOPES)
             continue
         if tag in VOID:
             continue
         for kind, closers in CLOSED_BY.items():
             if tag in closers:
-                close(kind, SCOPES if kind != "tr" else frozenset(["table"]))
-        _, zone, away, head = stack[-1] if stack else ("", 0, False, False)
-        away = away or _away(tag, attributes)
-        if not zone and not away and (tag in ("article", "main") or "role" in attributes and re.search(r"role\s*=\s*[\"']?main\b", attributes)):
+                close(kind, SCOPES if kind != "tr" else TABLE)
+        top = stack[-1]
+        away, zone = top.away or _away(tag, attributes), top.zone
+        if not zone and not away and (tag in ("article", "main") or "role" in attributes and _MAIN.search(attributes)):
             zones += 1
             zone = zones
-        stack.append((tag, zone, away, head or tag == "header" or "header" in _named(attributes)))
-    put(html[at:])
+        path = top.path if tag in INLINE else paths.setdefault((top.path, tag), len(paths) + 1)
+        stack.append(Place(tag, path, zone, away, top.head or tag == "header" or "header" in _named(attributes), top.heading or tag in HEADINGS, top.para or tag == "p", top.link or tag == "a"))
+        open_tags[tag] = open_tags.get(tag, 0) + 1
+    put(_UNFINISHED.split(html[at:], maxsplit=1)[0])
     return out
 
 
 def content_blocks(blocks: list[Block], width: float = 1.0, factor: float = 0.35) -> list[str]:
     """Texts of the blocks whose tag path weighs enough."""
-    rows = [(b, t) for b in blocks if (t := b.text())]
-    usable = [(b, t) for b, t in rows if not b.away and (not b.head or b.zone and HEADINGS & set(b.path.split("/")))]
+    usable = [(b, t) for b in blocks if (t := b.text()) and not b.away and (not b.head or b.zone and b.heading)]
     by_zone: dict[int, int] = {}
     for b, t in usable:
         by_zone[b.zone] = by_zone.get(b.zone, 0) + len(t) - min(len(t), b.links)
     inside = max((z for z in by_zone if z), key=lambda z: by_zone[z], default=0)
     if inside and by_zone[inside] < 0.1 * by_zone.get(0, 0) and by_zone.get(0, 0) > 500:
         inside = 0
-    sums: dict[tuple[str, bool], list[float]] = {}
+    sums: dict[tuple[int, bool], list[float]] = {}
     for b, t in usable:
         s = sums.setdefault((b.path, b.zone == inside), [0, 0, 0, 0])
         s[0] += 1
         s[1] += len(t)
         s[2] += len(_PUNCTUATION.findall(t))
         s[3] += min(len(t), b.links)
-    keys = list(sums)
-    raw = [math.log1p((s[1] - s[3]) / s[0]) * (1 + math.log1p(s[2] / s[0])) * (1 - s[3] / s[1]) for s in sums.values()]
-    spread = [math.exp(-d * d / (2 * width * width)) for d in range(3)]
+    # the two ratios of a path, text and punctuation by block, are fused with its share of plain text
+    fused = [math.log1p((text - link) / n) * (1 + math.log1p(marks / n)) * (1 - link / text) for n, text, marks, link in sums.values()]
+    # and smoothed over the paths that come before and after it
+    nearby = [(d, math.exp(-d * d / (2 * width * width)) * (1.0 if d == 0 else 0.5)) for d in range(-2, 3)]
     weight = {}
-    for i, key in enumerate(keys):
-        near = [(spread[abs(i - j)] * (1.0 if i == j else 0.5), raw[j]) for j in range(max(0, i - 2), min(len(keys), i + 3))]
-        weight[key] = sum(w * r for w, r in near) / sum(w for w, _ in near)
+    for i, key in enumerate(sums):
+        near = [(w, fused[i + d]) for d, w in nearby if 0 <= i + d < len(fused)]
+        weight[key] = sum(w * f for w, f in near) / sum(w for w, _ in near)
     limit = factor * max(weight.values(), default=0.0)
 
     def chosen(b: Block, t: str) -> bool:
-        s = sums[b.path, b.zone == inside]
+        key = b.path, b.zone == inside
+        text, link = sums[key][1], sums[key][3]
         if inside:
-            return b.zone == inside and (s[3] <= 0.5 * s[1] or "p" in b.path.split("/") and b.links < len(t))
-        return weight[b.path, True] >= limit and s[3] <= 0.5 * s[1]
+            return b.zone == inside and (link <= 0.5 * text or b.para and b.links < len(t))
+        return weight[key] >= limit and link <= 0.5 * text
 
     return [t for b, t in usable if chosen(b, t)]
 

@@ -301,7 +301,8 @@ PAGES = {
     "zones": ("<body><header><h1>Site</h1><p>slogan of the site</p></header><div class='sidebar'><p>Side text, long enough to be content, really.</p></div><div id=content><p>First paragraph, with words and commas.</p><p>Second paragraph; it goes on. And on.</p></div>"
               "<div class=\"comments\"><p>A reader says something, at length, here.</p></div><form><p>Subscribe, please, now.</p></form><aside>Aside, text.</aside></body>", "First paragraph, with words and commas. Second paragraph; it goes on. And on."),
     "noisy article": ("<article><div class=ad>Buy, buy.</div><header><h1>Head</h1><p>by someone</p></header><p>Body text.</p><section class=\"related\"><p>More, more.</p></section><ul><li>point one<li>point two</ul></article>", "Head Body text. point one point two"),
-    "empty": ("", ""), "bare": ("just text, no tags.", "just text, no tags."), "comment": ("<p>a<!-- <p>b</p> -->c</p>", "ac"), "unclosed": ("<article><p>x <b>y <p>z", "x y z"),
+    "empty": ("", ""), "bare": ("just text, no tags.", "just text, no tags."), "comment": ("<p>a<!-- <p>b</p> -->c</p>", "ac"), "open script": ("<p>a</p><script>if (a > b) x", "a"), "open comment": ("<p>a</p><!-- > b", "a"), "open tag": ("<p>a</p>b <a href=", "a b"), "no tag": ("2 < 3", "2 < 3"),
+    "unclosed": ("<article><p>x <b>y <p>z", "x y z"),
 }
 
 
