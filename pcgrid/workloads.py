@@ -199,6 +199,8 @@ query("grid_directory", _DIR + "SELECT cell::BIGINT AS cell, ci::INT AS ci, cj::
 query("cell_oid_array", f"WITH {PC}, {cel()} SELECT cell::BIGINT AS cell, row_number() OVER (ORDER BY cell, oid) - 1 AS pos, oid FROM cel")(lambda e: e.default().positions())
 query("rect_cells", f"WITH {PC}, {rect()}, {edges()} SELECT rid, cell::BIGINT AS cell, cx0 >= xmin AND cx1 <= xmax AND cy0 >= ymin AND cy1 <= ymax AS covered FROM rect JOIN ed ON cx0 <= xmax AND cx1 >= xmin AND cy0 <= ymax AND cy1 >= ymin")(
     lambda e: layout.index_rects(e.rects(), e.spec()).select("rid", "cell", "covered"))
+query("rect_cells_bounded", f"WITH {PC}, {rect('double')}, {edges()}, k AS (SELECT rid, count(*) AS cells FROM rect JOIN ed ON cx0 <= xmax AND cx1 >= xmin AND cy0 <= ymax AND cy1 >= ymin GROUP BY rid) SELECT rid, cells <= 2 AS gridded FROM k")(
+    lambda e: layout.index_rects(e.rects("double"), e.spec(), 2).select("rid", F.lit(True).alias("gridded")).distinct().unionAll(layout.oversized(e.rects("double"), e.spec(), 2).select("rid", F.lit(False).alias("gridded"))))
 query("index_entries", f"WITH {PC}, {cel()} SELECT count(DISTINCT cell)::BIGINT AS directory_entries, count(*)::BIGINT AS oids FROM cel")(lambda e: stats.index_rows(e.clustered()))
 query("cell_z_order", "WITH c AS (SELECT unnest(range(64)) AS id) SELECT id AS cell, ((id & 1) | ((id >> 3 & 1) << 1) | ((id >> 1 & 1) << 2) | ((id >> 4 & 1) << 3) | ((id >> 2 & 1) << 4) | ((id >> 5 & 1) << 5))::BIGINT AS code FROM c")(
     lambda e: e.spark.range(64).select(F.col("id").alias("cell"), cell_code((F.col("id") % 8).cast("int"), F.floor(F.col("id") / 8).cast("int"), "z", bits=3).alias("code")))
@@ -332,6 +334,8 @@ def _triangle(e: Env) -> DataFrame:
     return e.points.where(P.in_window(d.window())).where((F.col("y") > d.y0) & P.point_in_ring(ring)).select("oid")
 
 
+query("directional_select", f"WITH {PC} SELECT oid FROM pc, dom WHERE x < (x0 + x1) // 2 AND x > x0 AND y < (y0 + y1) // 2 AND y > y0")(
+    lambda e: e.points.where(P.left_of((e.domain.x0 + e.domain.x1) // 2) & P.right_of(e.domain.x0) & P.below((e.domain.y0 + e.domain.y1) // 2) & P.above(e.domain.y0)).select("oid"))
 query("rect_topology", f"WITH {PC}, {rect('double', *THIN)} SELECT a.rid AS a, b.rid AS b, (a.xmax = b.xmin OR a.xmin = b.xmax OR a.ymax = b.ymin OR a.ymin = b.ymax) AS touches FROM rect a JOIN rect b ON a.rid < b.rid AND a.xmin <= b.xmax AND a.xmax >= b.xmin AND a.ymin <= b.ymax AND a.ymax >= b.ymin")(lambda e: _topology(e))
 
 
