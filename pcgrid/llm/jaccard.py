@@ -168,6 +168,15 @@ def parity_bitmap(s: np.ndarray) -> bytes:
     return np.packbits(np.bincount((s >> np.uint64(7)).astype(np.int64) & (bits - 1), minlength=bits).astype(np.uint8) & 1, bitorder="little").tobytes()
 
 
+FOLD_WORDS = 16
+
+
+def parity_fold(s: np.ndarray) -> list[int]:
+    """The parity bitmap at a fixed width, as integers: for comparisons inside a join's condition."""
+    bits = np.bincount((s >> np.uint64(20)).astype(np.int64) & (64 * FOLD_WORDS - 1), minlength=64 * FOLD_WORDS).astype(np.uint8) & 1
+    return np.packbits(bits, bitorder="little").view(np.int64).tolist()
+
+
 def parity_distance(a: bytes, b: bytes) -> int:
     """At most the size of the sets' symmetric difference."""
     x, y = (np.frombuffer(v, np.uint8) for v in sorted((a, b), key=len))
@@ -187,22 +196,23 @@ def _described(docs: DataFrame, params: JaccardParams) -> DataFrame:
     """
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler, met, held, size = Shingler(params.width), set(), [], 0
-        schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("sid", pa.int64()), ("bitmap", pa.binary()), ("seen", pa.int64())])
+        schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("sid", pa.int64()), ("bitmap", pa.binary()), ("fold", pa.list_(pa.int64())), ("seen", pa.int64())])
 
         def frequent() -> pa.RecordBatch:
             values, counts = np.unique(np.concatenate(held), return_counts=True)
             on = counts >= params.least_seen
             k = int(on.sum())
-            return pa.RecordBatch.from_arrays([pa.nulls(k, pa.int64()), pa.nulls(k, pa.int64()), pa.array(values[on].view(np.int64)), pa.nulls(k, pa.binary()), pa.array(counts[on].astype(np.int64))], schema=schema)
+            return pa.RecordBatch.from_arrays([pa.nulls(k, pa.int64()), pa.nulls(k, pa.int64()), pa.array(values[on].view(np.int64)), pa.nulls(k, pa.binary()), pa.nulls(k, pa.list_(pa.int64())), pa.array(counts[on].astype(np.int64))], schema=schema)
 
         for batch in batches:
-            n, sid, bitmap = [], [], []
+            n, sid, bitmap, fold = [], [], [], []
             for s in shingler.sets(_texts(batch)):
                 key = set_id(s) if len(s) else None
                 n.append(len(s))
                 sid.append(key)
                 new = key is not None and key not in met
                 bitmap.append(parity_bitmap(s) if new else None)
+                fold.append(parity_fold(s) if new else None)
                 if new:
                     met.add(key)
                     held.append(s)
@@ -210,11 +220,11 @@ def _described(docs: DataFrame, params: JaccardParams) -> DataFrame:
                 if size >= params.window:
                     yield frequent()
                     held, size = [], 0
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(sid, pa.int64()), pa.array(bitmap, pa.binary()), pa.nulls(len(n), pa.int64())], schema=schema)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(sid, pa.int64()), pa.array(bitmap, pa.binary()), pa.array(fold, pa.list_(pa.int64())), pa.nulls(len(n), pa.int64())], schema=schema)
         if held:
             yield frequent()
 
-    return docs.mapInArrow(run, "doc_id long, n long, sid long, bitmap binary, seen long")
+    return docs.mapInArrow(run, "doc_id long, n long, sid long, bitmap binary, fold array<long>, seen long")
 
 
 def _frequency_order(described: DataFrame, params: JaccardParams) -> tuple[np.ndarray, np.ndarray]:
@@ -381,7 +391,7 @@ def jaccard_components(docs: DataFrame, params: JaccardParams = JaccardParams(),
     described = cut(_described(texts, params))
     members = described.where("n IS NOT NULL").select("doc_id", "n", "sid")
     sets = cut(members.where("sid IS NOT NULL").groupBy("sid").agg(F.min("doc_id").alias("doc_id")))
-    bitmaps = described.where("bitmap IS NOT NULL").select("sid", "bitmap").dropDuplicates(["sid"])
+    bitmaps = described.where("bitmap IS NOT NULL").select("sid", "bitmap", "fold").dropDuplicates(["sid"])
     order = spark.sparkContext.broadcast(_frequency_order(described, params))
     own = Window.partitionBy("token").orderBy("pos", "n", "sid").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     first = F.first(F.struct("sid", "n", "pos")).over(own)
@@ -396,10 +406,12 @@ def jaccard_components(docs: DataFrame, params: JaccardParams = JaccardParams(),
     # every pair across components that shares a prefix shingle
     named = live.join(found.withColumnRenamed("node", "sid"), "sid", "left").select("token", "sid", "n", "pos", F.coalesce("root", "sid").alias("root"))
     mixed = named.groupBy("token").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1").select("token")
-    rest = cut(named.join(mixed, "token").distinct())
-    x, y = (rest.select("token", *[F.col(c).alias(f"{c}_{s}") for c in ("sid", "n", "pos", "root")]) for s in "xy")
+    rest = cut(named.join(mixed, "token").distinct().join(bitmaps.select("sid", "fold"), "sid"))
+    x, y = (rest.select("token", *[F.col(c).alias(f"{c}_{s}") for c in ("sid", "n", "pos", "root", "fold")]) for s in "xy")
+    apart = sum((F.bit_count(F.get("fold_x", F.lit(k)).bitwiseXOR(F.get("fold_y", F.lit(k)))) for k in range(FOLD_WORDS)), F.lit(0))
     met = x.join(y, "token").where("sid_x < sid_y AND root_x <> root_y").where(
-        _reachable(F.col("n_x"), F.col("n_y"), p) & _in_place(F.col("n_x"), F.col("pos_x"), F.col("n_y"), F.col("pos_y"), p))
+        _reachable(F.col("n_x"), F.col("n_y"), p) & _in_place(F.col("n_x"), F.col("pos_x"), F.col("n_y"), F.col("pos_y"), p)
+        & (apart * (100 + p) <= (F.col("n_x") + F.col("n_y")) * (100 - p)))
     met = met.select(F.col("sid_x").alias("a"), F.col("n_x").alias("na"), F.col("sid_y").alias("b"), F.col("n_y").alias("nb")).distinct()
     late = cut(_close_enough(met, bitmaps, params).join(stars, ["a", "b"], "left_anti").join(stars.select(F.col("a").alias("b"), F.col("b").alias("a")), ["a", "b"], "left_anti").select("a", "na", "b", "nb"))
     if not late.isEmpty():
