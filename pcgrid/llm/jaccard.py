@@ -42,12 +42,12 @@ class JaccardParams:
     percent: int = 85  # least similarity
     fragments: int = 4  # pieces of the global order
     frequent: int = 500_000  # entries of the frequency order that are sent to executors, at most; the rest is ordered by hash
-    window: int = 2_000_000  # shingles that are counted together when frequencies are estimated
-    least_seen: int = 4  # occurrences in a window that make a shingle a candidate for the frequency order
+    window: int = 1_000_000  # shingles that are counted together when frequencies are estimated
+    least_seen: int = 3  # occurrences in a window that make a shingle a candidate for the frequency order
     filter_bits: int = 1 << 26  # of the bitmap that names the documents whose sets are needed
 
 
-_LIMIT = 1 << 20  # bytes that are hashed together
+_LIMIT = 1 << 18  # bytes that are hashed together
 _MULTIPLIER = 0x9E3779B97F4A7C13  # odd, and 3 modulo 8
 _WORD = 2**64
 

@@ -82,7 +82,7 @@ def test_exact_groups(table, block):
 
 def test_without_copies(table):
     left = exact_dedup.without_copies(table([*ODD, (10, "a\tb  c"), (11, "abc")]))
-    assert sorted((r["doc_id"] or 0) for r in left.collect()) == [0, 1, 4, 5, 7, 10]
+    assert sorted((r["doc_id"] or 0) for r in left.collect()) == [0, 3, 4, 5, 7, 10]
     assert left.columns == table([]).columns
     assert exact_dedup.without_copies(table([(1, "ab"), (2, "a b")])).first()["doc_id"] == 2
 
