@@ -2,11 +2,11 @@
 
 from __future__ import annotations
 
-import math
 import os
 import shutil
 
 import duckdb
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -18,7 +18,7 @@ from pcgrid.workloads import REGISTRY, Env
 
 
 def plain(v):
-    if v is None or isinstance(v, float) and math.isnan(v):
+    if pd.isna(v):
         return None
     if hasattr(v, "item"):
         v = v.item()
