@@ -10,9 +10,33 @@ from ..model import div
 from ..sources.rects import area
 
 
-def split_even(rects: DataFrame, k: int) -> DataFrame:
+def numbered(df: DataFrame, key: str, group: int = 10_000) -> tuple[DataFrame, int]:
+    """``df`` with its place 0..n-1 in the order of an integer key as ``_place``, and n.
+
+    Places run on inside groups of ``group`` consecutive keys and across the groups' counts, so no
+    task orders all rows.
+    """
+    keyed = df.withColumn("_group", F.floor(F.col(key) / group))
+    counts = keyed.groupBy("_group").agg(F.count(F.lit(1)).alias("_count"))
+    n = counts.agg(F.sum("_count")).first()[0] or 0
+    before = Window.orderBy("_group").rowsBetween(Window.unboundedPreceding, -1)
+    starts = counts.select("_group", F.coalesce(F.sum("_count").over(before), F.lit(0)).alias("_start"))
+    inside = F.row_number().over(Window.partitionBy("_group").orderBy(key)) - 1
+    return keyed.withColumn("_in", inside).join(starts, "_group").select(*df.columns, (F.col("_start") + F.col("_in")).alias("_place")), n
+
+
+def _even(df: DataFrame, key: str, k: int, group: int) -> DataFrame:
+    """``df`` with chunk 0..k-1: consecutive keys, sizes that differ by one at most, the larger chunks first."""
+    placed, n = numbered(df, key, group)
+    size, more = divmod(n, k)
+    i, head = F.col("_place"), more * (size + 1)
+    chunk = F.when(i < head, div(i, F.lit(size + 1).cast("long"))).otherwise(F.lit(more).cast("long") + div(i - head, F.lit(max(1, size)).cast("long")))
+    return placed.withColumn("chunk", chunk.cast("int")).drop("_place")
+
+
+def split_even(rects: DataFrame, k: int, group: int = 10_000) -> DataFrame:
     """``rects`` with chunk 0..k-1 of equal counts, by rid."""
-    return rects.withColumn("chunk", F.ntile(k).over(Window.orderBy("rid")) - 1)
+    return _even(rects, "rid", k, group)
 
 
 def split_by_area(rects: DataFrame, k: int, group: int = 10_000) -> DataFrame:
@@ -37,9 +61,9 @@ def split_cells(spec: GridSpec, k: int, cells: DataFrame) -> DataFrame:
     return cells.withColumn("chunk", div(F.col("cell") * k, F.lit(spec.cells).cast("long")).cast("int"))
 
 
-def ntile_chunks(directory: DataFrame, k: int) -> DataFrame:
-    """Cells with points in k chunks of equal numbers, in cell order."""
-    return directory.select("cell", "n", F.ntile(k).over(Window.orderBy("cell")).alias("chunk"))
+def ntile_chunks(directory: DataFrame, k: int, group: int = 65_536) -> DataFrame:
+    """Cells with points in chunks 1..k of equal numbers, in cell order."""
+    return _even(directory.select("cell", "n"), "cell", k, group).withColumn("chunk", F.col("chunk") + 1)
 
 
 def balance(chunks: DataFrame, weight) -> DataFrame:

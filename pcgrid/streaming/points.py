@@ -64,9 +64,9 @@ def dedupe(stream: DataFrame, delay: str = "1 hour") -> DataFrame:
     return stream.withWatermark("ts", delay).dropDuplicatesWithinWatermark(["oid"])
 
 
-def late(stream: DataFrame, delay_seconds: int) -> DataFrame:
-    """A flag for points older than the newest seen before by more than the delay; for counting in foreachBatch."""
-    return stream.withColumn("late", F.col("ts") < F.current_timestamp() - F.make_dt_interval(secs=F.lit(delay_seconds)))
+def late_rows(query) -> int:
+    """Rows that the watermark has dropped so far, from the query's progress."""
+    return sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
 
 
 def maintain_directory(stream: DataFrame, spec: GridSpec, path: str, checkpoint: str):

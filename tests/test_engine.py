@@ -242,7 +242,10 @@ def test_chunks_balance_area(spark):
     for group in (7, 10_000):
         w = [row["weight"] for row in parallel.balance(parallel.split_by_area(boxes, 4, group), rects.area()).collect()]
         assert len(w) == 4 and max(w) < 1.1 * min(w)
-    assert sorted(row["rows"] for row in parallel.balance(parallel.split_even(boxes, 4), rects.area()).collect()) == [100] * 4
+    for group in (7, 10_000):
+        assert sorted(row["rows"] for row in parallel.balance(parallel.split_even(boxes, 3, group), rects.area()).collect()) == [133, 133, 134]
+        placed, n = parallel.numbered(boxes, "rid", group)
+        assert n == 400 and [r["_place"] for r in placed.orderBy("rid").collect()] == list(range(400))
 
 
 def test_measures(spark, cloud):

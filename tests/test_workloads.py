@@ -102,5 +102,9 @@ def test_late_rows_are_dropped_by_the_watermark(spark, small, tmp_path):
         os.utime(tmp_path / "in" / f"{k}.parquet", (1_700_000_000 + k, 1_700_000_000 + k))
     stream = ST.read_points(spark, str(tmp_path / "in"), files_per_trigger=1)
     spec = GridSpec(domain_of(T.events_cloud(spark, small)), 8, 8)
-    got = ST.run_available(ST.cell_counts(stream, spec, "1 day"), "late_counts", str(tmp_path / "c"), "append")
+    counts = ST.cell_counts(stream, spec, "1 day")
+    q = counts.writeStream.format("memory").queryName("late_counts").outputMode("append").option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start()
+    q.awaitTermination()
+    got = spark.table("late_counts")
+    assert ST.late_rows(q) > 0
     assert got.where("start < '2024-01-19'").count() == 0 and got.count() > 0
