@@ -348,7 +348,7 @@ def _verified(docs: DataFrame, pairs: DataFrame, sets: DataFrame, order, params:
     """The pairs (a, b) that link: partial overlaps by fragment, summed per pair."""
     ids = pairs.select(F.col("a").alias("sid")).union(pairs.select("b")).distinct()
     needed = cut(ids.join(sets, "sid").select("doc_id"))
-    segments = _segments(docs, needed, order, params)
+    segments = cut(_segments(docs, needed, order, params))  # so that both joins deal plain rows, and a star's hub can be split
     left = segments.select(F.col("sid").alias("a"), "fragment", F.col("members").alias("x"))
     right = segments.select(F.col("sid").alias("b"), "fragment", F.col("members").alias("y"))
     split = pairs.withColumn("fragment", F.explode(F.sequence(F.lit(0), F.lit(params.fragments - 1))))
@@ -391,7 +391,7 @@ def jaccard_components(docs: DataFrame, params: JaccardParams = JaccardParams(),
     described = cut(_described(texts, params))
     members = described.where("n IS NOT NULL").select("doc_id", "n", "sid")
     sets = cut(members.where("sid IS NOT NULL").groupBy("sid").agg(F.min("doc_id").alias("doc_id")))
-    bitmaps = described.where("bitmap IS NOT NULL").select("sid", "bitmap", "fold").dropDuplicates(["sid"])
+    bitmaps = cut(described.where("bitmap IS NOT NULL").select("sid", "bitmap", "fold").dropDuplicates(["sid"]))
     order = spark.sparkContext.broadcast(_frequency_order(described, params))
     own = Window.partitionBy("token").orderBy("pos", "n", "sid").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     first = F.first(F.struct("sid", "n", "pos")).over(own)
