@@ -1,12 +1,14 @@
-"""The published experiments on the given tables: times and speed-ups by number of workers.
+"""The published experiments: times and speed-ups by number of workers.
 
-    python experiments.py [--sf /root/testdata/sf0.1] [--workers 1,2,4,8] [--join-runs 5] [--select-runs 7] [--out EXPERIMENTS.md]
+    python experiments.py [--sf /root/testdata/sf0.1 | --uniform 20000000] [--workers 1,2,4,8]
+                          [--join-runs 5] [--select-runs 7] [--grid 128] [--out EXPERIMENTS.md]
 
-Each number of workers gets a process of its own (local[k]). Selections run by scan, default grid and
-clustered grid over six windows; joins by index probe and by cell merge over three selectivities, both
-index layouts and the placements; index builds are timed per number of workers, and for each folder
-named in --builds. Times are means after a run that does not count; speed-ups relate to the fewest
-workers of the same configuration.
+Points come from the given tables (--sf), or are spread evenly over a square as in the published set-up
+(--uniform, with 40,000 rectangles for 500 million points in proportion, 1,000 at least). Indexes are
+built and timed once with all cores; then each number of workers gets a process of its own (local[k]).
+Selections run by scan, default grid and clustered grid over six windows; joins by index probe and by
+cell merge over three selectivities, both layouts and two placements. Times are means after a run that
+does not count; speed-ups relate to the fewest workers of the same configuration.
 """
 
 from __future__ import annotations
@@ -14,119 +16,141 @@ from __future__ import annotations
 import argparse
 import json
 import os
+import shutil
 import subprocess
 import sys
+import tempfile
 import time
 
 HERE = os.path.dirname(os.path.abspath(__file__))
+sys.path.insert(0, HERE)
+PERCENTS = (1, 10, 25, 50, 75, 100)
+SIZES = {"half": "0.000055", "base": "0.00011", "double": "0.00022"}
 
 
-def configurations() -> dict[str, str]:
-    """Name of a configuration and the registered query that is timed for it, or a placement of a join."""
-    out = {}
-    for p in (1, 10, 25, 50, 75, 100):
-        for method in ("scan", "grid_default", "grid_clustered"):
-            out[f"select | {method} | s={p / 100:g}"] = f"{method}_s{p}"
-    return out
-
-
-def one(workers: int, sf: str, join_runs: int, select_runs: int) -> dict[str, float]:
-    """All configurations with one number of workers, in this process."""
-    sys.path.insert(0, HERE)
+def session(workers: str):
     from pyspark.sql import SparkSession
 
-    spark = (SparkSession.builder.master(f"local[{workers}]").config("spark.sql.shuffle.partitions", "8").config("spark.ui.enabled", "false").config("spark.driver.memory", "8g")
-             .config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate())
+    spark = (SparkSession.builder.master(f"local[{workers}]").config("spark.sql.shuffle.partitions", "16").config("spark.ui.enabled", "false").config("spark.driver.memory", "12g")
+             .config("spark.sql.files.maxPartitionBytes", "16m").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate())
     spark.sparkContext.setLogLevel("ERROR")
-    from pcgrid import layout, storage
-    from pcgrid.operators import join as J
-    from pcgrid.plans import measure
-    from pcgrid.workloads import REGISTRY, Env
-
-    env, out = Env(spark, sf), {}
-    clustered, default = env.clustered(), env.default()
-    for name, query in configurations().items():
-        out[name] = measure.response_time(lambda q=query: REGISTRY[q][0](spark, sf), select_runs)["mean"]
-    for size, s in (("half", "0.000055"), ("base", "0.00011"), ("double", "0.00022")):
-        rects = env.rects(size)
-        for kind, index in (("default", default), ("clustered", clustered)):
-            for placement, strategy in (("agnostic", "merge"), ("replicated", "broadcast")):
-                out[f"join | index probe, {kind}, {placement} | s={s}"] = measure.response_time(lambda i=index, r=rects, t=strategy: J.index_probe_join(i, r, t), join_runs)["mean"]
-                out[f"join | cell merge, {kind}, {placement} | s={s}"] = measure.response_time(
-                    lambda i=index, r=rects, t="shuffle_hash" if strategy == "merge" else strategy: J.cell_merge_join(i, layout.index_rects(r, i.spec), i.spec, strategy=t), join_runs)["mean"]
-    for kind, write in (("default", layout.write_grid), ("clustered", layout.write_clustered)):
-        out[f"build | {kind} index"] = measure.build_time(lambda w=write: w(env.points, env.spec(), storage.fresh_path(spark, "build")))
-    out["build | rectangle index"] = measure.response_time(lambda: layout.index_rects(env.rects(), env.spec()), join_runs)["mean"]
-    spark.stop()
+    return spark
+
+
+def prepare(a: argparse.Namespace) -> dict[str, float]:
+    """Write points and both indexes; seconds of each build, the second of two."""
+    from pcgrid import layout, model
+    from pcgrid.grid import Domain, GridSpec, domain_of
+    from pcgrid.plans import measure, stats
+    from pcgrid.sources import rects, tables
+
+    spark, out = session("*"), {}
+    if a.uniform:
+        side = Domain(0, 999_999_999, 0, 999_999_999)
+        rects.uniform_points(spark, a.uniform, side).write.parquet(f"{a.work}/points")
+    else:
+        began = time.perf_counter()
+        model.assign_oids(tables.lineitem_cloud(spark, a.sf)).write.parquet(f"{a.work}/points")
+        out["oids_sec"] = time.perf_counter() - began
+    points = spark.read.parquet(f"{a.work}/points")
+    out["points"] = points.count()
+    spec = GridSpec(domain_of(points), a.grid, a.grid)
+    for name, write in (("clustered", layout.write_clustered), ("default", layout.write_grid)):
+        for k in range(2):
+            shutil.rmtree(f"{a.work}/{name}", ignore_errors=True)
+            out[f"{name}_sec"] = measure.build_time(lambda w=write, n=name: w(points, spec, f"{a.work}/{n}"))
+        out |= {f"{name}_{part}_bytes": n for part, n in stats.index_size(spark, f"{a.work}/{name}").items()}
+    out["rectangles"] = collection(spark, a, spec.domain, "base").count()
+    out["rectangles_sec"] = measure.response_time(lambda: layout.index_rects(collection(spark, a, spec.domain, "base"), spec), 5)["mean"]
     return out
 
 
-def builds(folders: list[str]) -> dict[str, tuple[int, float]]:
-    """Points and seconds of a clustered build for each folder."""
-    sys.path.insert(0, HERE)
-    from pyspark.sql import SparkSession
+def collection(spark, a: argparse.Namespace, domain, size: str):
+    from pcgrid.sources import rects
+
+    if not a.uniform:
+        return rects.part_rects(spark, a.sf, domain, size)
+    return rects.grid_free(spark.range(max(1_000, a.uniform * 40_000 // 500_000_000)), "id", domain, rects.SIDES[size])
 
-    spark = SparkSession.builder.master("local[*]").config("spark.sql.shuffle.partitions", "8").config("spark.ui.enabled", "false").config("spark.driver.memory", "8g").config("spark.ui.showConsoleProgress", "false").getOrCreate()
-    from pcgrid import layout, storage
+
+def one(a: argparse.Namespace) -> dict[str, float]:
+    """All configurations with one number of workers, in this process."""
+    spark, out = session(str(a.one)), {}
+    from pcgrid import layout
+    from pcgrid.operators import join as J
+    from pcgrid.operators import select as S
     from pcgrid.plans import measure
-    from pcgrid.workloads import Env
-
-    out = {}
-    for folder in folders:
-        env = Env(spark, folder)
-        layout.write_clustered(env.points, env.spec(), storage.fresh_path(spark, "warm"))
-        out[folder] = env.points.count(), measure.build_time(lambda e=env: layout.write_clustered(e.points, e.spec(), storage.fresh_path(spark, "build")))
-    spark.stop()
+    from pcgrid.sources import rects as R
+
+    clustered, default = layout.read_clustered(spark, f"{a.work}/clustered"), layout.read_grid(spark, f"{a.work}/default")
+    spec = clustered.spec
+    for p in PERCENTS:
+        w = spec.domain.centred(R.WINDOWS[p])
+        for method, fn in (("scan", lambda: S.scan_select(default.points, w)), ("grid, default", lambda: S.grid_select(default, w)), ("grid, clustered", lambda: S.grid_select(clustered, w)), ("count, clustered", lambda: S.grid_count(clustered, w))):  # noqa: B023
+            out[f"select: {method}: s={p / 100:g}"] = measure.response_time(fn, a.select_runs)["mean"]
+    for size, s in SIZES.items():
+        boxes = collection(spark, a, spec.domain, size).cache()
+        for kind, index in (("default", default), ("clustered", clustered)):
+            for placement, probe, merge in (("agnostic", "merge", "shuffle_hash"), ("replicated", "broadcast", "broadcast")):
+                out[f"join: index probe, {kind}, {placement}: s={s}"] = measure.response_time(lambda: J.index_probe_join(index, boxes, probe), a.join_runs)["mean"]  # noqa: B023
+                out[f"join: cell merge, {kind}, {placement}: s={s}"] = measure.response_time(lambda: J.cell_merge_join(index, layout.index_rects(boxes, spec), spec, strategy=merge), a.join_runs)["mean"]  # noqa: B023
     return out
 
 
-def report(times: dict[int, dict[str, float]], built: dict[str, tuple[int, float]], sf: str) -> str:
+def report(a: argparse.Namespace, built: dict[str, float], times: dict[int, dict[str, float]]) -> str:
     workers = sorted(times)
-    lines = [f"# Experiments on `{os.path.basename(sf)}`", "", f"Seconds with {', '.join(map(str, workers))} workers, and speed-up against {workers[0]}.", "",
-             "| configuration | " + " | ".join(f"{w} w, s" for w in workers) + " | speed-up |", "|---" * (len(workers) + 2) + "|"]
+    what = f"{a.uniform:,} uniform points" if a.uniform else f"the lineitem cloud of {os.path.basename(a.sf)}"
+    lines = [f"## {what}, grid of {a.grid} by {a.grid}", "", "| build | |", "|---|---|"]
+    lines += [f"| {k.replace('_', ' ')} | {v:,.2f} |" if isinstance(v, float) else f"| {k.replace('_', ' ')} | {v:,} |" for k, v in built.items()]
+    for kind in ("clustered", "default"):
+        lines.append(f"| {kind} index, points a second | {built['points'] / built[f'{kind}_sec']:,.0f} |")
+    lines += ["", "| configuration | " + " | ".join(f"{w} w, s" for w in workers) + " | speed-up |", "|---" * (len(workers) + 2) + "|"]
     for name in times[workers[0]]:
-        row = [times[w].get(name) for w in workers]
-        lines.append(f"| {name.replace(' | ', ': ')} | " + " | ".join(f"{t:.3f}" for t in row) + " | " + " / ".join(f"{row[0] / t:.2f}" for t in row) + " |")
-    if built:
-        lines += ["", "| folder | points | clustered build, s | points a second |", "|---|---|---|---|"]
-        lines += [f"| {os.path.basename(f)} | {n} | {s:.2f} | {n / s:,.0f} |" for f, (n, s) in built.items()]
+        row = [times[w][name] for w in workers]
+        lines.append(f"| {name} | " + " | ".join(f"{t:.3f}" for t in row) + " | " + " / ".join(f"{row[0] / t:.2f}" for t in row) + " |")
     return "\n".join(lines) + "\n"
 
 
 def main() -> None:
     p = argparse.ArgumentParser(description=__doc__, formatter_class=argparse.RawDescriptionHelpFormatter)
     p.add_argument("--sf", default="/root/testdata/sf0.1")
+    p.add_argument("--uniform", type=int, default=0)
     p.add_argument("--workers", default="1,2,4,8")
     p.add_argument("--join-runs", type=int, default=5)
     p.add_argument("--select-runs", type=int, default=7)
-    p.add_argument("--builds", default="")
+    p.add_argument("--grid", type=int, default=128)
     p.add_argument("--timeout", type=int, default=1800)
-    p.add_argument("--out")
-    p.add_argument("--one", type=int, help=argparse.SUPPRESS)
-    p.add_argument("--build-one", action="store_true", help=argparse.SUPPRESS)
+    p.add_argument("--out", help="append the report to this file")
+    p.add_argument("--work", help="folder for points and indexes; a temporary one by default, removed at the end")
+    p.add_argument("--one", type=int, default=0, help=argparse.SUPPRESS)
+    p.add_argument("--prepare", action="store_true", help=argparse.SUPPRESS)
     a = p.parse_args()
-    folders = [f for f in a.builds.split(",") if f]
-    if a.one:
-        print("RESULT", json.dumps(one(a.one, a.sf, a.join_runs, a.select_runs)))
-        return
-    if a.build_one:
-        print("RESULT", json.dumps(builds(folders)))
+    if a.one or a.prepare:
+        print("RESULT", json.dumps(prepare(a) if a.prepare else one(a)))
         return
+    own = a.work is None
+    a.work = a.work or tempfile.mkdtemp(prefix="pcgrid-experiments-")
 
     def child(*more: str) -> dict:
-        done = subprocess.run([sys.executable, __file__, "--sf", a.sf, "--join-runs", str(a.join_runs), "--select-runs", str(a.select_runs), "--builds", a.builds, *more], capture_output=True, text=True, timeout=a.timeout)
+        base = [f"--{k.replace('_', '-')}={getattr(a, k)}" for k in ("sf", "uniform", "join_runs", "select_runs", "grid", "work")]
+        done = subprocess.run([sys.executable, __file__, *base, *more], capture_output=True, text=True, timeout=a.timeout)
         found = [x for x in done.stdout.splitlines() if x.startswith("RESULT ")]
         if not found:
-            raise RuntimeError(done.stderr[-2000:])
+            raise RuntimeError(done.stderr[-3000:])
         return json.loads(found[-1][7:])
 
-    began, times = time.time(), {}
-    for w in map(int, a.workers.split(",")):
-        times[w] = child("--one", str(w))
-        print(f"{w} workers: done after {time.time() - began:.0f} s", file=sys.stderr)
-    text = report(times, child("--build-one") if folders else {}, a.sf)
+    try:
+        built, times = child("--prepare"), {}
+        print("built", built, file=sys.stderr, flush=True)
+        for w in map(int, a.workers.split(",")):
+            times[w] = child(f"--one={w}")
+            print(f"{w} workers: {sum(times[w].values()):.1f} s a round", file=sys.stderr, flush=True)
+    finally:
+        if own:
+            shutil.rmtree(a.work, ignore_errors=True)
+    text = report(a, built, times)
     if a.out:
-        with open(a.out, "w") as f:
+        with open(a.out, "a") as f:
             f.write(text)
     print(text)
 
