@@ -89,49 +89,57 @@ def _reaches(template: list[str], least: int, block: Column) -> Column:
     return F.arrays_overlap(prefix, block) & (F.size(block) >= least) & (F.coalesce(left, F.lit(0)) >= least)
 
 
-def scan_licenses(docs: DataFrame, text: str = "text", threshold: float = THRESHOLD, stride: int = STRIDE) -> DataFrame:
-    """doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score."""
+def find_licenses(docs: DataFrame, text: str = "text", threshold: float = THRESHOLD, stride: int = STRIDE) -> DataFrame:
+    """doc_id, n_words, places (label, start) of phrases, blocks (label, start, end, share) of notices.
+
+    Starts and ends count words from 0; a block ends before ``end``; share is the part of the notice's
+    words that the block holds.
+    """
     order = token_order(docs, text)
     rank = {t: i for i, t in enumerate(order)}
     ordered = _strings(order)
     notices = [(label, sorted(s, key=rank.get)) for label, s in notice_sets()]
-    phrases = [(label, _tokens(p)) for p, label in PHRASES.items()]
     least = [math.ceil(threshold * len(s) - 1e-9) for _, s in notices]
     prefixes = sorted({t for (_, s), a in zip(notices, least) for t in s[: len(s) - a + 1]})
+    w, held = F.col("_words"), F.col("_held")
 
-    def places(tokens: list[str]) -> Column:
+    def places(phrase: str, label: str) -> Column:
         """Starts of the phrase, for documents whose word set contains all of it."""
+        tokens = _tokens(phrase)
         in_order = sorted(set(tokens), key=rank.get)
-        w = F.col("_words")
+        whole = _reaches(in_order, len(in_order), held) & (F.size(F.array_intersect(held, _strings(in_order))) == len(in_order)) & (F.size(w) >= len(tokens))
         at = F.filter(F.sequence(F.lit(0), F.size(w) - len(tokens)), lambda i: _all(F.get(w, i + k) == t for k, t in enumerate(tokens)))
-        return F.when(_reaches(in_order, len(in_order), F.col("_held")) & (F.size(F.array_intersect(F.col("_held"), _strings(in_order))) == len(in_order)) & (F.size(w) >= len(tokens)), at).otherwise(F.array().cast("array<int>"))
+        return F.when(whole, F.transform(at, lambda i: F.struct(F.lit(label).alias("label"), i.cast("long").alias("start")))).otherwise(_none("label:string,start:bigint"))
 
-    def best(block: Column) -> Column:
-        """(label, containment) of each notice that the block contains to the threshold."""
+    def best(block: Column, start: Column) -> Column:
+        """A hit for each notice that the block contains to the threshold."""
         def one(label: str, s: list[str], a: int) -> Column:
             overlap = F.size(F.array_intersect(_strings(s), block))
-            return F.when(_reaches(s, a, block) & (overlap >= a), F.struct(F.lit(label).alias("label"), (overlap / F.lit(float(len(s)))).alias("share")))
-
-        found = [one(label, s, a) for (label, s), a in zip(notices, least)]
-        return F.array_compact(F.array(*found))
-
-    w = F.col("_words")
-    blocks = F.transform(F.sequence(F.lit(0), F.greatest(F.size(w) - 1, F.lit(0)), F.lit(stride)),
-                         lambda s: F.array_intersect(ordered, F.slice(w, s + 1, 2 * stride)))
-    none = F.array().cast("array<struct<label:string,share:double>>")
-    hits = F.when(F.arrays_overlap(F.col("_held"), _strings(prefixes)), F.flatten(F.transform(blocks, best))).otherwise(none)
-    base = F.array_compact(F.array(*[F.when(F.size(f"_p{k}") > 0, F.lit(label)) for k, (label, _) in enumerate(phrases)]))
-    starts = F.flatten(F.array(*[F.col(f"_p{k}") for k in range(len(phrases))]))
+            return F.when(_reaches(s, a, block) & (overlap >= a), F.struct(
+                F.lit(label).alias("label"), start.cast("long").alias("start"), F.least(start + 2 * stride, F.size(w)).cast("long").alias("end"), (overlap / F.lit(float(len(s)))).alias("share")))
+
+        return F.array_compact(F.array(*[one(label, s, a) for (label, s), a in zip(notices, least)]))
+
+    starts = F.sequence(F.lit(0), F.greatest(F.size(w) - 1, F.lit(0)), F.lit(stride))
+    blocks = F.flatten(F.transform(starts, lambda i: let(F.array_intersect(ordered, F.slice(w, i + 1, 2 * stride)), lambda b: best(b, i))))
     out = docs.select("doc_id", words_of(ascii_lower(text_of(text)), LICENSE_WORD).alias("_words"))
-    out = out.withColumn("_held", F.array_intersect(ordered, w))
-    out = out.withColumns({f"_p{k}": places(tokens) for k, (_, tokens) in enumerate(phrases)} | {"_hits": hits})
-    out = out.withColumns({"_starts": starts, "_base": F.array_sort(F.array_distinct(base))})
-    return out.select(
-        "doc_id", F.size("_words").cast("long").alias("n_words"), F.size("_starts").cast("long").alias("n_base"),
-        F.array_min("_starts").cast("long").alias("first_word"), F.array_max("_starts").cast("long").alias("last_word"),
-        F.array_join("_base", ",").alias("base_labels"),
-        F.array_join(F.array_sort(F.array_distinct(F.concat("_base", F.transform("_hits", lambda h: h["label"])))), ",").alias("labels"),
-        F.greatest(F.when(F.size("_base") > 0, F.lit(1.0)).otherwise(F.lit(0.0)), F.coalesce(F.array_max(F.transform("_hits", lambda h: h["share"])), F.lit(0.0))).alias("score"))
+    return out.withColumn("_held", F.array_intersect(ordered, w)).select(
+        "doc_id", F.size(w).cast("long").alias("n_words"), F.flatten(F.array(*[places(p, label) for p, label in PHRASES.items()])).alias("places"),
+        F.when(F.arrays_overlap(held, _strings(prefixes)), blocks).otherwise(_none("label:string,start:bigint,end:bigint,share:double")).alias("blocks"))
+
+
+def _none(fields: str) -> Column:
+    return F.array().cast(f"array<struct<{fields}>>")
+
+
+def scan_licenses(docs: DataFrame, text: str = "text", threshold: float = THRESHOLD, stride: int = STRIDE) -> DataFrame:
+    """doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score: a digest of what is found."""
+    labels = lambda *hits: F.array_sort(F.array_distinct(F.concat(*[F.transform(h, lambda x: x["label"]) for h in hits])))
+    starts = F.transform("places", lambda x: x["start"])
+    score = F.greatest(F.when(F.size("places") > 0, F.lit(1.0)).otherwise(F.lit(0.0)), F.coalesce(F.array_max(F.transform("blocks", lambda x: x["share"])), F.lit(0.0)))
+    return find_licenses(docs, text, threshold, stride).select(
+        "doc_id", "n_words", F.size("places").cast("long").alias("n_base"), F.array_min(starts).alias("first_word"), F.array_max(starts).alias("last_word"),
+        F.array_join(labels(F.col("places")), ",").alias("base_labels"), F.array_join(labels(F.col("places"), F.col("blocks")), ",").alias("labels"), score.alias("score"))
 
 
 def _all(conditions) -> Column:

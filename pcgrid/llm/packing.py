@@ -35,7 +35,7 @@ class PackingParams:
 def length_bin(length: Column, params: PackingParams) -> Column:
     """The bin's number: the length itself, or its leading eight bits and their place."""
     shift = F.greatest(F.floor(F.log2(F.greatest(length, F.lit(1)).cast("double"))) - 8, F.lit(0)).cast("int")
-    return F.when(length <= params.exact_lengths, length).otherwise(F.expr("1").cast("long") * 0 + F.call_function("shiftleft", F.call_function("shiftright", length, shift), shift))
+    return F.when(length <= params.exact_lengths, length).otherwise(F.call_function("shiftleft", F.call_function("shiftright", length, shift), shift))
 
 
 def optimal_edges(lengths: np.ndarray, counts: np.ndarray, sums: np.ndarray, buckets: int) -> list[int]:
