@@ -7,7 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .grid import CellRange, GridSpec, cell_code, with_cell
+from .grid import CellRange, GridSpec, cell_code, domain_of, with_cell
 from .model import Window4
 
 CELL_COLUMNS = ("ci", "cj", "cell")
@@ -108,16 +108,26 @@ def read_clustered(spark: SparkSession, path: str) -> ClusteredIndex:
 
 def append_tiles(pc: DataFrame, index: ClusteredIndex, path: str) -> ClusteredIndex:
     """More points for a clustered index: new files beside the old ones, the directory summed again from both."""
+    require_inside(pc, index.spec)
     clustered(pc, index.spec).write.mode("append").partitionBy("tile").parquet(f"{path}/points")
     return rebuild_directory(pc.sparkSession, index.spec, path)
 
 
 def rebuild_tile(pc: DataFrame, index: ClusteredIndex, path: str) -> ClusteredIndex:
     """Replace the tiles that ``pc`` has points in, and no others."""
+    require_inside(pc, index.spec)
     clustered(pc, index.spec).write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("tile").parquet(f"{path}/points")
     return rebuild_directory(pc.sparkSession, index.spec, path)
 
 
+def require_inside(pc: DataFrame, spec: GridSpec) -> None:
+    """Refuse points outside the grid's domain: they would be held in rim cells that count as covered by windows around the domain."""
+    d, w = domain_of(pc), spec.domain
+    if pc.isEmpty() or (w.x0 <= d.x0 and d.x1 <= w.x1 and w.y0 <= d.y0 and d.y1 <= w.y1):
+        return
+    raise ValueError("points outside the grid's domain; build the index again on a wider one")
+
+
 def rebuild_directory(spark: SparkSession, spec: GridSpec, path: str) -> ClusteredIndex:
     directory(spark.read.parquet(f"{path}/points"), spec).write.mode("overwrite").parquet(f"{path}/directory")
     return read_clustered(spark, path)

@@ -169,6 +169,8 @@ def test_tiles_append_and_rebuild(spark, cloud):
     index = layout.rebuild_tile(first.where("oid % 2 = 0"), index, path)
     assert index.points.count() == 3000 - first.where("oid % 2 = 1").count()
     assert stats.index_size(spark, path)["points"] > 0
+    with pytest.raises(ValueError):
+        layout.append_tiles(spark.createDataFrame([(1, 10**6, 5, 0.0)], "oid long, x long, y long, z double"), index, path)
 
 
 def test_tile_files_with_manifest(spark, cloud, tmp_path):
