@@ -91,10 +91,11 @@ def join_checked(big: DataFrame, small: DataFrame, on: str, most_rows: int = 100
     """Join on a key that may hold a third of ``big``.
 
     ``small`` is counted first: up to ``most_rows`` rows it is broadcast; beyond
-    that both sides are salted, so that one key spreads over ``salts`` tasks.
+    that both sides are salted, so that one key spreads over ``salts`` tasks. The
+    salt is a hash of the row, so a task that runs again deals its rows alike.
     """
     if small.limit(most_rows + 1).count() <= most_rows:
         return big.join(F.broadcast(small), on, how)
-    salted = big.withColumn("_salt", F.pmod(F.monotonically_increasing_id(), F.lit(salts)).cast("int"))
+    salted = big.withColumn("_salt", F.pmod(F.xxhash64(*big.columns), F.lit(salts)).cast("int"))
     spread = small.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
     return salted.join(spread, [on, "_salt"], how).drop("_salt")

@@ -61,6 +61,16 @@ def test_bad_host_takes_its_documents(table):
     assert quality.clean_documents(table(docs)).columns == table(docs).columns
 
 
+def test_checked_joins_agree(spark):
+    from pcgrid.llm.common import join_checked
+
+    big = spark.range(1000).select(F.col("id"), (F.col("id") % 3 == 0).cast("int").alias("k"))
+    small = spark.createDataFrame([(0, "a"), (2, "c")], "k int, v string")
+    for how in ("left", "inner"):
+        a, b = (sorted(map(str, join_checked(big, small, "k", most, how=how).select("id", "v").collect())) for most in (0, 10))
+        assert a == b and len(a) == (1000 if how == "left" else 666)
+
+
 # ---- exact duplicates -----------------------------------------------------------------------
 
 @pytest.mark.parametrize("block", [4, 64, 16_384])
