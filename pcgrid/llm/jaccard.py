@@ -185,6 +185,14 @@ def parity_distance(a: bytes, b: bytes) -> int:
     return int(np.bitwise_count(x ^ y).sum())
 
 
+def _rested(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The batches; after each one the worker gives back the memory that Arrow still holds."""
+    for batch in batches:
+        yield batch
+        del batch
+        pa.default_memory_pool().release_unused()
+
+
 def _texts(batch: pa.RecordBatch) -> pa.Array:
     return batch.column(batch.schema.get_field_index("text"))
 
@@ -204,7 +212,7 @@ def _described(docs: DataFrame, params: JaccardParams) -> DataFrame:
             k = int(on.sum())
             return pa.RecordBatch.from_arrays([pa.nulls(k, pa.int64()), pa.nulls(k, pa.int64()), pa.array(values[on].view(np.int64)), pa.nulls(k, pa.binary()), pa.nulls(k, pa.list_(pa.int64())), pa.array(counts[on].astype(np.int64))], schema=schema)
 
-        for batch in batches:
+        for batch in _rested(batches):
             n, sid, bitmap, fold = [], [], [], []
             for s in shingler.sets(_texts(batch)):
                 key = set_id(s) if len(s) else None
@@ -262,7 +270,7 @@ def _postings(docs: DataFrame, order, params: JaccardParams) -> DataFrame:
     """(token, sid, n, pos) of each set's prefix in the global order; a task writes a set once."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler, met = Shingler(params.width), set()
-        for batch in batches:
+        for batch in _rested(batches):
             token, sid, n, pos = [], [], [], []
             for s in shingler.sets(_texts(batch)):
                 if not len(s) or (key := set_id(s)) in met:
@@ -306,7 +314,7 @@ def _segments(docs: DataFrame, needed: DataFrame, order, params: JaccardParams)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler, met, wanted = Shingler(params.width), set(), shared.value
-        for batch in batches:
+        for batch in _rested(batches):
             bucket, bit = batch.column(2).to_numpy(zero_copy_only=False), batch.column(3).to_numpy(zero_copy_only=False)
             on = np.flatnonzero(wanted[bucket * 4096 + bit // 8] >> (bit % 8).astype(np.uint8) & 1)
             if not len(on):
@@ -333,7 +341,7 @@ def _close_enough(pairs: DataFrame, bitmaps: DataFrame, params: JaccardParams) -
     both = pairs.join(bitmaps.select(F.col("sid").alias("a"), F.col("bitmap").alias("x")), "a").join(bitmaps.select(F.col("sid").alias("b"), F.col("bitmap").alias("y")), "b")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in _rested(batches):
             c = {n: batch.column(i) for i, n in enumerate(batch.schema.names)}
             far = np.array([parity_distance(x, y) for x, y in zip(c["x"].to_pylist(), c["y"].to_pylist())], np.int64)
             both_n = c["na"].to_numpy(zero_copy_only=False).astype(np.int64) + c["nb"].to_numpy(zero_copy_only=False)
@@ -355,7 +363,7 @@ def _verified(docs: DataFrame, pairs: DataFrame, sets: DataFrame, order, params:
     met = split.join(left, ["a", "fragment"]).join(right, ["b", "fragment"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in _rested(batches):
             x, y = (batch.column(i).to_pylist() for i in (4, 5))
             common = [len(np.intersect1d(np.frombuffer(p, np.uint64), np.frombuffer(q, np.uint64), assume_unique=True)) for p, q in zip(x, y)]
             yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in range(4)), pa.array(common, pa.int64())], names=["a", "na", "b", "nb", "common"])
