@@ -27,7 +27,7 @@ from .streaming import points as ST
 Query = Callable[[SparkSession, str], DataFrame]
 REGISTRY: dict[str, tuple[Query, str | None]] = {}
 N = 32  # cells a side of the test grid
-_DOMAINS: dict[tuple[str, str], Domain] = {}
+_OPEN: dict[tuple, object] = {}
 
 
 class Env:
@@ -42,18 +42,22 @@ class Env:
     def _built(self, name: str, write: Callable[[str], None]) -> str:
         return storage.build_once(self.spark, f"{self.dir}|{name}", write)
 
+    def _opened(self, path: str, make: Callable[[], object]):
+        """What ``make`` gives for a built path, made once a session: files are listed and schemas read once."""
+        key = (self.spark.sparkContext.applicationId, id(self.spark._jsparkSession), path)
+        if key not in _OPEN:
+            _OPEN[key] = make()
+        return _OPEN[key]
+
     @property
     def points(self) -> DataFrame:
         """The lineitem cloud with oids, y as a stored column."""
         path = self._built("points", lambda p: assign_oids(T.lineitem_cloud(self.spark, self.dir)).write.parquet(p))
-        return self.spark.read.parquet(path)
+        return self._opened(path, lambda: self.spark.read.parquet(path))
 
     @property
     def domain(self) -> Domain:
-        key = (self.spark.sparkContext.applicationId, self.dir)
-        if key not in _DOMAINS:
-            _DOMAINS[key] = domain_of(self.points)
-        return _DOMAINS[key]
+        return self._opened(f"{self.dir}|domain", lambda: domain_of(self.points))
 
     def spec(self, nx: int = N, ny: int = N) -> GridSpec:
         return GridSpec(self.domain, nx, ny)
@@ -62,10 +66,12 @@ class Env:
         return self.domain.centred(RS.WINDOWS[percent])
 
     def clustered(self, n: int = N) -> layout.ClusteredIndex:
-        return layout.read_clustered(self.spark, _marked(self, f"clustered{n}", lambda p: layout.write_clustered(self.points, self.spec(n, n), p)))
+        path = _marked(self, f"clustered{n}", lambda p: layout.write_clustered(self.points, self.spec(n, n), p))
+        return self._opened(path, lambda: layout.read_clustered(self.spark, path))
 
     def default(self, n: int = N) -> layout.GridIndex:
-        return layout.read_grid(self.spark, _marked(self, f"default{n}", lambda p: layout.write_grid(self.points, self.spec(n, n), p)))
+        path = _marked(self, f"default{n}", lambda p: layout.write_grid(self.points, self.spec(n, n), p))
+        return self._opened(path, lambda: layout.read_grid(self.spark, path))
 
     def rects(self, size: str = "base") -> DataFrame:
         return RS.part_rects(self.spark, self.dir, self.domain, size)
