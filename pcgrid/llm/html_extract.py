@@ -5,8 +5,8 @@ punctuation and link text are summed by path, divided by the path's blocks,
 smoothed over neighbouring paths in page order, fused into one weight, and
 compared with a threshold; blocks of paths above it are content. Zones that name
 themselves as something else (menus, forms, adverts, comments, ...) weigh
-nothing, and inside the page's main article every path counts that is not mostly
-links.
+nothing. If the page has a main article, its paths alone are weighed and compared,
+with a lower threshold.
 
 Nulls: a null page is empty and has an empty text. Repeated rows are extracted
 each; empty tables give empty results; extra columns are not read.
@@ -152,8 +152,8 @@ def blocks_of(html: str) -> list[Block]:
     return out
 
 
-def content_blocks(blocks: list[Block], width: float = 1.0, factor: float = 0.35) -> list[str]:
-    """Texts of the blocks whose tag path weighs enough."""
+def content_blocks(blocks: list[Block], width: float = 1.0, factor: float = 0.35, inner: float = 0.3) -> list[str]:
+    """Texts of the blocks whose tag path weighs at least ``factor`` of the heaviest path; inside an article ``inner`` of its heaviest."""
     usable = [(b, t) for b in blocks if (t := b.text()) and not b.away and (not b.head or b.zone and b.heading)]
     by_zone: dict[int, int] = {}
     for b, t in usable:
@@ -161,6 +161,8 @@ def content_blocks(blocks: list[Block], width: float = 1.0, factor: float = 0.35
     inside = max((z for z in by_zone if z), key=lambda z: by_zone[z], default=0)
     if inside and by_zone[inside] < 0.1 * by_zone.get(0, 0) and by_zone.get(0, 0) > 500:
         inside = 0
+    if inside:
+        usable, factor = [(b, t) for b, t in usable if b.zone == inside], inner
     sums: dict[tuple[int, bool], list[float]] = {}
     for b, t in usable:
         s = sums.setdefault((b.path, b.zone == inside), [0, 0, 0, 0])
@@ -181,9 +183,7 @@ def content_blocks(blocks: list[Block], width: float = 1.0, factor: float = 0.35
     def chosen(b: Block, t: str) -> bool:
         key = b.path, b.zone == inside
         text, link = sums[key][1], sums[key][3]
-        if inside:
-            return b.zone == inside and (link <= 0.5 * text or b.para and b.links < len(t))
-        return weight[key] >= limit and link <= 0.5 * text
+        return weight[key] >= limit and (link <= 0.5 * text or bool(inside) and b.para and b.links < len(t))
 
     return [t for b, t in usable if chosen(b, t)]
 

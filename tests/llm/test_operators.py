@@ -322,6 +322,13 @@ def test_main_text(name):
     assert html_extract.main_text(html) == want
 
 
+def test_path_weights_decide_inside_an_article():
+    body = "".join(f"<p>Paragraph {i} has words, commas, and a good deal of text; it goes on, and on, and on. Then it ends.</p>" for i in range(5))
+    got = html_extract.main_text(f"<article><h1>A head line</h1>{body}<div>Words below it</div><section>Print</section><center>12 views</center><address>Top</address></article>")
+    assert got.startswith("A head line Paragraph 0 has") and "Paragraph 4 has" in got
+    assert not any(x in got for x in ("Print", "12 views", "Top"))
+
+
 def test_pages_table(spark):
     deep = "<div>" * 3_000 + "<p>deep text, here.</p>"
     data = [(1, "u", PAGES["plain"][0], "x"), (2, None, None, "x"), (None, "u", "", "x"), (3, "u", "<article><p>" + "word, " * 100_000, "x"), (4, "u", "<" * 5_000 + "a='" * 2_000, "x"), (1, "u", PAGES["plain"][0], "x"), (5, "u", deep, "x")]
