@@ -325,6 +325,7 @@ query("cloud_b_window", "WITH p AS (SELECT l_partkey AS x, CAST(round(l_extended
     lambda e: T.lineitem_cloud_b(e.spark, e.dir).where(P.in_window(Window4(20, 1_000_000, 90, 4_000_000))).agg(F.count(F.lit(1)).alias("n")))
 query("dwithin_join", f"WITH {PC}, q AS (SELECT * FROM pc WHERE x < 400) SELECT a.oid, b.oid AS oid2 FROM q a JOIN q b ON a.oid < b.oid AND abs(a.x - b.x) <= 2000 AND abs(a.y - b.y) <= 2000 AND (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y) <= 4000000")(
     lambda e: J.dwithin_join(e.points.where("x < 400"), e.points.where("x < 400"), 2_000, same=True))
+query("dwithin_join_all")(lambda e: J.dwithin_join(e.points, e.points, 2_000, same=True))
 query("knn_middle", f"WITH {PC}, c AS (SELECT (x0 + x1) // 2 AS qx, (y0 + y1) // 2 AS qy FROM dom) SELECT oid, (x - qx) * (x - qx) + (y - qy) * (y - qy) AS d2 FROM pc, c ORDER BY d2, oid LIMIT 20")(
     lambda e: S.knn(e.clustered(), (e.domain.x0 + e.domain.x1) // 2, (e.domain.y0 + e.domain.y1) // 2, 20))
 query("dwithin_select", f"WITH {PC}, c AS (SELECT (x0 + x1) // 2 AS qx, (y0 + y1) // 2 AS qy FROM dom) SELECT oid FROM pc, c WHERE (x - qx) * (x - qx) + (y - qy) * (y - qy) <= 90000000000::BIGINT")(

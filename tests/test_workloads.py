@@ -54,6 +54,13 @@ def test_golden_joins(spark, small, size, n):
     assert REGISTRY[f"inl_{size}"][0](spark, small).count() == n
 
 
+def test_distance_join_of_the_whole_cloud(spark, small):
+    p = Env(spark, small).points.select("oid", "x", "y").toPandas().sort_values("oid")
+    oid, x, y = (p[c].to_numpy() for c in ("oid", "x", "y"))
+    want = [(int(oid[i]), int(oid[j])) for i in range(len(p)) for j in i + 1 + ((x[i + 1:] - x[i]) ** 2 + (y[i + 1:] - y[i]) ** 2 <= 2_000 ** 2).nonzero()[0]]
+    assert sorted(map(tuple, REGISTRY["dwithin_join_all"][0](spark, small).collect())) == want and x[oid.searchsorted([b for _, b in want])].max() >= 400
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() == 135
 
