@@ -261,9 +261,14 @@ query("cell_chunks", _DIR + f"SELECT cell::BIGINT AS cell, (cell * 4 // {N * N})
 query("ntile_cells", _DIR + "SELECT cell::BIGINT AS cell, n::BIGINT AS n, ntile(4) OVER (ORDER BY cell)::INT AS chunk FROM d")(lambda e: parallel.ntile_chunks(e.clustered().directory, 4))
 query("envelope_join", f"WITH {PC}, rect AS (SELECT o_custkey::INT AS rid, min(o_orderkey) AS xmin, max(o_orderkey) AS xmax, min(c) AS ymin, max(c) AS ymax FROM (SELECT o_custkey, o_orderkey, CAST(round(o_totalprice * 100) AS BIGINT) // 4 AS c FROM orders WHERE o_custkey % 50 = 0) GROUP BY 1) SELECT rid, count(*)::BIGINT AS n FROM rect JOIN pc ON {IN_RECT} GROUP BY rid")(
     lambda e: J.index_probe_join(e.clustered(), RS.envelopes(e.table("orders").where("o_custkey % 50 = 0").select("o_custkey", F.col("o_orderkey").alias("x"), F.call_function("div", T.cents("o_totalprice"), F.lit(4).cast("long")).alias("y")), "o_custkey")).groupBy("rid").agg(F.count(F.lit(1)).alias("n")))
+query("envelope_join_all")(lambda e: J.count_by_rect(e.clustered(), _customer_envelopes(e)).where("n > 0"))
 query("tiling_once", f"WITH {PC} SELECT oid, (((y - y0) * 5 // (y1 - y0 + 1)) * 7 + (x - x0) * 7 // (x1 - x0 + 1))::INT AS rid FROM pc, dom")(lambda e: J.tiling_join(e.points, e.spec(), _tiles(e)))
 
 
+def _customer_envelopes(e: Env) -> DataFrame:
+    return RS.envelopes(e.table("orders").select("o_custkey", F.col("o_orderkey").alias("x"), F.call_function("div", T.cents("o_totalprice"), F.lit(4).cast("long")).alias("y")), "o_custkey")
+
+
 def _tiles(e: Env) -> DataFrame:
     """Tiles whose edges are where the grid of 7 by 5 has them."""
     s = GridSpec(e.domain, 7, 5)

@@ -61,6 +61,15 @@ def test_distance_join_of_the_whole_cloud(spark, small):
     assert sorted(map(tuple, REGISTRY["dwithin_join_all"][0](spark, small).collect())) == want and x[oid.searchsorted([b for _, b in want])].max() >= 400
 
 
+def test_envelopes_of_all_customers(spark, small):
+    p = Env(spark, small).points.select("x", "y").toPandas()
+    o = Env(spark, small).table("orders").selectExpr("o_custkey", "o_orderkey AS x", "CAST(round(o_totalprice * 100) AS BIGINT) div 4 AS y").toPandas()
+    r = o.groupby("o_custkey").agg(xmin=("x", "min"), xmax=("x", "max"), ymin=("y", "min"), ymax=("y", "max"))
+    counts = {int(k): int((p.x.between(v.xmin, v.xmax) & p.y.between(v.ymin, v.ymax)).sum()) for k, v in r.iterrows()}
+    got = [tuple(x) for x in REGISTRY["envelope_join_all"][0](spark, small).select("rid", "n").collect()]
+    assert sorted(got) == sorted((k, n) for k, n in counts.items() if n) and any(k % 50 for k, _ in got)
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() == 135
 
