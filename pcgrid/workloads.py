@@ -443,11 +443,18 @@ query("events_props", "SELECT event_type, count(*)::BIGINT AS n, sum(CAST(json_e
 query("asof_join", "WITH a AS (SELECT event_id, user_id, ts FROM events WHERE event_type = 'purchase'), b AS (SELECT user_id, ts, event_id AS v FROM events WHERE event_type = 'view') SELECT a.event_id, a.user_id, (SELECT arg_max(v, (b.ts, v)) FROM b WHERE b.user_id = a.user_id AND b.ts <= a.ts) AS last_view FROM a")(lambda e: _asof(e))
 query("interval_join", f"WITH {_EV}, i AS (SELECT o_orderkey, (o_custkey * 1000) % 2592000 AS lo, (o_custkey * 1000) % 2592000 + 900 AS hi FROM orders WHERE o_orderkey % 20 = 0) SELECT o_orderkey, oid FROM i JOIN pc ON x BETWEEN lo AND hi")(
     lambda e: J.interval_join(T.events_cloud(e.spark, e.dir).select("oid", "x"), "x", e.table("orders").where("o_orderkey % 20 = 0").select("o_orderkey", ((F.col("o_custkey") * 1000) % 2_592_000).alias("lo"), ((F.col("o_custkey") * 1000) % 2_592_000 + 900).alias("hi")), "lo", "hi", 3_600).select("o_orderkey", "oid"))
+query("interval_join_all")(lambda e: _order_intervals(e))
 query("events_pairs_within", "SELECT a.event_id AS oid_a, b.event_id AS oid_b FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_id <> b.event_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 60 second")(
     lambda e: ST.pair_within(*[T.events_cloud(e.spark, e.dir)] * 2, seconds=60))
 query("events_probe_rects", f"WITH {_EV}, {rect('double', *THIN)} SELECT rid, oid FROM rect JOIN pc ON {IN_RECT}")(lambda e: (lambda pc, spec: ST.probe(pc, RS.supplier_rects(e.spark, e.dir, spec.domain, "double"), spec))(*_event_grid(e)))
 
 
+def _order_intervals(e: Env) -> DataFrame:
+    """Events in the intervals of all orders."""
+    low = (F.col("o_custkey") * 1000) % 2_592_000
+    return J.interval_join(T.events_cloud(e.spark, e.dir).select("oid", "x"), "x", e.table("orders").select("o_orderkey", low.alias("lo"), (low + 900).alias("hi")), "lo", "hi", 3_600).select("o_orderkey", "oid")
+
+
 def _asof(e: Env) -> DataFrame:
     events = e.table("events")
     left = events.where("event_type = 'purchase'").select("event_id", "user_id", "ts")

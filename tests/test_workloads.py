@@ -70,6 +70,14 @@ def test_envelopes_of_all_customers(spark, small):
     assert sorted(got) == sorted((k, n) for k, n in counts.items() if n) and any(k % 50 for k, _ in got)
 
 
+def test_intervals_of_all_orders(spark, small):
+    events = T.events_cloud(spark, small).select("oid", "x").toPandas()
+    orders = Env(spark, small).table("orders").select("o_orderkey", "o_custkey").toPandas()
+    want = [(int(k), int(oid)) for k, c in orders.itertuples(index=False) for oid in events.oid[events.x.between(c * 1000 % 2_592_000, c * 1000 % 2_592_000 + 900)]]
+    got = [tuple(r) for r in REGISTRY["interval_join_all"][0](spark, small).select("o_orderkey", "oid").collect()]
+    assert sorted(got) == sorted(want) and any(k % 20 for k, _ in got)
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() == 135
 
