@@ -14,6 +14,10 @@ from pcgrid.llm import exact_dedup, jaccard, packing, pii, quality
 from pcgrid.llm.common import stored
 
 
+#: Near duplicates share at least 80 % of their shingles of five words; op4's own contract has four words and 85 %.
+NEAR = jaccard.JaccardParams(width=5, percent=80)
+
+
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the rules or their host's verdict reject go."""
     return quality.clean_documents(docs)
@@ -26,7 +30,7 @@ def exact_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The document with the smallest doc_id of each group of linked documents stays; so do documents without words."""
-    found = jaccard.jaccard_components(docs)
+    found = jaccard.jaccard_components(docs, NEAR)
     stay = found.where(F.col("component_id").eqNullSafe(F.col("doc_id"))).select(F.col("doc_id").alias("_stay")).distinct()
     return docs.join(stay, docs["doc_id"].eqNullSafe(stay["_stay"]), "left_semi")
 

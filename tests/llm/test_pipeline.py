@@ -44,6 +44,22 @@ def test_pipeline_equals_plain_version(spark, small):
         assert r["n_tokens"] == len(re.findall(r"[^\x20\x09-\x0D]+", r["text"])) <= r["bucket_len"]
 
 
+def test_near_duplicates_share_five_word_shingles(spark, table):
+    def shingles(text, k):
+        w = text.split()
+        return {tuple(w[i:i + k]) for i in range(len(w) - k + 1)}
+
+    def alike(a, b, k):
+        x, y = shingles(a, k), shingles(b, k)
+        return len(x & y) / len(x | y)
+
+    base, more = (" ".join(f"{p}{i}" for i in range(n)) for p, n in (("w", 100), ("v", 23)))
+    longer = f"{base} {more}"
+    assert 0.8 <= alike(base, longer, 5) and alike(base, longer, 4) < 0.85
+    left = corpus_pipeline.near_duplicates(spark, table([(1, base), (2, longer), (3, "z " + " ".join(f"t{i}" for i in range(60)))]), "").collect()
+    assert sorted(r["doc_id"] for r in left) == [1, 3]
+
+
 def test_stages_keep_the_columns_of_documents(spark, small):
     docs = spark.read.parquet(f"{small}/documents.parquet")
     for _, stage in corpus_pipeline.STAGES[:-1]:
