@@ -42,8 +42,9 @@ SCOPES = frozenset("ul ol dl table td th body html article section div main bloc
 
 _TOKEN = re.compile(
     r"<!--(?:.*?-->|.*)|<(" + SKIPPED.replace(" ", "|") + r")\b[^>]*>(?:.*?</\1\s*>|.*)"
-    r"|<(/?)([a-zA-Z][^\s/>]*)([^>\"']*+(?:\"[^\"]{0,4096}+\"[^>\"']*+|'[^']{0,4096}+'[^>\"']*+)*+)>|<(/?)([a-zA-Z][^\s/>]*)([^>]*)>|<[!?/][^>]*>", re.S | re.I)
+    r"|<(/?)([a-zA-Z][^\s/>]*)([^>\"']*+(?:\"[^\"]{0,4096}+\"[^>\"']*+|'[^']{0,4096}+'[^>\"']*+){0,64}+)>|<(/?)([a-zA-Z][^\s/>]*)([^>]*)>|<[!?/][^>]*>", re.S | re.I)
 _ATTRIBUTE = re.compile(r"\b(class|id|role|hidden|aria-hidden|style)\b\s*(?:=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?", re.I)
+_QUOTE_OR_END = re.compile(r"[>\"']")
 _UNFINISHED = re.compile(r"<(?:!--|/?[a-zA-Z])")
 _MAIN = re.compile(r"role\s*=\s*[\"']?main\b")
 _NAME_PART = re.compile(r"[A-Z]?[a-z]+|[A-Z]+|\d+")
@@ -69,6 +70,26 @@ def _named(attributes: str) -> list[str]:
     return [part.lower() for m in _ATTRIBUTE.finditer(attributes) if m[1].lower() in ("class", "id") for part in _NAME_PART.findall(m[2] or m[3] or m[4] or "")]
 
 
+def _tag_end(html: str, at: int, end: int, dead: set[int]) -> int:
+    """The bracket that ends the tag whose attributes start at ``at``, behind quotes of any length; -1 if there is none.
+
+    ``dead`` keeps the quotes that lead to none, so that a page is looked through once.
+    """
+    seen = []
+    while m := _QUOTE_OR_END.search(html, at, end):
+        i = m.start()
+        if html[i] == ">":
+            return i
+        if i in dead:
+            break
+        seen.append(i)
+        at = html.find(html[i], i + 1, end) + 1
+        if not at:
+            break
+    dead.update(seen)
+    return -1
+
+
 class Block:
     __slots__ = ("path", "parts", "links", "zone", "away", "head", "heading", "para")
 
@@ -121,7 +142,8 @@ def blocks_of(html: str) -> list[Block]:
                 return
 
     end = html.rfind(">") + 1  # no tag ends behind the last bracket
-    for m in _TOKEN.finditer(html, 0, end):
+    dead: set[int] = set()
+    while m := _TOKEN.search(html, at, end):
         put(html[at:m.start()])
         at = m.end()
         if at == end and (m[1] and not re.search(rf"</{m[1]}\s*>$", m[0], re.I) or m[0].startswith("<!--") and not m[0].endswith("-->")):
@@ -130,6 +152,8 @@ def blocks_of(html: str) -> list[Block]:
         if not tag:
             continue
         ends, attributes = bool(m[2] or m[5]), m[4] or m[7] or ""
+        if m[6] and ("'" in attributes or '"' in attributes) and (stop := _tag_end(html, m.start(7), end, dead)) >= 0:
+            attributes, at = html[m.start(7):stop], stop + 1
         if tag not in INLINE:
             here = None
         if ends:

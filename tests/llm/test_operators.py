@@ -329,6 +329,12 @@ def test_path_weights_decide_inside_an_article():
     assert not any(x in got for x in ("Print", "12 views", "Top"))
 
 
+def test_long_attribute_values_are_no_text():
+    value = '{"markup": "' + "<b>bold</b> " * 2_000 + '"}'
+    assert html_extract.main_text(f"<body><div data-x='{value}' class=x><p>Text, here.</p></div></body>") == "Text, here."
+    assert html_extract.main_text("<p>a<i title='" + "x>" * 3_000 + "</p>").startswith("ax>x>")
+
+
 def test_pages_table(spark):
     deep = "<div>" * 3_000 + "<p>deep text, here.</p>"
     data = [(1, "u", PAGES["plain"][0], "x"), (2, None, None, "x"), (None, "u", "", "x"), (3, "u", "<article><p>" + "word, " * 100_000, "x"), (4, "u", "<" * 5_000 + "a='" * 2_000, "x"), (1, "u", PAGES["plain"][0], "x"), (5, "u", deep, "x")]
