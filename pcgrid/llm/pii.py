@@ -10,8 +10,14 @@ fitted on the driver to examples made by rule, and run as SQL expressions.
 Spans are found without Python: a pattern's matches and the gaps between them
 come from the same matcher, and running sums of their lengths give the places.
 
-Nulls: a null text is empty and has no spans. Repeated rows are scanned each;
-empty tables give empty results; other columns pass through redaction unchanged.
+Redaction cuts the spans that were found on the original text, all kinds at once:
+overlapping spans go as one, under the kind of the first of them (the longest of
+those that start together).
+
+Nulls: a null text is empty and has no spans; redaction leaves it null. Repeated
+rows are scanned each; empty tables give empty results; other columns pass through
+redaction unchanged. Ties: spans that start together are listed in the order of
+KINDS. Very long texts are scanned whole, in time linear in their length.
 """
 
 from __future__ import annotations
@@ -36,16 +42,17 @@ BASE = {
 }
 # What a text must hold for the kind to be possible at all.
 HINT = {"email": "@", "ip": ".", "card": "", "phone": "+"}
-IP_PART = r"0*+(?:[0-9]{1,2}|1[0-9]{2}|2[0-4][0-9]|25[0-5])"
+IP_PART = r"(?:0++|0*+(?:[1-9][0-9]?|1[0-9]{2}|2[0-4][0-9]|25[0-5]))"  # at most 255, leading zeros allowed
 
 _TOKEN = r"[A-Za-z0-9_/+=-]"
 GENERATORS = {
     "secret": rf"(?<!{_TOKEN})(?={_TOKEN}*?[0-9]){_TOKEN}{{16,}}+",
     "local_phone": r"(?<![0-9+])(?<![0-9][ .-])\(?[0-9]{2,4}\)?[ .-][0-9]{2,4}[ .-][0-9]{2,4}(?![0-9])(?![ .-][0-9])",
-    "masked_email": r"(?i)(?<![a-z0-9._-])[a-z0-9._-]{1,64}+ ?[\[(]at[\])] ?[a-z0-9-]{1,63}(?: ?[\[(]dot[\])] ?[a-z0-9-]{1,63}){1,8}",
+    "masked_email": r"(?i)(?<![a-z0-9._-])[a-z0-9._-]++ ?[\[(]at[\])] ?[a-z0-9-]++(?: ?[\[(]dot[\])] ?[a-z0-9-]++)++",
 }
 KINDS = [*BASE, *GENERATORS]
 CHUNK = 512
+PIECE = 1_024  # code points that redaction rebuilds together
 BEFORE = 24
 
 # Words in front of a span that speak for it.
@@ -298,35 +305,35 @@ def pii_table(docs: DataFrame) -> DataFrame:
 
 
 def redact(docs: DataFrame, text: str = "text") -> DataFrame:
-    """``docs`` with each chosen span replaced by its kind in brackets.
-
-    Kinds are replaced one after the other, each in what the ones before have
-    left; a text is rebuilt from the gaps between the matches, in linear time.
-    """
-    out = docs
-    for kind in KINDS:
-        out = out.withColumn(text, _redacted(F.col(text), kind, fitted()))
-    return out
+    """``docs`` with the chosen spans of each text replaced by their kind in brackets."""
+    return docs.withColumn(text, _redacted(F.col(text), fitted()))
+
+
+def _redacted(body: Column, model: Model) -> Column:
+    spans = F.concat(*[base_spans(body, k) for k in BASE], *[chosen_spans(body, k, model) for k in GENERATORS])
+    return F.when(body.isNotNull(), let(spans, lambda s: F.when(F.size(s) > 0, _without(body, s)).otherwise(body)))
+
 
+def _without(body: Column, spans: Column) -> Column:
+    """The text without the spans, piece by piece: a piece looks at the spans that meet it and at no others' text."""
+    ordered = F.array_sort(F.transform(spans, lambda s: F.struct(s["start"].alias("start"), (-s["end"]).alias("minus_end"), s["rank"].alias("rank"), F.concat(F.lit("["), F.upper(s["kind"]), F.lit("]")).alias("label"))))
 
-def _redacted(body: Column, kind: str, model: Model) -> Column:
-    pattern = BASE.get(kind) or GENERATORS[kind]
+    def kept(piece: Column, first: Column, met: Column) -> Column:
+        past = lambda n: F.greatest(first, -F.coalesce(F.array_min(F.transform(F.slice(met, F.lit(1), n), lambda s: s["minus_end"])), F.lit(0).cast("long")))
+        between = lambda a, n: F.substring(piece, (a - first + 1).cast("int"), F.greatest(n, F.lit(0)).cast("int"))
+        parts = F.transform(met, lambda s, i: let(past(i), lambda a: F.concat(
+            between(a, s["start"] - a), F.when((s["start"] >= a) & (s["start"] >= first), s["label"]).otherwise(F.lit("")))))
+        tail = let(past(F.size(met)), lambda a: between(a, F.char_length(piece) - (a - first)))
+        return F.concat(F.array_join(parts, ""), tail)
 
-    def wanted(gaps: Column, m: Column, i: Column) -> Column:
-        if kind in BASE:
-            return valid(kind, m)
-        s = F.struct(m.alias("m"), F.right(F.get(gaps, i), F.lit(BEFORE)).alias("before"), F.left(F.get(gaps, i + 1), F.lit(1)).alias("after"))
-        return let(s, lambda x: let(features(kind, x), lambda f: score_column(model, f))) >= model.threshold
+    def cut_all(s: Column) -> Column:
+        pieces = F.regexp_extract_all(body, F.lit(rf"(?s).{{1,{PIECE}}}"), F.lit(0))
 
-    def rebuilt(matches: Column) -> Column:
-        def joined(gaps: Column) -> Column:
-            piece = lambda m, i: F.concat(F.get(gaps, i), F.when(wanted(gaps, m, i), F.lit(f"[{kind.upper()}]")).otherwise(m))
-            return F.concat(F.array_join(F.transform(matches, piece), ""), F.get(gaps, F.size(gaps) - 1))
+        def one(piece: Column, i: Column) -> Column:
+            first = (i * PIECE).cast("long")
+            met = F.filter(s, lambda x: (x["start"] < first + PIECE) & (-x["minus_end"] > first))
+            return let(met, lambda m: F.when(F.size(m) > 0, kept(piece, first, m)).otherwise(piece))
 
-        return F.when(F.size(matches) > 0, let(F.split(body, pattern, -1), joined)).otherwise(body)
+        return F.array_join(F.transform(pieces, one), "")
 
-    if HINT.get(kind):
-        hint = F.contains(body, F.lit(HINT[kind]))
-    else:
-        hint = _possible(body, kind)
-    return F.when(hint, let(all_matches(body, pattern), rebuilt)).otherwise(body)
+    return let(ordered, cut_all)
