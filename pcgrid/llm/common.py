@@ -87,6 +87,41 @@ def stored(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+class Scratch:
+    """Parquet tables of one run in the shared folder, deleted together once the run's result stands by itself."""
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.path, self.made = spark, f"{ensure_checkpoint_dir(spark).rstrip('/')}/scratch-{uuid.uuid4().hex}", 0
+
+    def put(self, df: DataFrame) -> DataFrame:
+        self.made += 1
+        path = f"{self.path}/{self.made}"
+        df.write.parquet(path)
+        return self.spark.read.schema(df.schema).parquet(path)
+
+    def clear(self) -> None:
+        delete(self.spark, self.path)
+
+
+def delete(spark: SparkSession, path: str) -> None:
+    """Remove a folder wherever Spark has written it."""
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def join_hot(big: DataFrame, small: DataFrame, on: list[str], copies: str, most: int = 1_000) -> DataFrame:
+    """Inner join on keys of which a few may hold a third of ``big``, a written table that is read twice.
+
+    ``small`` has one row a key, with the number of rows that ``big`` has under it in ``copies``. Keys with
+    more than a ``most``-th of all rows are fewer than ``most`` and are broadcast; the others are joined by
+    a shuffle, in which no key is large. ``copies`` is not kept.
+    """
+    total = small.agg(F.sum(copies)).first()[0] or 0
+    hot = F.broadcast(small.where(F.col(copies) > total // most))
+    rest = big.join(hot.select(*on), on, "left_anti").join(small.where(F.col(copies) <= total // most).drop(copies), on)
+    return big.join(hot.drop(copies), on).unionByName(rest)
+
+
 def join_checked(big: DataFrame, small: DataFrame, on: str, most_rows: int = 100_000, salts: int = 32, how: str = "left") -> DataFrame:
     """Join on a key that may hold a third of ``big``.
 

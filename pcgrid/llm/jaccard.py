@@ -7,31 +7,41 @@ candidate pairs. A pair's overlap is counted by vertical partitioning: the order
 is cut into fragments, each fragment's segments of the two sets are intersected
 on their own, and the partial counts are summed per pair.
 
-Equal sets are one node, so copies are never paired. Candidates are first taken
-in stars, each posting list against the member with the fewest shingles of its
-own; links found there are closed into components, and then all remaining pairs
-across components that share a prefix shingle are taken. No list is cut short. A
-parity bitmap of each set, whose distance never exceeds the sets' difference,
-discards hopeless pairs before they are counted.
-
-Words and shingles are compared by 64-bit hashes. Nulls: a null text is empty, has
-no shingles and no links. Repeated rows are equal sets. Empty tables give empty
-results. Extra columns are not read.
+Equal sets are one node, so copies are never paired. Shingles whose posting lists
+turn out long are moved to the frequent end of the order and the prefixes are cut
+anew. Candidates are first taken in stars, each posting list against the member
+with the fewest shingles of its own; links found there are closed into
+components, and then all remaining pairs across components that share a prefix
+shingle are taken, a list in blocks and by bands of size, so that no task holds a
+whole list. No list is cut short. A parity bitmap of each set, whose distance
+never exceeds the sets' difference, discards hopeless pairs before they are
+counted.
+
+A word is known by a 64-bit keyed hash (SipHash), a shingle by a 64-bit mix of its
+words' hashes, a set by 128 bits over its members. Two different shingles fall
+together once in 2^64 pairs; then an overlap is one too large.
+
+Nulls: a null text is empty, has no shingles and no links; a null doc_id is never
+a component's smallest. Repeated rows, and rows that share a doc_id, are documents
+of their own. Ties: of sets that could be a list's hub any may serve, the result
+is the same. Very long texts are read whole, in pieces that end at white space.
+Empty tables give empty results. Extra columns are not read.
 """
 
 from __future__ import annotations
 
-import hashlib
+import math
+import re
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
-from .common import cut, ship, text_of
+from .common import Scratch, join_hot, ship, stored, text_of
 
 ship(__name__)
 
@@ -44,12 +54,20 @@ class JaccardParams:
     frequent: int = 500_000  # entries of the frequency order that are sent to executors, at most; the rest is ordered by hash
     window: int = 1_000_000  # shingles that are counted together when frequencies are estimated
     least_seen: int = 3  # occurrences in a window that make a shingle a candidate for the frequency order
-    filter_bits: int = 1 << 26  # of the bitmap that names the documents whose sets are needed
+    long_list: int = 2_000  # sets in a posting list from which its shingle moves to the frequent end
+    rounds: int = 3  # times that prefixes are cut anew for that, at most
+    block: int = 1_000  # sets of a posting list that are compared in one place
+    filter_bits: int = 1 << 26  # of the bitmaps that name needed documents and shingles
 
+    @property
+    def least_size(self) -> int:
+        """Sets with fewer shingles link with no other set."""
+        return -(-self.percent // (100 - self.percent)) if self.percent < 100 else 2**31 - 1
 
-_LIMIT = 1 << 18  # bytes that are hashed together
-_MULTIPLIER = 0x9E3779B97F4A7C13  # odd, and 3 modulo 8
-_WORD = 2**64
+
+_PIECE = 1 << 18  # bytes of text that are hashed together
+_KEY = "jaccard-shingles"  # SipHash's key; 16 bytes
+_SPACE = re.compile(rb"[ \t-\r]")
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -59,86 +77,59 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
+def _hashed(words: list[bytes]) -> np.ndarray:
+    return pd.util.hash_array(np.array(words, object), hash_key=_KEY, categorize=False) if words else np.empty(0, np.uint64)
+
+
 class Shingler:
     """Sorted distinct shingle hashes of texts, many texts at a time."""
 
     def __init__(self, width: int):
         self.width = width
-        letters = np.arange(256, dtype=np.uint64)
-        letters[65:91] += np.uint64(32)
-        self.value = _mix(letters * np.uint64(0xD6E8FEB86659FD93) + np.uint64(0x2545F4914F6CDD1D))
-        self.space = np.zeros(256, bool)
-        self.space[[9, 10, 11, 12, 13, 32]] = True
-        inverse = pow(_MULTIPLIER, -1, _WORD)
-        self.power, self.inverse = (self._powers(b) for b in (_MULTIPLIER, inverse))
-
-    @staticmethod
-    def _powers(base: int) -> np.ndarray:
-        out = np.empty(_LIMIT, np.uint64)
-        out[0], n = 1, 1
-        while n < _LIMIT:
-            out[n:2 * n] = out[:n] * np.uint64(pow(base, n, _WORD))
-            n *= 2
-        return out
 
-    def _piece(self, data: np.ndarray, breaks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Starts and hashes of the words; ``breaks`` are places at which a word ends in any case."""
-        solid = ~self.space[data]
-        edge = np.zeros(len(data) + 1, np.int8)
-        edge[1:] -= solid
-        edge[:-1] += solid
-        inner = breaks[(breaks > 0) & (breaks < len(data))]
-        inner = inner[solid[inner] & solid[inner - 1]]
-        starts = np.sort(np.concatenate([np.flatnonzero(edge > 0), inner]))
-        ends = np.sort(np.concatenate([np.flatnonzero(edge < 0), inner]))
-        total = np.empty(len(data) + 1, np.uint64)
-        total[0] = 0
-        np.cumsum(self.value[data] * self.power[:len(data)], out=total[1:])
-        hashed = (total[ends] - total[starts]) * self.inverse[starts]
-        return starts, _mix(hashed + (ends - starts).astype(np.uint64) * np.uint64(0xA0761D6478BD642F))
-
-    def words(self, data: np.ndarray, breaks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        starts, hashes, at = [], [], 0
-        while at < len(data):
-            end = min(len(data), at + _LIMIT)
-            if end < len(data):
-                ok = np.flatnonzero(self.space[data[at:end]])
-                inner = breaks[(breaks > at) & (breaks <= end)]
-                end = at + max(int(ok[-1]) + 1 if len(ok) else 0, int(inner[-1]) - at if len(inner) else 0)
-            if end == at:  # one word longer than the limit
-                after = np.flatnonzero(self.space[data[at:]])
-                later = breaks[breaks > at]
-                end = min(at + int(after[0]) if len(after) else len(data), int(later[0]) if len(later) else len(data))
-                word = data[at:end].tobytes().lower() if not self.space[data[at]] else b""
-                starts.append(np.array([at]))
-                hashes.append(np.frombuffer(hashlib.blake2b(word, digest_size=8).digest(), np.uint64))
-            else:
-                s, h = self._piece(data[at:end], breaks - at)
-                starts.append(s + at)
-                hashes.append(h)
+    def words(self, text: bytes) -> Iterator[list[bytes]]:
+        """The words in order, A-Z lower-cased, a piece of the text at a time."""
+        at = 0
+        while at < len(text):
+            end = at + _PIECE
+            if end < len(text):
+                space = _SPACE.search(text, end)
+                end = space.start() if space else len(text)
+            yield text[at:end].lower().split()  # of bytes: A-Z only, and white space as the contract has it
             at = end
-        none = np.empty(0, np.int64), np.empty(0, np.uint64)
-        return (np.concatenate(starts), np.concatenate(hashes)) if starts else none
 
     def sets(self, texts: pa.Array) -> Iterator[np.ndarray]:
         """For each text, its sorted distinct shingle hashes."""
-        offsets = np.frombuffer(texts.buffers()[1], np.int64 if pa.types.is_large_string(texts.type) else np.int32)[texts.offset:texts.offset + len(texts) + 1].astype(np.int64)
-        raw = np.frombuffer(texts.buffers()[2], np.uint8) if texts.buffers()[2] is not None else np.empty(0, np.uint8)
-        first = 0
-        while first < len(texts):
-            last = max(first + 1, int(np.searchsorted(offsets, offsets[first] + _LIMIT, "right")) - 1)
-            own = offsets[first:last + 1] - offsets[first]
-            starts, words = self.words(raw[offsets[first]:offsets[last]], own)
-            at = np.searchsorted(starts, own)
-            joined = self.shingles(words)
-            for a, b in zip(at[:-1], at[1:]):
-                if b - a >= self.width:
-                    yield np.unique(joined[a:b - self.width + 1])
-                elif b > a:
-                    yield self.short(words[a:b])
-                else:
-                    yield np.empty(0, np.uint64)
-            first = last
+        held, counts, size = [], [], 0
+        for value in texts.cast(pa.large_binary()):
+            text = value.as_py()
+            if len(text) > _PIECE:
+                yield from self._together(held, counts)
+                held, counts, size = [], [], 0
+                hashes = np.concatenate([np.empty(0, np.uint64), *(_hashed(w) for w in self.words(text))])
+                yield self._set(hashes, self.shingles(hashes))
+                continue
+            before = len(held)
+            for words in self.words(text):
+                held += words
+            counts.append(len(held) - before)
+            size += len(text)
+            if size > _PIECE:
+                yield from self._together(held, counts)
+                held, counts, size = [], [], 0
+        yield from self._together(held, counts)
+
+    def _together(self, words: list[bytes], counts: list[int]) -> Iterator[np.ndarray]:
+        hashes, at = _hashed(words), 0
+        joined = self.shingles(hashes)
+        for n in counts:
+            yield self._set(hashes[at:at + n], joined[at:max(at, at + n - self.width + 1)])
+            at += n
+
+    def _set(self, words: np.ndarray, joined: np.ndarray) -> np.ndarray:
+        if len(words) >= self.width:
+            return np.unique(joined)
+        return self.short(words) if len(words) else np.empty(0, np.uint64)
 
     def shingles(self, words: np.ndarray) -> np.ndarray:
         n = len(words) - self.width + 1
@@ -156,10 +147,11 @@ class Shingler:
         return _mix(out + np.uint64(0x589965CC75374CC3))
 
 
-def set_id(s: np.ndarray) -> int:
-    """One integer for a set, by sums that do not depend on any order."""
+def set_id(s: np.ndarray) -> tuple[int, int]:
+    """Two integers for a set, by a sum and a parity that do not depend on any order."""
     a, b = np.add.reduce(_mix(s + np.uint64(0x1D8E4E27C47D124F))), np.bitwise_xor.reduce(_mix(s + np.uint64(0xEB44ACCAB455D165)))
-    return int(_mix(np.array([a], np.uint64) * np.uint64(3) + np.uint64(b) + np.uint64(len(s))).view(np.int64)[0])
+    ends = _mix(np.array([a, b], np.uint64) * np.uint64(3) + np.uint64(len(s))).view(np.int64)
+    return int(ends[0]), int(ends[1])
 
 
 def parity_bitmap(s: np.ndarray) -> bytes:
@@ -198,47 +190,52 @@ def _texts(batch: pa.RecordBatch) -> pa.Array:
 
 
 def _described(docs: DataFrame, params: JaccardParams) -> DataFrame:
-    """Rows of two kinds: (doc_id, n, sid, bitmap) of every document, and (frequent shingle, count) estimates.
-
-    A task writes a set's bitmap once, and counts a set once.
-    """
+    """Rows of two kinds: (doc_id, n, hi, lo) of every document, and (frequent shingle as hi, seen) estimates. A task counts a set once."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler, met, held, size = Shingler(params.width), set(), [], 0
-        schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("sid", pa.int64()), ("bitmap", pa.binary()), ("fold", pa.list_(pa.int64())), ("seen", pa.int64())])
+        schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("hi", pa.int64()), ("lo", pa.int64()), ("seen", pa.int64())])
 
         def frequent() -> pa.RecordBatch:
             values, counts = np.unique(np.concatenate(held), return_counts=True)
             on = counts >= params.least_seen
-            k = int(on.sum())
-            return pa.RecordBatch.from_arrays([pa.nulls(k, pa.int64()), pa.nulls(k, pa.int64()), pa.array(values[on].view(np.int64)), pa.nulls(k, pa.binary()), pa.nulls(k, pa.list_(pa.int64())), pa.array(counts[on].astype(np.int64))], schema=schema)
+            none = pa.nulls(int(on.sum()), pa.int64())
+            return pa.RecordBatch.from_arrays([none, none, pa.array(values[on].view(np.int64)), none, pa.array(counts[on].astype(np.int64))], schema=schema)
 
         for batch in _rested(batches):
-            n, sid, bitmap, fold = [], [], [], []
+            n, hi, lo = [], [], []
             for s in shingler.sets(_texts(batch)):
-                key = set_id(s) if len(s) else None
+                key = set_id(s) if len(s) else (None, None)
                 n.append(len(s))
-                sid.append(key)
-                new = key is not None and key not in met
-                bitmap.append(parity_bitmap(s) if new else None)
-                fold.append(parity_fold(s) if new else None)
-                if new:
+                hi.append(key[0])
+                lo.append(key[1])
+                if len(s) >= params.least_size and key not in met:
                     met.add(key)
                     held.append(s)
                     size += len(s)
                 if size >= params.window:
                     yield frequent()
                     held, size = [], 0
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(sid, pa.int64()), pa.array(bitmap, pa.binary()), pa.array(fold, pa.list_(pa.int64())), pa.nulls(len(n), pa.int64())], schema=schema)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(hi, pa.int64()), pa.array(lo, pa.int64()), pa.nulls(len(n), pa.int64())], schema=schema)
         if held:
             yield frequent()
 
-    return docs.mapInArrow(run, "doc_id long, n long, sid long, bitmap binary, fold array<long>, seen long")
+    return docs.mapInArrow(run, "doc_id long, n long, hi long, lo long, seen long")
+
+
+Order = tuple[np.ndarray, np.ndarray, np.ndarray]  # hashes ascending, their counts, their rank by count from 1
+
+
+def _order(hashes: np.ndarray, counts: np.ndarray) -> Order:
+    by = np.argsort(hashes)
+    hashes, counts = hashes[by], counts[by]
+    rank = np.empty(len(hashes), np.int64)
+    rank[np.lexsort((hashes, counts))] = np.arange(1, len(hashes) + 1)
+    return hashes, counts, rank
 
 
-def _frequency_order(described: DataFrame, params: JaccardParams) -> tuple[np.ndarray, np.ndarray]:
-    """(hashes ascending, their rank by frequency from 1); at most ``frequent`` entries, chosen by a count that the histogram of counts gives."""
-    counted = described.where("seen IS NOT NULL").groupBy("sid").agg(F.sum("seen").alias("count"))
-    counted = cut(counted)
+def _frequency_order(described: DataFrame, tables: Scratch, params: JaccardParams) -> Order:
+    """At most ``frequent`` entries, from a count on that the histogram of counts gives."""
+    counted = tables.put(described.where("seen IS NOT NULL").groupBy("hi").agg(F.sum("seen").alias("count")))
     least, total = 1, 0
     for r in counted.groupBy(F.floor(F.log2(F.col("count").cast("double")) * 8).alias("size")).agg(F.count(F.lit(1)).alias("n"), F.min("count").alias("low")).orderBy(F.desc("size")).collect():
         total += r["n"]
@@ -247,98 +244,144 @@ def _frequency_order(described: DataFrame, params: JaccardParams) -> tuple[np.nd
         least = r["low"]
     else:
         least = 0
-    rows = counted.where(F.col("count") >= least).select("sid", "count")
+    rows = counted.where(F.col("count") >= least).select("hi", "count")
     table = rows.toArrow() if total <= params.frequent or least > 1 else rows.limit(0).toArrow()
-    hashes, counts = table.column("sid").to_numpy().view(np.uint64), table.column("count").to_numpy()
-    by = np.argsort(hashes)
-    hashes, counts = hashes[by], counts[by]
-    rank = np.empty(len(hashes), np.int64)
-    rank[np.lexsort((hashes, counts))] = np.arange(1, len(hashes) + 1)
-    return hashes, rank
+    return _order(table.column("hi").to_numpy().view(np.uint64), table.column("count").to_numpy())
+
 
+def _with_long_lists(order: Order, hubs: DataFrame, params: JaccardParams) -> Order | None:
+    """The order with the shingles of long lists that it lacks, as many as there is room for; None if it lacks none."""
+    room = params.frequent - len(order[0])
+    found = hubs.where(F.col("m") > params.long_list).orderBy(F.desc("m"), "token").select("token", "m").limit(params.frequent).toArrow()
+    hashes, counts = found.column("token").to_numpy().view(np.uint64), found.column("m").to_numpy()
+    fresh = np.flatnonzero(~np.isin(hashes, order[0]))[:max(0, room)]
+    if not len(fresh):
+        return None
+    return _order(np.concatenate([order[0], hashes[fresh]]), np.concatenate([order[1], counts[fresh]]))
 
-def ranks(s: np.ndarray, order: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
+
+def ranks(s: np.ndarray, order: Order) -> np.ndarray:
     """0 for a shingle outside the frequency order, else its rank."""
-    hashes, rank = order
+    hashes, _, rank = order
     if not len(hashes):
         return np.zeros(len(s), np.int64)
     at = np.minimum(np.searchsorted(hashes, s), len(hashes) - 1)
     return np.where(hashes[at] == s, rank[at], 0)
 
 
-def _postings(docs: DataFrame, order, params: JaccardParams) -> DataFrame:
-    """(token, sid, n, pos) of each set's prefix in the global order; a task writes a set once."""
+def _nodes(docs: DataFrame, order, params: JaccardParams) -> DataFrame:
+    """(node, hi, lo, n, tokens, bitmap, fold) of each distinct set that can link with another; tokens: its prefix in the global order."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler, met = Shingler(params.width), set()
         for batch in _rested(batches):
-            token, sid, n, pos = [], [], [], []
+            rows = []
             for s in shingler.sets(_texts(batch)):
-                if not len(s) or (key := set_id(s)) in met:
+                size = len(s)
+                if size < params.least_size or (key := set_id(s)) in met:
                     continue
                 met.add(key)
-                size = len(s)
                 keep = size - (-(-params.percent * size // 100)) + 1
                 r = ranks(s, order.value)
                 light = s[r == 0][:keep]
                 if len(light) < keep:
                     heavy = np.flatnonzero(r)
                     light = np.concatenate([light, s[heavy[np.argsort(r[heavy])[:keep - len(light)]]]])
-                token.append(light.view(np.int64))
-                sid.append(np.full(len(light), key, np.int64))
-                n.append(np.full(len(light), size, np.int32))
-                pos.append(np.arange(len(light), dtype=np.int32))
-            if token:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in (token, sid, n, pos)], names=["token", "sid", "n", "pos"])
+                rows.append((*key, size, light.view(np.int64), parity_bitmap(s), parity_fold(s)))
+            if rows:
+                kinds = [pa.int64(), pa.int64(), pa.int32(), pa.list_(pa.int64()), pa.binary(), pa.list_(pa.int64())]
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], names=["hi", "lo", "n", "tokens", "bitmap", "fold"])
 
-    return docs.mapInArrow(run, "token long, sid long, n int, pos int")
+    made = docs.select("text").mapInArrow(run, "hi long, lo long, n int, tokens array<long>, bitmap binary, fold array<long>")
+    return made.dropDuplicates(["hi", "lo"]).withColumn("node", F.monotonically_increasing_id())
 
 
-def _reachable(na, nb, percent: int):
-    return (F.least(na, nb) * 100 >= F.greatest(na, nb) * percent)
+def _hubs(nodes: DataFrame) -> DataFrame:
+    """(token, hub, hub_n, hub_pos, m) of each shingle in two prefixes or more: the set with the fewest shingles before it, and their number.
+
+    An aggregate, summed before the shuffle: no task sees a list.
+    """
+    tokens = nodes.select("node", "n", F.posexplode("tokens").alias("pos", "token"))
+    place = F.col("pos").cast("long") * (1 << 32) + F.col("n")
+    found = tokens.groupBy("token").agg(F.min_by("node", place).alias("hub"), F.min(place).alias("_place"), F.count(F.lit(1)).alias("m")).where("m > 1")
+    return found.select("token", "hub", F.col("_place").bitwiseAND(F.lit((1 << 32) - 1)).cast("int").alias("hub_n"), F.shiftright("_place", 32).cast("int").alias("hub_pos"), "m")
+
 
+def _bits(places: DataFrame, params: JaccardParams):
+    """The bitmap of the places (column p, from 0), on all executors. Its size is ``filter_bits``, whatever the input."""
+    number = F.col("p") + 1
+    rows = places.groupBy(F.bitmap_bucket_number(number).alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(number)).alias("bits")).collect()
+    whole = np.zeros(max(4096, params.filter_bits // 8), np.uint8)
+    for r in rows:  # bucket 1 holds the first 32,768 places
+        at = (r["bucket"] - 1) * 4096
+        whole[at:at + 4096] |= np.frombuffer(r["bits"], np.uint8)[:len(whole) - at]
+    return places.sparkSession.sparkContext.broadcast(whole)
 
-def _in_place(na, pa_, nb, pb, percent: int):
+
+def _marked(bits: np.ndarray, place: np.ndarray) -> np.ndarray:
+    return (bits[place >> 3] >> (place & 7).astype(np.uint8) & 1).astype(bool)
+
+
+def _live(nodes: DataFrame, hubs: DataFrame, params: JaccardParams) -> DataFrame:
+    """(token, node, n, pos) with the token's hub: the postings of lists with two sets or more. Others are left behind by a bitmap before the shuffle."""
+    wanted = _bits(hubs.select(F.pmod("token", F.lit(params.filter_bits)).alias("p")), params)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in _rested(batches):
+            tokens = batch.column(2)
+            length = np.diff(tokens.offsets.to_numpy())
+            value = tokens.flatten().to_numpy()
+            first = np.cumsum(length) - length
+            on = np.flatnonzero(_marked(wanted.value, value & (params.filter_bits - 1)))
+            row = np.repeat(np.arange(len(length)), length)[on]
+            columns = [value[on], batch.column(0).to_numpy()[row], batch.column(1).to_numpy()[row], (on - first[row]).astype(np.int32)]
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["token", "node", "n", "pos"])
+
+    return nodes.select("node", "n", "tokens").mapInArrow(run, "token long, node long, n int, pos int").join(hubs, "token")
+
+
+def _reachable(na: Column, nb: Column, percent: int) -> Column:
+    return F.least(na, nb) * 100 >= F.greatest(na, nb) * percent
+
+
+def _in_place(na: Column, pa_: Column, nb: Column, pb: Column, percent: int) -> Column:
     """The positional filter: what is left from the shared shingle on can still reach the threshold."""
     return F.least(na - pa_, nb - pb) * (100 + percent) >= (na + nb) * percent
 
 
 def _segments(docs: DataFrame, needed: DataFrame, order, params: JaccardParams) -> DataFrame:
-    """(sid, fragment, members) of the sets of the documents in ``needed`` (doc_id)."""
+    """(node, fragment, members) of the sets in ``needed`` (node, hi, lo, doc_id)."""
     place = F.pmod(F.xxhash64("doc_id"), F.lit(params.filter_bits))
-    bits = needed.select(place.alias("p")).groupBy(F.bitmap_bucket_number("p").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("p")).alias("bits")).collect()
-    whole = np.zeros(params.filter_bits // 8 + 4096 * 2, np.uint8)
-    for r in bits:  # a bucket holds the places from 32768 * (bucket - 1) + 1 on, and 0 comes by itself
-        whole[r["bucket"] * 4096:(r["bucket"] + 1) * 4096] |= np.frombuffer(r["bits"], np.uint8)
-    shared = docs.sparkSession.sparkContext.broadcast(whole)
-    marked = docs.select("doc_id", "text", F.bitmap_bucket_number(place).alias("bucket"), F.bitmap_bit_position(place).alias("bit"))
+    wanted = _bits(needed.select(place.alias("p")), params)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingler, met, wanted = Shingler(params.width), set(), shared.value
+        shingler, met = Shingler(params.width), set()
         for batch in _rested(batches):
-            bucket, bit = batch.column(2).to_numpy(zero_copy_only=False), batch.column(3).to_numpy(zero_copy_only=False)
-            on = np.flatnonzero(wanted[bucket * 4096 + bit // 8] >> (bit % 8).astype(np.uint8) & 1)
+            on = np.flatnonzero(_marked(wanted.value, batch.column(1).to_numpy(zero_copy_only=False)))
             if not len(on):
                 continue
-            sid, fragment, members = [], [], []
+            hi, lo, fragment, members = [], [], [], []
             for s in shingler.sets(_texts(batch).take(pa.array(on))):
-                if not len(s) or (key := set_id(s)) in met:
+                if len(s) < params.least_size or (key := set_id(s)) in met:
                     continue
                 met.add(key)
                 heavy = ranks(s, order.value) > 0
                 part = np.where(heavy, 0, 1 + (s >> np.uint64(32)).astype(np.int64) * (params.fragments - 1) // (1 << 32))
                 for f in np.unique(part):
-                    sid.append(key)
+                    hi.append(key[0])
+                    lo.append(key[1])
                     fragment.append(int(f))
                     members.append(s[part == f].tobytes())
-            if sid:
-                yield pa.RecordBatch.from_arrays([pa.array(sid, pa.int64()), pa.array(fragment, pa.int32()), pa.array(members, pa.binary())], names=["sid", "fragment", "members"])
+            if hi:
+                yield pa.RecordBatch.from_arrays([pa.array(hi, pa.int64()), pa.array(lo, pa.int64()), pa.array(fragment, pa.int32()), pa.array(members, pa.binary())], names=["hi", "lo", "fragment", "members"])
 
-    return marked.mapInArrow(run, "sid long, fragment int, members binary").dropDuplicates(["sid", "fragment"])
+    made = docs.select("text", place.alias("place")).mapInArrow(run, "hi long, lo long, fragment int, members binary")
+    return made.join(needed.select("hi", "lo", "node"), ["hi", "lo"]).dropDuplicates(["node", "fragment"]).select("node", "fragment", "members")
 
 
-def _close_enough(pairs: DataFrame, bitmaps: DataFrame, params: JaccardParams) -> DataFrame:
+def _close_enough(pairs: DataFrame, nodes: DataFrame, params: JaccardParams) -> DataFrame:
     """Pairs (a, na, b, nb) whose bitmaps do not rule them out."""
-    both = pairs.join(bitmaps.select(F.col("sid").alias("a"), F.col("bitmap").alias("x")), "a").join(bitmaps.select(F.col("sid").alias("b"), F.col("bitmap").alias("y")), "b")
+    bitmap = lambda side, name: nodes.select(F.col("node").alias(side), F.col("bitmap").alias(name))
+    both = pairs.join(bitmap("a", "x"), "a").join(bitmap("b", "y"), "b")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in _rested(batches):
@@ -352,13 +395,13 @@ def _close_enough(pairs: DataFrame, bitmaps: DataFrame, params: JaccardParams) -
     return both.select("a", "na", "b", "nb", "x", "y").mapInArrow(run, "a long, na int, b long, nb int")
 
 
-def _verified(docs: DataFrame, pairs: DataFrame, sets: DataFrame, order, params: JaccardParams) -> DataFrame:
+def _verified(docs: DataFrame, pairs: DataFrame, nodes: DataFrame, groups: DataFrame, order, tables: Scratch, params: JaccardParams) -> DataFrame:
     """The pairs (a, b) that link: partial overlaps by fragment, summed per pair."""
-    ids = pairs.select(F.col("a").alias("sid")).union(pairs.select("b")).distinct()
-    needed = cut(ids.join(sets, "sid").select("doc_id"))
-    segments = cut(_segments(docs, needed, order, params))  # so that both joins deal plain rows, and a star's hub can be split
-    left = segments.select(F.col("sid").alias("a"), "fragment", F.col("members").alias("x"))
-    right = segments.select(F.col("sid").alias("b"), "fragment", F.col("members").alias("y"))
+    ids = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
+    needed = tables.put(ids.join(nodes.select("node", "hi", "lo"), "node").join(groups.select("hi", "lo", "doc_id"), ["hi", "lo"]))
+    segments = tables.put(_segments(docs, needed, order, params))  # so that both joins deal plain rows, and a star's hub can be split
+    left = segments.select(F.col("node").alias("a"), "fragment", F.col("members").alias("x"))
+    right = segments.select(F.col("node").alias("b"), "fragment", F.col("members").alias("y"))
     split = pairs.withColumn("fragment", F.explode(F.sequence(F.lit(0), F.lit(params.fragments - 1))))
     met = split.join(left, ["a", "fragment"]).join(right, ["b", "fragment"])
 
@@ -373,59 +416,81 @@ def _verified(docs: DataFrame, pairs: DataFrame, sets: DataFrame, order, params:
     return summed.where(F.col("common") * 100 >= (F.col("na") + F.col("nb") - F.col("common")) * params.percent).select("a", "b")
 
 
-def components(links: DataFrame) -> DataFrame:
-    """(node, root): the smallest node reachable. Stars are made smaller in turn until nothing changes."""
-    edges = cut(links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct())
-    before = None
+def components(links: DataFrame, tables: Scratch) -> DataFrame:
+    """(node, root): the smallest node reachable. Stars are made smaller in turn until every node has one parent, itself without one."""
+    edges = tables.put(links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct())
     while True:
+        ends = edges.select(F.col("u").alias("node"), F.lit(1).alias("up"), F.lit(0).alias("down")).unionAll(edges.select("v", F.lit(0), F.lit(1)))
+        if ends.groupBy("node").agg(F.sum("up").alias("up"), F.max("down").alias("down")).where("up > 1 OR up = 1 AND down = 1").isEmpty():
+            return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
         both = edges.union(edges.select("v", "u"))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         # large star: neighbours above a node go to the least of its neighbourhood
-        large = cut(both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct())
+        large = tables.put(both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct())
         # small star: a node and its neighbours below go to the least of them
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").select(F.explode(F.array(F.struct(F.col("v").alias("u"), F.col("m").alias("v")), F.struct(F.col("u"), F.col("m").alias("v")))).alias("e")).select("e.u", "e.v").where("u <> v").distinct()
-        edges = cut(small)
-        now = tuple(edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v") % 1_000_003)).first())
-        if now == before:
-            return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
-        before = now
+        edges = tables.put(small)
 
 
-def jaccard_components(docs: DataFrame, params: JaccardParams = JaccardParams(), text: str = "text") -> DataFrame:
-    """doc_id, n_shingles, component_id of every row."""
-    spark = docs.sparkSession
-    texts = docs.select("doc_id", text_of(text).alias("text"))
-    described = cut(_described(texts, params))
-    members = described.where("n IS NOT NULL").select("doc_id", "n", "sid")
-    sets = cut(members.where("sid IS NOT NULL").groupBy("sid").agg(F.min("doc_id").alias("doc_id")))
-    bitmaps = cut(described.where("bitmap IS NOT NULL").select("sid", "bitmap", "fold").dropDuplicates(["sid"]))
-    order = spark.sparkContext.broadcast(_frequency_order(described, params))
-    own = Window.partitionBy("token").orderBy("pos", "n", "sid").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    first = F.first(F.struct("sid", "n", "pos")).over(own)
-    live = _postings(texts, order, params).withColumns({"hub": first, "_low": F.min("sid").over(own), "_high": F.max("sid").over(own)})
-    live = cut(live.where("_low <> _high").drop("_low", "_high"))
+def _across(live: DataFrame, nodes: DataFrame, found: DataFrame, tables: Scratch, params: JaccardParams) -> DataFrame:
+    """Pairs (a, na, b, nb) of sets in different components that share a prefix shingle, as far as sizes, places and folded bitmaps allow.
+
+    In each list only sets outside the hub's component meet the others. A list is dealt into blocks by its
+    length and into bands of size of which only neighbours can link: its keys grow with it, not its tasks.
+    """
     p = params.percent
-    stars = live.where(F.col("sid") != F.col("hub.sid")).where(
-        _reachable(F.col("n"), F.col("hub.n"), p) & _in_place(F.col("n"), F.col("pos"), F.col("hub.n"), F.col("hub.pos"), p))
-    stars = cut(_close_enough(stars.select(F.col("sid").alias("a"), F.col("n").alias("na"), F.col("hub.sid").alias("b"), F.col("hub.n").alias("nb")).distinct(), bitmaps, params))
-    links = cut(_verified(texts, stars, sets, order, params))
-    found = components(links)
-    # every pair across components that shares a prefix shingle
-    named = live.join(found.withColumnRenamed("node", "sid"), "sid", "left").select("token", "sid", "n", "pos", F.coalesce("root", "sid").alias("root"))
-    mixed = named.groupBy("token").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1").select("token")
-    rest = cut(named.join(mixed, "token").distinct().join(bitmaps.select("sid", "fold"), "sid"))
-    x, y = (rest.select("token", *[F.col(c).alias(f"{c}_{s}") for c in ("sid", "n", "pos", "root", "fold")]) for s in "xy")
+    named = tables.put(live.join(found, "node", "left").select("token", "node", "n", "pos", "hub", "m", F.coalesce("root", "node").alias("root")))
+    mixed = named.groupBy("token").agg(F.min("root").alias("_low"), F.max("root").alias("_high")).where("_low <> _high").select("token")
+    homes = named.where("node = hub").select("token", F.col("root").alias("home")).join(mixed, "token")
+    rest = tables.put(named.join(homes, "token").join(nodes.select("node", "fold"), "node"))
+    band = F.floor(F.log(F.col("n").cast("double")) * (0.999 / math.log(100 / p))).cast("int")  # neighbours: below one band apart, rounding included
+    blocks = F.ceil(F.col("m") / params.block).cast("int")
+    side = lambda df, s: df.select("token", "_band", "_block", *[F.col(c).alias(f"{c}_{s}") for c in ("node", "n", "pos", "root", "fold")])
+    y = side(rest.withColumns({"_band": band, "_block": F.pmod(F.xxhash64("node"), blocks).cast("int")}), "y")
+    x = side(rest.where("root <> home").withColumn("_band", F.explode(F.array(band - 1, band, band + 1))).withColumn("_block", F.explode(F.sequence(F.lit(0), blocks - 1))), "x")
     apart = sum((F.bit_count(F.get("fold_x", F.lit(k)).bitwiseXOR(F.get("fold_y", F.lit(k)))) for k in range(FOLD_WORDS)), F.lit(0))
-    met = x.join(y, "token").where("sid_x < sid_y AND root_x <> root_y").where(
+    met = x.join(y, ["token", "_band", "_block"]).where("root_x <> root_y").where(
         _reachable(F.col("n_x"), F.col("n_y"), p) & _in_place(F.col("n_x"), F.col("pos_x"), F.col("n_y"), F.col("pos_y"), p)
         & (apart * (100 + p) <= (F.col("n_x") + F.col("n_y")) * (100 - p)))
-    met = met.select(F.col("sid_x").alias("a"), F.col("n_x").alias("na"), F.col("sid_y").alias("b"), F.col("n_y").alias("nb")).distinct()
-    late = cut(_close_enough(met, bitmaps, params).join(stars, ["a", "b"], "left_anti").join(stars.select(F.col("a").alias("b"), F.col("b").alias("a")), ["a", "b"], "left_anti").select("a", "na", "b", "nb"))
+    first = F.col("node_x") < F.col("node_y")
+    pick = lambda c, d: F.when(first, F.col(c)).otherwise(F.col(d))
+    return met.select(pick("node_x", "node_y").alias("a"), pick("n_x", "n_y").alias("na"), pick("node_y", "node_x").alias("b"), pick("n_y", "n_x").alias("nb")).distinct()
+
+
+def jaccard_components(docs: DataFrame, params: JaccardParams = JaccardParams(), text: str = "text") -> DataFrame:
+    """doc_id, n_shingles, component_id of every row."""
+    spark, tables, p = docs.sparkSession, Scratch(docs.sparkSession), params.percent
+    texts = docs.select("doc_id", text_of(text).alias("text"))
+    described = tables.put(_described(texts, params))
+    members = described.where("n IS NOT NULL").select("doc_id", "n", "hi", "lo")
+    groups = tables.put(members.where("n > 0").groupBy("hi", "lo").agg(F.min("doc_id").alias("doc_id"), F.count(F.lit(1)).alias("copies")))
+    order = _frequency_order(described, tables, params)
+    for _ in range(params.rounds):
+        sent = spark.sparkContext.broadcast(order)
+        nodes = tables.put(_nodes(texts, sent, params))
+        hubs = tables.put(_hubs(nodes))
+        order = _with_long_lists(order, hubs, params)
+        if order is None:
+            break
+    live = tables.put(_live(nodes, hubs, params))
+    stars = live.where(F.col("node") != F.col("hub")).where(
+        _reachable(F.col("n"), F.col("hub_n"), p) & _in_place(F.col("n"), F.col("pos"), F.col("hub_n"), F.col("hub_pos"), p))
+    stars = tables.put(_close_enough(stars.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("hub").alias("b"), F.col("hub_n").alias("nb")).distinct(), nodes, params))
+    links = tables.put(_verified(texts, stars, nodes, groups, sent, tables, params))
+    found = components(links, tables)
+    done = stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    late = tables.put(_close_enough(_across(live, nodes, found, tables, params).join(done, ["a", "b"], "left_anti").select("a", "na", "b", "nb"), nodes, params))
     if not late.isEmpty():
-        links = cut(links.union(_verified(texts, late, sets, order, params)))
-        found = components(links)
-    rooted = cut(sets.join(found.withColumnRenamed("node", "sid"), "sid", "left").select("sid", "doc_id", F.coalesce("root", "sid").alias("root")))
-    labels = rooted.groupBy("root").agg(F.min("doc_id").alias("component_id"))
-    named = rooted.join(labels, "root").select("sid", "component_id")
-    return members.join(named, "sid", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+        links = tables.put(links.union(_verified(texts, late, nodes, groups, sent, tables, params)))
+        found = components(links, tables)
+    ends = found.select("node", "root").union(found.select("root", "root").distinct())
+    linked = tables.put(ends.join(nodes.select("node", "hi", "lo"), "node").join(groups, ["hi", "lo"]).select("hi", "lo", "root", "doc_id"))
+    least = linked.groupBy("root").agg(F.min("doc_id").alias("least"))
+    labels = groups.join(linked.join(least, "root").select("hi", "lo", "least"), ["hi", "lo"], "left")
+    labels = tables.put(labels.select("hi", "lo", "copies", F.coalesce("least", "doc_id").alias("component_id")))
+    worded = join_hot(members.where("n > 0"), labels, ["hi", "lo"], "copies").select("doc_id", F.col("n").alias("n_shingles"), "component_id")
+    bare = members.where("n = 0").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"))
+    result = stored(worded.unionByName(bare))
+    tables.clear()
+    return result
