@@ -43,7 +43,8 @@ def quality_measures_sql(source: str = "documents", columns: str = "") -> str:
     """One row a document of ``source`` with the row rules; ``columns``: more of its columns, each followed by a comma."""
     p = QualityParams()
     return rf"""
-SELECT *, n_words < {p.least_words} OR 100 * n_repeat_words > {p.repeat_percent} * n_words AS base_failed FROM (
+SELECT *, n_words < {p.least_words} OR 100 * n_repeat_words > {p.repeat_percent} * n_words AS base_failed,
+       100 * n_symbols > {p.symbol_percent} * n_words OR n_dup_lines >= {p.dup_lines} OR word_chars NOT BETWEEN {p.word_length[0]} * n_words AND {p.word_length[1]} * n_words AS soft_failed FROM (
 SELECT doc_id, source, {columns} len(w)::BIGINT AS n_words, length(array_to_string(w, ''))::BIGINT AS word_chars,
        length(regexp_replace(t, '[^#*$%&|<>]', '', 'g'))::BIGINT AS n_symbols,
        (len(l) - len(list_distinct(l)))::BIGINT AS n_dup_lines,
@@ -57,10 +58,16 @@ def quality_verdict_sql(measures: str = "m") -> str:
     """Adds ``kept`` to the rows of ``measures``."""
     p = QualityParams()
     return f"""
-SELECT {measures}.*, NOT base_failed AND NOT (b.n_failed + mu * wt) / (b.n_docs + wt) >= {p.host_rate} AS kept
-FROM {measures} JOIN (SELECT coalesce(source, '') AS host, count(*)::DOUBLE AS n_docs, sum(base_failed::INT)::DOUBLE AS n_failed FROM {measures} GROUP BY 1) b ON coalesce({measures}.source, '') = b.host,
-(SELECT mu, CASE WHEN v > 0 THEN least({p.most_weight}, greatest({p.least_weight}, mu * (1 - mu) / v - 1)) ELSE {p.most_weight} END AS wt FROM (
-   SELECT avg(r) AS mu, var_pop(r) AS v FROM (SELECT sum(base_failed::INT)::DOUBLE / count(*) AS r FROM {measures} GROUP BY coalesce(source, ''))))"""
+SELECT {measures}.*, NOT base_failed AND (rate < suspect OR rate < round((1 + limit_at) / 2, 9) AND NOT soft_failed) AS kept
+FROM {measures} JOIN (
+  SELECT host, round((x + mu * wt) / (n + wt), 9) AS rate, round(limit_at, 9) AS suspect, limit_at FROM (
+    SELECT *, mu + least(greatest({p.deviations} * sqrt(mu * (1 - mu) / (wt + 1)), {p.least_share} * (1 - mu)), {p.most_share} * (1 - mu)) AS limit_at FROM (
+      SELECT *, CASE WHEN rho > 0 THEN least({p.most_weight}, greatest({p.least_weight}, 1 / rho - 1)) ELSE {p.most_weight} END AS wt FROM (
+        SELECT host, n, x, mu, CASE WHEN mu > 0 AND mu < 1 AND n_all - nn / n_all - (k - 1) > 0 THEN ((q - x_all * mu) / (mu * (1 - mu)) - (k - 1)) / (n_all - nn / n_all - (k - 1)) ELSE 0 END AS rho
+        FROM (SELECT coalesce(source, '') AS host, count(*)::DOUBLE AS n, sum((base_failed OR soft_failed)::INT)::DOUBLE AS x FROM {measures} GROUP BY 1),
+             (SELECT count(*)::DOUBLE AS k, sum(n)::DOUBLE AS n_all, sum(x)::DOUBLE AS x_all, sum(n * n)::DOUBLE AS nn, sum(x * x / n) AS q, sum(x)::DOUBLE / sum(n) AS mu
+              FROM (SELECT count(*)::DOUBLE AS n, sum((base_failed OR soft_failed)::INT)::DOUBLE AS x FROM {measures} GROUP BY coalesce(source, ''))))))) v
+  ON coalesce({measures}.source, '') = v.host"""
 
 
 def quality_sql() -> str:

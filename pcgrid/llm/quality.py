@@ -1,12 +1,19 @@
 """Quality rules with host-level verdicts.
 
-Row rules run inside the scan. Failures are summed by host, each host's rate is
-shrunk towards a beta prior fitted to all hosts, and the verdict on the host is
-joined back to its documents.
+Row rules run inside the scan: base rules, which reject a document by themselves,
+and soft ones (share of symbols, repeated lines, mean length of words), which only
+count against its host. Documents that fail any rule are summed by host; each
+host's rate is shrunk towards a beta prior fitted to all hosts by moments weighted
+with their sizes. The prior also sets the limits: a host whose rate lies far above
+its mean is suspect, and its documents have to pass the soft rules too; half-way
+from there to one it is condemned with all its documents. Hosts that differ by
+chance alone are neither.
 
 Nulls: a null text is empty, a null source is the host ''. A repeated row counts
-as often as it stands there. An empty table gives an empty result. Filtering gives
-back whole rows, whatever other columns are called.
+as often as it stands there. Ties: a rate equal to a limit has reached it. An empty
+text has no words and fails; an empty table gives an empty result. Very long texts
+are measured whole. Filtering gives back whole rows, whatever other columns are
+called.
 """
 
 from __future__ import annotations
@@ -16,7 +23,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACES, cut, join_checked, let, packed, text_of, words_of
+from .common import SPACES, join_checked, let, packed, stored, text_of, words_of
 
 SYMBOLS = "#*$%&|<>"
 #: Whole lines that hold a word; possessive, so that white lines cost no backtracking.
@@ -27,7 +34,12 @@ WORDED_LINE = r"(?md)^[\x20\x09\x0B-\x0D]*+[^\x20\x09-\x0D][^\n]*"
 class QualityParams:
     least_words: int = 50
     repeat_percent: int = 50
-    host_rate: float = 0.75  # a shrunk failure rate from here on condemns the host
+    symbol_percent: int = 10  # soft: more symbols than so many a hundred words
+    dup_lines: int = 3  # soft: so many repeated lines
+    word_length: tuple[int, int] = (3, 10)  # soft: mean code points of a word outside this
+    deviations: float = 2.0  # of the prior, above its mean, from which a host is suspect
+    least_share: float = 0.25  # of the way from the mean to one that this is at least ...
+    most_share: float = 0.5  # ... and at most
     least_weight: float = 2.0  # bounds of the prior's weight in documents
     most_weight: float = 1000.0
 
@@ -62,7 +74,7 @@ def _repeat_words(words: Column, window: int = 3) -> Column:
 
 
 def score_documents(docs: DataFrame, params: QualityParams = QualityParams(), text: str = "text") -> DataFrame:
-    """``docs`` with n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed. Narrow."""
+    """``docs`` with n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, soft_failed. Narrow."""
     body = text_of(text)
     lines = F.regexp_extract_all(body, F.lit(WORDED_LINE), F.lit(0))
     out = docs.withColumn("_words", words_of(body)).withColumns({
@@ -73,39 +85,67 @@ def score_documents(docs: DataFrame, params: QualityParams = QualityParams(), te
         "n_repeat_words": _repeat_words(F.col("_words")),
     }).drop("_words")
     failed = (F.col("n_words") < params.least_words) | (F.lit(100) * F.col("n_repeat_words") > F.lit(params.repeat_percent) * F.col("n_words"))
-    return out.withColumn("base_failed", failed)
+    low, high = params.word_length
+    soft = (F.lit(100) * F.col("n_symbols") > F.lit(params.symbol_percent) * F.col("n_words")) | (F.col("n_dup_lines") >= params.dup_lines) | (
+        F.col("word_chars") < low * F.col("n_words")) | (F.col("word_chars") > high * F.col("n_words"))
+    return out.withColumns({"base_failed": failed, "soft_failed": soft})
+
+
+@dataclass(frozen=True)
+class HostPrior:
+    """Beta prior of the hosts' failure rates, and the rates from which a host is suspect and condemned."""
+
+    mean: float
+    weight: float
+    suspect: float
+    condemned: float
+
+
+def host_prior(hosts: DataFrame, params: QualityParams = QualityParams()) -> HostPrior:
+    """From (n_docs, n_failed) a host. The spread between hosts is what is left of theirs once chance within hosts is taken out."""
+    n, x = F.col("n_docs").cast("double"), F.col("n_failed").cast("double")
+    k, total, failed, squares, q = (float(v or 0) for v in hosts.agg(F.count(F.lit(1)), F.sum(n), F.sum(x), F.sum(n * n), F.sum(x * x / n)).first())
+    mean = failed / total if total else 0.0
+    chance = mean * (1 - mean)
+    room = total - squares / total - (k - 1) if total else 0.0
+    rho = ((q - failed * mean) / chance - (k - 1)) / room if chance > 0 and room > 0 else 0.0
+    weight = min(params.most_weight, max(params.least_weight, 1 / rho - 1)) if rho > 0 else params.most_weight
+    step = params.deviations * (chance / (weight + 1)) ** 0.5
+    suspect = mean + min(max(step, params.least_share * (1 - mean)), params.most_share * (1 - mean))
+    return HostPrior(mean, weight, round(suspect, 9), round((1 + suspect) / 2, 9))
 
 
 def host_verdicts(scored: DataFrame, params: QualityParams = QualityParams(), host: str = "source") -> DataFrame:
-    """One row a host: _host, n_docs, n_failed, rate (shrunk), host_failed."""
+    """One row a host: _host, n_docs, n_failed, rate (shrunk), suspect, condemned."""
     hosts = scored.groupBy(F.coalesce(F.col(host).cast("string"), F.lit("")).alias("_host")).agg(
-        F.count(F.lit(1)).alias("n_docs"), F.sum(F.col("base_failed").cast("long")).alias("n_failed"))
-    hosts = cut(hosts)
-    raw = F.col("n_failed") / F.col("n_docs")
-    mean, var = hosts.agg(F.avg(raw), F.var_pop(raw)).first()
-    mean, var = float(mean or 0.0), float(var or 0.0)
-    spread = mean * (1 - mean)
-    weight = min(params.most_weight, max(params.least_weight, spread / var - 1)) if var > 0 else params.most_weight
-    rate = (F.col("n_failed") + F.lit(mean * weight)) / (F.col("n_docs") + F.lit(weight))
-    return hosts.withColumn("rate", rate).withColumn("host_failed", F.col("rate") >= params.host_rate)
+        F.count(F.lit(1)).alias("n_docs"), F.sum((F.col("base_failed") | F.col("soft_failed")).cast("long")).alias("n_failed"))
+    hosts = stored(hosts)
+    prior = host_prior(hosts, params)
+    rate = F.round((F.col("n_failed") + F.lit(prior.mean * prior.weight)) / (F.col("n_docs") + F.lit(prior.weight)), 9)
+    return hosts.withColumn("rate", rate).withColumns({"suspect": F.col("rate") >= prior.suspect, "condemned": F.col("rate") >= prior.condemned})
 
 
 def judge(scored: DataFrame, params: QualityParams = QualityParams(), host: str = "source") -> DataFrame:
-    """``scored`` with ``kept``: the row rules hold and its host is not condemned."""
-    bad = host_verdicts(scored, params, host).where("host_failed").select("_host", F.lit(True).alias("_bad"))
+    """``scored`` with ``kept``: the row rules hold, and its host's verdict lets it pass. ``scored`` is read twice."""
+    bad = host_verdicts(scored, params, host).where("suspect").select("_host", F.col("condemned").alias("_all"))
     keyed = scored.withColumn("_host", F.coalesce(F.col(host).cast("string"), F.lit("")))
-    return join_checked(keyed, bad, "_host").withColumn(
-        "kept", ~F.col("base_failed") & F.col("_bad").isNull()).drop("_host", "_bad")
+    passes = F.col("_all").isNull() | ~F.col("_all") & ~F.col("soft_failed")
+    return join_checked(keyed, bad, "_host").withColumn("kept", ~F.col("base_failed") & passes).drop("_host", "_all")
 
 
 def quality_table(docs: DataFrame, params: QualityParams = QualityParams()) -> DataFrame:
     """Measures and verdict of every document, without texts."""
     measured = score_documents(docs, params).select(
-        "doc_id", "source", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed")
-    return judge(cut(measured), params).drop("source")
+        "doc_id", "source", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "soft_failed")
+    return judge(stored(measured), params).drop("source")
 
 
 def clean_documents(docs: DataFrame, params: QualityParams = QualityParams()) -> DataFrame:
-    """The rows of ``docs`` that rules and hosts' verdicts let pass, with their own columns."""
+    """The rows of ``docs`` that rules and hosts' verdicts let pass, with their own columns.
+
+    The rules run once: rows that the base rules pass are written, the others' failures are, and hosts are judged on that.
+    """
     rows, whole = packed(docs, "text", "source")
-    return judge(score_documents(rows, params), params).where("kept").select(f"{whole}.*")
+    scored = score_documents(rows, params)
+    written = stored(scored.select(F.when(~F.col("base_failed"), F.col(whole)).alias(whole), "source", "base_failed", "soft_failed"))
+    return judge(written, params).where("kept").select(f"{whole}.*")

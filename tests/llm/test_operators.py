@@ -59,6 +59,34 @@ def test_bad_host_takes_its_documents(table):
     kept = {r["doc_id"] for r in quality.clean_documents(table(docs)).collect()}
     assert 100 not in kept and {200 + i for i in range(60)} | {300} == kept
     assert quality.clean_documents(table(docs)).columns == table(docs).columns
+    assert quality.clean_documents(table([])).count() == 0
+
+
+def host_documents(rates, each=200):
+    """``each`` documents a host, of which a share is too short; each tenth has many symbols, which alone rejects none."""
+    good = " ".join(f"word{i}" for i in range(80))
+    return [(h * each + i, "short" if i < rate * each else good + (" ###### ######" if i % 10 == 9 else "") + f" {h} {i}", f"h{h}") for h, rate in enumerate(rates) for i in range(each)]
+
+
+def test_hosts_like_the_given_ones_stand_out(table):
+    """Twenty hosts that fail in 12 to 18 of 100 documents, and two that do not belong."""
+    ordinary = [0.12 + 0.003 * h for h in range(20)]
+    docs = host_documents([*ordinary, 0.6, 0.95])
+    got = {r["_host"]: (r["suspect"], r["condemned"]) for r in quality.host_verdicts(quality.score_documents(table(docs))).collect()}
+    assert got.pop("h20") == (True, False) and got.pop("h21") == (True, True) and set(got.values()) == {(False, False)}
+    kept = {r["doc_id"] for r in quality.clean_documents(table(docs)).collect()}
+    passing = [d for d in docs if d[1] != "short"]
+    assert {d[0] for d in passing if int(d[2][1:]) < 20} <= kept
+    assert {d[0] for d in passing if d[2] == "h20"} & kept == {d[0] for d in passing if d[2] == "h20" and "#" not in d[1]}
+    assert not {d[0] for d in passing if d[2] == "h21"} & kept
+
+
+def test_hosts_that_differ_by_chance_are_left_alone(table):
+    docs = host_documents([0.12 + 0.003 * h for h in range(20)])
+    kept = {r["doc_id"] for r in quality.clean_documents(table(docs)).collect()}
+    assert kept == {d[0] for d in docs if d[1] != "short"}
+    prior = quality.host_prior(quality.host_verdicts(quality.score_documents(table(docs))))
+    assert prior.weight == quality.QualityParams().most_weight and 0.2 < prior.mean < 0.3 and prior.suspect > prior.mean + 0.15
 
 
 def test_checked_joins_agree(spark):
