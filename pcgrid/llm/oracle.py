@@ -99,11 +99,11 @@ FROM jd LEFT JOIN sz USING (doc_id) LEFT JOIN reach ON reach.x = jd.doc_id GROUP
 
 
 def packing_sql(source: str = "documents", columns: str = "", n_tokens: str = r"len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))") -> str:
-    """The dynamic programme as a recursion over the number of buckets; for up to 4,096 tokens a bin and 64 shards."""
+    """The dynamic programme as a recursion over the number of buckets, every boundary against every other; for 64 shards."""
     p = PackingParams()
     return rf"""
 WITH RECURSIVE pd AS (SELECT doc_id, {columns} {n_tokens}::BIGINT AS n_tokens FROM {source}),
-b AS (SELECT max(n_tokens) AS edge, count(*) AS n, sum(n_tokens)::BIGINT AS total FROM pd GROUP BY CASE WHEN n_tokens <= {p.exact_lengths} THEN n_tokens ELSE (n_tokens >> greatest(0, floor(log2(n_tokens)) - 8)::INT) << greatest(0, floor(log2(n_tokens)) - 8)::INT END),
+b AS (SELECT n_tokens AS edge, count(*) AS n, sum(n_tokens)::BIGINT AS total FROM pd GROUP BY n_tokens),
 c AS (SELECT row_number() OVER (ORDER BY edge) AS j, edge, sum(n) OVER (ORDER BY edge)::BIGINT AS cn, sum(total) OVER (ORDER BY edge)::BIGINT AS ct FROM b),
 c0 AS (SELECT 0 AS j, 0 AS edge, 0 AS cn, 0 AS ct UNION ALL SELECT * FROM c),
 best(layer, j, cost, edges) AS (

@@ -436,10 +436,34 @@ def test_edges_are_optimal():
         b = r.randint(1, 4)
         cost = lambda edges: sum(int(n) * (min(e for e in edges if e >= x) - int(x)) for x, n in zip(lengths, counts))  # noqa: B023, E731
         best = min(cost([*c, int(lengths[-1])]) for m in range(min(b, k)) for c in itertools.combinations([int(x) for x in lengths[:-1]], m))
-        edges = packing.optimal_edges(lengths, counts, lengths * counts, b)
+        edges = packing.optimal_edges(lengths, counts, b)
         assert cost(edges) == best and len(edges) <= b and edges == sorted(edges)
 
 
+def test_edges_are_optimal_at_any_length():
+    """Against the plain programme over every boundary, with lengths far apart and no bins."""
+    import numpy as np
+
+    r = random.Random(13)
+    for _ in range(5):
+        lengths = np.array(sorted(r.sample(range(1, 3_000_000), 60)))
+        counts = np.array([r.randint(1, 1_000) for _ in lengths])
+        pad = lambda a, b: sum(int(c) * int(lengths[b - 1] - x) for x, c in zip(lengths[a:b], counts[a:b]))  # noqa: B023, E731
+        best = {0: 0}
+        for _ in range(6):
+            best = {j: min(best[i] + pad(i, j) for i in best if i < j) for j in range(1, 61) if any(i < j for i in best)}
+        edges = packing.optimal_edges(lengths, counts, 6)
+        at = [0, *(int(np.searchsorted(lengths, e)) + 1 for e in edges)]
+        assert len(edges) == 6 and at[-1] == 60 and sum(pad(a, b) for a, b in zip(at, at[1:])) == best[60]
+
+
+def test_packing_of_rows_without_ids(table):
+    docs = [(None, f"a b {i % 7}") for i in range(300)] + [(None, None)] * 3
+    got = packing.pack(packing.token_lengths(table(docs)), packing.PackingParams(buckets=2, token_budget=30, rows_per_shard=10, least_shards=4)).collect()
+    places = [(r["bucket_len"], r["batch_id"], r["slot"]) for r in got]
+    assert len(got) == 303 and len(set(places)) == 303
+
+
 def test_packing(table):
     params = packing.PackingParams(buckets=3, token_budget=100)
     docs = [*ODD, *[(100 + i, "w " * (i % 37)) for i in range(500)]]
