@@ -6,9 +6,14 @@ partition, and partition and rank make the name. Adjacent names are then named i
 pairs, level by level, until each document has one name. Names stand for contents
 one to one, so no hash collision can join two texts.
 
+A group may hold a third of all rows: names are counted where they are given, and
+the few with a large share travel to the rows by broadcast, the others by shuffle.
+
 Null texts are empty; all empty texts are one group. Repeated rows are members of
-their group like others; exactly one row of a group is kept. Other columns are
-not read. An empty table gives an empty result.
+their group like others; exactly one row of a group is kept. Ties: of equally long
+texts the smallest doc_id stays, nulls last, then the first row. Very long texts
+are named whole, block by block. Other columns are not read. An empty table gives
+an empty result.
 """
 
 from __future__ import annotations
@@ -16,7 +21,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACES, cut, packed, text_of
+from .common import SPACES, Scratch, join_hot, packed, stored, text_of
 
 BLOCK_BYTES = 16_384
 
@@ -34,21 +39,21 @@ def _named(distinct: DataFrame, keys: list[str]) -> DataFrame:
     return distinct.sortWithinPartitions(*keys).withColumn("name", F.monotonically_increasing_id() + 1)
 
 
-def _block_names(blocks: DataFrame, placed: DataFrame) -> DataFrame:
-    """``placed`` (with block) as row, seq, of, name. Contents are shuffled once, to name the distinct ones.
+def _block_names(blocks: DataFrame, placed: DataFrame, tables: Scratch) -> DataFrame:
+    """(row, seq, of, name). Contents are shuffled once, to name the distinct ones.
 
     Names go back to the rows by fingerprints of the blocks; should two distinct
     blocks share one, by the blocks themselves.
     """
     mark = [F.xxhash64("block").alias("h"), F.hash("block").alias("g"), F.octet_length("block").alias("n")]
-    fresh = _named(blocks.distinct(), ["block"])
-    slim = cut(fresh.select(*mark, "name"))
+    fresh = _named(blocks.groupBy("block").agg(F.count(F.lit(1)).alias("copies")), ["block"])
+    slim = tables.put(fresh.select(*mark, "name", "copies"))
     if slim.groupBy("h", "g", "n").count().where("count > 1").isEmpty():
-        return placed.select("row", "seq", "of", *mark).join(slim, ["h", "g", "n"])
-    return placed.join(fresh, "block")
+        return join_hot(tables.put(placed.select("row", "seq", "of", *mark)), slim, ["h", "g", "n"], "copies")
+    return join_hot(tables.put(placed), tables.put(fresh), ["block"], "copies")
 
 
-def document_names(docs: DataFrame, text: str = "text", block_bytes: int = BLOCK_BYTES) -> DataFrame:
+def document_names(docs: DataFrame, tables: Scratch, text: str = "text", block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """doc_id, row, n_chars, sha (binary), level, name: (level, name) is the text's identity."""
     longest = docs.agg(F.max(F.octet_length(F.col(text)))).first()[0] or 0
     levels = max(0, (max(1, -(-longest // block_bytes)) - 1).bit_length())
@@ -64,29 +69,23 @@ def document_names(docs: DataFrame, text: str = "text", block_bytes: int = BLOCK
     placed = placed.select(
         "row", F.col("b.seq").alias("seq"), F.col("b.block").alias("block"),
         F.when(first, F.struct("doc_id", "n_chars", "sha")).alias("of"))
-    named = cut(_block_names(only_blocks, placed).select("row", "seq", "name", "of"))
+    named = tables.put(_block_names(only_blocks, placed, tables))
+    ends = named.groupBy("row").agg(F.max("seq").alias("_last")).where("_last > 0") if levels else None
+    named = named.withColumn("_last", F.lit(0)) if ends is None else named.join(ends, "row", "left").withColumn("_last", F.coalesce("_last", F.lit(0)))
     done: DataFrame | None = None
     for level in range(levels + 1):
-        width = F.col("_last") == 0
-        sized = named
-        if level < levels:
-            ends = named.groupBy("row").agg(F.max("seq").alias("_last")) if level == 0 else None
-            sized = named.join(ends, "row") if ends is not None else named
-        else:
-            sized = named if "_last" in named.columns else named.withColumn("_last", F.lit(0))
-        finished = sized.where(width).select("row", F.lit(level).alias("level"), "name", "of")
+        finished = named.where("_last = 0").select("row", F.lit(level).alias("level"), "name", "of")
         done = finished if done is None else done.unionByName(finished)
         if level == levels:
             break
-        rest = sized.where(F.col("_last") > 0)
-        pairs = cut(rest.groupBy("row", F.floor(F.col("seq") / 2).cast("int").alias("seq")).agg(
+        pairs = tables.put(named.where("_last > 0").groupBy("row", F.floor(F.col("seq") / 2).cast("int").alias("seq")).agg(
             F.max(F.when(F.col("seq") % 2 == 0, F.col("name"))).alias("left"),
             F.coalesce(F.max(F.when(F.col("seq") % 2 == 1, F.col("name"))), F.lit(0)).alias("right"),
             F.first("of", ignorenulls=True).alias("of"),
             F.floor(F.max("_last") / 2).cast("int").alias("_last")))
-        fresh = _named(pairs.select("left", "right").distinct(), ["left", "right"])
-        named = cut(pairs.join(fresh, ["left", "right"]).select("row", "seq", "name", "of", "_last"))
-    return done.select("row", "level", "name", "of.*")
+        fresh = tables.put(_named(pairs.groupBy("left", "right").agg(F.count(F.lit(1)).alias("copies")), ["left", "right"]))
+        named = tables.put(join_hot(pairs, fresh, ["left", "right"], "copies").select("row", "seq", "name", "of", "_last"))
+    return tables.put(done.select("row", "level", "name", "of.*"))
 
 
 def exact_groups(docs: DataFrame, text: str = "text", block_bytes: int = BLOCK_BYTES) -> DataFrame:
@@ -95,12 +94,15 @@ def exact_groups(docs: DataFrame, text: str = "text", block_bytes: int = BLOCK_B
     Of equal texts the row with the most code points stays, then the smallest
     doc_id, then the first row.
     """
-    named = document_names(docs, text, block_bytes)
+    tables = Scratch(docs.sparkSession)
+    named = document_names(docs, tables, text, block_bytes)
     best = F.max(F.struct(F.col("n_chars"), (-F.col("doc_id")).alias("minus_id"), (-F.col("row")).alias("minus_row")))
-    groups = named.groupBy("level", "name").agg(F.count(F.lit(1)).alias("group_size"), best.alias("_best"))
-    return named.join(groups, ["level", "name"]).select(
+    groups = tables.put(named.groupBy("level", "name").agg(F.count(F.lit(1)).alias("group_size"), best.alias("_best")).withColumn("copies", F.col("group_size")))
+    result = stored(join_hot(named, groups, ["level", "name"], "copies").select(
         "doc_id", (-F.col("_best.minus_id")).alias("keep_id"), "group_size",
-        (F.col("row") == -F.col("_best.minus_row")).alias("kept"), F.lower(F.hex("sha")).alias("text_sha256"))
+        (F.col("row") == -F.col("_best.minus_row")).alias("kept"), F.lower(F.hex("sha")).alias("text_sha256")))
+    tables.clear()
+    return result
 
 
 def without_copies(docs: DataFrame, text: str = "text") -> DataFrame:
@@ -109,8 +111,7 @@ def without_copies(docs: DataFrame, text: str = "text") -> DataFrame:
     Rows are found again by doc_id and text digest. Only if a row is repeated as
     a whole, which the slim table tells, are repetitions dropped after that.
     """
-    found = cut(exact_groups(docs, text).where("kept").select(
-        F.col("doc_id").alias("_id"), F.col("text_sha256").alias("_sha")))
+    found = exact_groups(docs, text).where("kept").select(F.col("doc_id").alias("_id"), F.col("text_sha256").alias("_sha"))
     rows, whole = packed(docs, "doc_id", F.col(text).alias("_text"))
     rows = rows.withColumn("_digest", F.sha2(normalised(text_of("_text")).cast("binary"), 256))
     same = F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_digest") == F.col("_sha"))
