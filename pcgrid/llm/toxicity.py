@@ -10,12 +10,18 @@ through a fitted logistic curve.
 Nulls: a null text is empty and gets the score of a text without hits; a null
 doc_id is scored and never used for learning; null labels are ignored. Repeated
 label rows count once each. With no labelled rows the lexicon is empty and all
-scores are equal. Empty tables give empty results. Extra columns are not read.
+scores are equal. Ties: of entries that start at one place the heaviest counts.
+Very long texts are folded and matched whole. Empty tables give empty results.
+Extra columns are not read.
+
+The lexicon holds every entry of the labelled sample that qualifies. The sample's
+bound is ``sample_rows``; an entry stands in ``least_support`` toxic rows at least,
+so there are at most a ``least_support``-th as many entries as the sample has
+distinct words and stems by row.
 """
 
 from __future__ import annotations
 
-import math
 import re
 from collections import Counter
 from collections.abc import Iterator
@@ -26,7 +32,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ship, text_of
+from .common import Scratch, ship, text_of
 
 ship(__name__)
 
@@ -64,7 +70,6 @@ class ToxicityParams:
     sample_rows: int = 10_000  # labelled rows that the lexicon is learnt from, at most
     least_support: int = 4  # toxic rows that an entry must stand in
     least_odds: float = 2.5  # log-odds that an entry must have
-    most_entries: int = 5_000  # lexicon size, at most
     stem_lengths: tuple[int, ...] = (4, 5, 6, 7)
     threshold: float = 0.3
 
@@ -138,15 +143,16 @@ def learn(docs: DataFrame, labels: DataFrame, params: ToxicityParams = ToxicityP
             part = keys[at:at + 100_000]
             yield pd.DataFrame({"entry": part, "yes": [yes[k] for k in part], "no": [no[k] for k in part]})
 
-    counts = sample.mapInPandas(count, "entry string, yes long, no long").groupBy("entry").agg(F.sum("yes").alias("yes"), F.sum("no").alias("no"))
-    kept = counts.where((F.col("entry") == "") | (F.col("yes") >= params.least_support) & (F.col("yes") > F.col("no")))
-    kept = kept.orderBy((F.col("entry") != ""), F.desc(F.col("yes") / (F.col("no") + 1)), "entry").limit(10 * params.most_entries).collect()
-    rows = next(((r["yes"], r["no"]) for r in kept if r["entry"] == ""), (0, 0))
+    tables = Scratch(docs.sparkSession)
+    counts = tables.put(sample.mapInPandas(count, "entry string, yes long, no long").groupBy("entry").agg(F.sum("yes").alias("yes"), F.sum("no").alias("no")))
+    rows = next(((r["yes"], r["no"]) for r in counts.where("entry = ''").collect()), (0, 0))
     if not rows[0] or not rows[1]:
+        tables.clear()
         return Lexicon()
-    weigh = lambda r: math.log((r["yes"] + 0.5) / (rows[0] + 1)) - math.log((r["no"] + 0.5) / (rows[1] + 1))
-    ranked = sorted(((w, r["entry"]) for r in kept if r["entry"] and (w := weigh(r)) >= params.least_odds), reverse=True)
-    lexicon = Lexicon(dict((e, w) for w, e in ranked[: params.most_entries]))
+    weight = F.log((F.col("yes") + 0.5) / (rows[0] + 1)) - F.log((F.col("no") + 0.5) / (rows[1] + 1))
+    entries = counts.where((F.col("entry") != "") & (F.col("yes") >= params.least_support)).select("entry", F.round(weight, 9).alias("weight")).where(F.col("weight") >= params.least_odds).collect()
+    lexicon = Lexicon({r["entry"]: r["weight"] for r in sorted(entries, key=lambda r: r["entry"])})
+    tables.clear()
 
     def features(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         automaton = lexicon.matcher()

@@ -118,6 +118,15 @@ def test_exact_groups(table, block):
     assert exact_dedup.exact_groups(table([])).count() == 0
 
 
+def test_hot_keys_join_like_others(spark):
+    from pcgrid.llm.common import join_hot
+
+    big = spark.range(3_000).select(F.when(F.col("id") % 3 == 0, 0).otherwise(F.col("id") % 500).alias("k"), "id")
+    small = big.groupBy("k").agg(F.count(F.lit(1)).alias("copies")).withColumn("v", F.col("k") * 2)
+    got = join_hot(big, small, ["k"], "copies", most=10)
+    assert got.columns == ["k", "id", "v"] and got.count() == 3_000 and got.where("v <> 2 * k").isEmpty()
+
+
 def test_without_copies(table):
     left = exact_dedup.without_copies(table([*ODD, (10, "a\tb  c"), (11, "abc")]))
     assert sorted((r["doc_id"] or 0) for r in left.collect()) == [0, 3, 4, 5, 7, 10]
@@ -292,6 +301,51 @@ def test_fold():
     assert toxicity.fold("") == "  " and "scum" in toxicity.fold("ｓｃｕｍ s​cum")
 
 
+def plain_measures(folded, weights):
+    """Every entry tried at every place; exception phrases by search."""
+    free = set()
+    for phrase in map(toxicity.fold, toxicity.EXCEPTIONS):
+        for a in range(len(folded)):
+            if folded.startswith(phrase, a):
+                free.update(range(a, a + len(phrase) - 1))
+    total = sum(max((w for e, w in weights.items() if folded.startswith(e, a)), default=0.0) for a in range(len(folded)) if a not in free)
+    return total, 100.0 * total / max(20, len(folded.split()))
+
+
+def test_matcher_equals_a_plain_one():
+    r = random.Random(5)
+    words = ["idiot", "idiots", "id", "proof", "scum", "scumbag", "trash", "can", "pond", "clown", "fish", "a", "be"]
+    lexicon = toxicity.Lexicon({" idiot ": 2.5, " idio": 1.0, " scum": 3.0, " scum ": 4.0, " trash ": 1.5, " clown ": 2.0, " can ": 0.25, " i": 0.125})
+    automaton = lexicon.matcher()
+    for _ in range(300):
+        folded = toxicity.fold(" ".join(r.choice(words) for _ in range(r.randint(0, 60))))
+        assert toxicity.measures(folded, automaton) == pytest.approx(plain_measures(folded, lexicon.weights))
+
+
+def test_every_qualifying_entry_is_learnt(spark, table):
+    """Against counts in plain Python; more than 5,000 entries qualify."""
+    r = random.Random(7)
+    word = lambda: "".join(r.choice("bcdfghjkmnprstvwxz") for _ in range(9))
+    bad, good = [word() for _ in range(3_000)], [word() for _ in range(50)]
+    docs = [(i, " ".join((r.sample(bad, 60) if i % 2 else []) + r.sample(good, 5))) for i in range(800)]
+    labels = spark.createDataFrame([(i, 1, i % 2) for i in range(800)], "doc_id long, quality int, toxic int")
+    learnt = toxicity.learn(table(docs), labels).weights
+    import math
+    import zlib
+
+    p, yes, no, rows_ = toxicity.ToxicityParams(), {}, {}, [0, 0]
+    for i, text in docs:
+        if zlib.crc32(str(i).encode()) % 4 == 2:
+            continue
+        rows_[i % 2] += 1
+        own = set(toxicity.fold(text).split())
+        for e in {f" {w} " for w in own} | {f" {w[:n]}" for w in own for n in p.stem_lengths if len(w) >= n}:
+            (yes if i % 2 else no)[e] = (yes if i % 2 else no).get(e, 0) + 1
+    want = {e: math.log((n + 0.5) / (rows_[1] + 1)) - math.log((no.get(e, 0) + 0.5) / (rows_[0] + 1)) for e, n in yes.items() if n >= p.least_support}
+    want = {e: w for e, w in want.items() if w >= p.least_odds}
+    assert len(want) > 5_000 and learnt.keys() == want.keys() and all(abs(learnt[e] - w) < 1e-6 for e, w in want.items())
+
+
 def test_toxicity_on_odd_texts(spark, table):
     words = ["good", "day", "sun", "tree", "river", "cloud", "stone", "field"]
     r = random.Random(8)
