@@ -2,20 +2,25 @@
 
 A page is cut into blocks, each with its root-to-leaf tag path. Text length,
 punctuation and link text are summed by path, divided by the path's blocks,
-smoothed over neighbouring paths in page order, fused into one weight, and
-compared with a threshold; blocks of paths above it are content. Zones that name
-themselves as something else (menus, forms, adverts, comments, ...) weigh
-nothing. If the page has a main article, its paths alone are weighed and compared,
-with a lower threshold.
-
-Nulls: a null page is empty and has an empty text. Repeated rows are extracted
-each; empty tables give empty results; extra columns are not read.
+smoothed over neighbouring paths in page order and fused into one weight. What a
+page says about a path scales its weight: elements made for menus, footers, side
+notes and forms, class and id words that speak of such things, page headers, and
+lying outside the page's largest article. Blocks of paths that weigh a set share
+of the heaviest path are content; the threshold decides everywhere, and no block
+goes by its name alone. Only what a browser does not show (scripts, styles, hidden
+elements) is left out before.
+
+Nulls: a null page is empty and has an empty text. Ties: equal weights are chosen
+or left together. Very long pages are read whole, in time linear in their length.
+Repeated rows are extracted each; empty tables give empty results; extra columns
+are not read.
 """
 
 from __future__ import annotations
 
 import math
 import re
+from collections import Counter
 from collections.abc import Iterator
 from html import unescape
 
@@ -29,11 +34,17 @@ ship(__name__)
 
 # Kinds of elements.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr keygen".split())
-SKIPPED = "script style noscript template iframe textarea title svg math object select button canvas audio video datalist"
-INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var".split())
-AWAY = frozenset("nav footer aside form dialog menu fieldset".split())
+SKIPPED = "script style noscript template iframe textarea title canvas audio video datalist annotation"
+INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var math semantics mi mn mo mrow msup msub mfrac msqrt mtext mspace svg g text tspan object".split())
+AWAY = frozenset("nav footer aside form dialog menu fieldset select button".split())
 AWAY_ROLES = frozenset("navigation banner contentinfo complementary search form dialog alertdialog alert menu menubar toolbar".split())
-AWAY_NAMES = frozenset("ad ads advert adverts advertisement advertising adsense sponsor sponsored promo promotion banner cookie cookies consent gdpr notice notices notification alert comment comments commentlist disqus respond reply replies sidebar sidebars menu menus nav navbar navigation footer share sharing social related recommended newsletter subscribe signup popup modal overlay breadcrumb breadcrumbs pagination pager widget widgets masthead toolbar login search copyright outbrain taboola".split())
+# Words of classes and ids. OTHERS stand for texts of other authors, AROUND for what lies around an article, INSIDE speaks for the article; a word behind a MODIFIER says nothing about the element itself.
+OTHERS = frozenset("ad ads advert adverts advertisement advertising adsense sponsor sponsored promo promotion comment comments commentlist disqus respond reply replies related recommended outbrain taboola".split())
+AROUND = frozenset("banner cookie cookies consent gdpr notice notices notification alert sidebar sidebars menu menus nav navbar navigation footer share sharing social newsletter subscribe signup popup modal overlay breadcrumb breadcrumbs pagination pager widget widgets masthead toolbar login search copyright".split())
+INSIDE = frozenset("content article main post entry story body text".split())
+MODIFIERS = frozenset("has with no without is show hide".split())
+#: Factors of a path's weight.
+BY_ELEMENT, BY_OTHERS, BY_NAME, BY_HEADER, BY_ZONE = 0.05, 0.05, 0.25, 0.25, 0.5
 HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 CLOSED_BY = {"p": frozenset("address article aside blockquote center details dialog dir div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr main menu nav ol p pre section table ul".split()),
              "li": frozenset(["li"]), "dt": frozenset(["dt", "dd"]), "dd": frozenset(["dt", "dd"]), "td": frozenset(["td", "th", "tr"]), "th": frozenset(["td", "th", "tr"]), "tr": frozenset(["tr"]), "option": frozenset(["option"])}
@@ -51,23 +62,38 @@ _NAME_PART = re.compile(r"[A-Z]?[a-z]+|[A-Z]+|\d+")
 _PUNCTUATION = re.compile(r"[.,;:!?。、，！？…»«]")
 
 
-def _away(tag: str, attributes: str) -> bool:
-    if tag in AWAY:
-        return True
-    if not attributes or tag in ("html", "body", "article", "main"):
-        named = _named(attributes) if tag == "article" and attributes else ()
-        return bool({"comment", "comments", "ad", "ads", "related", "promo"} & set(named))
+def _hidden(attributes: str) -> bool:
     for m in _ATTRIBUTE.finditer(attributes):
         key, value = m[1].lower(), m[2] or m[3] or m[4] or ""
-        if key == "role" and value.strip().lower() in AWAY_ROLES or key == "hidden" or key == "aria-hidden" and value.lower() == "true":
+        if key == "hidden" or key == "aria-hidden" and value.lower() == "true" or key == "style" and re.search(r"display\s*:\s*none|visibility\s*:\s*hidden", value, re.I):
             return True
-        if key == "style" and re.search(r"display\s*:\s*none|visibility\s*:\s*hidden", value, re.I):
-            return True
-    return bool(AWAY_NAMES.intersection(_named(attributes)))
+    return False
+
+
+def _roles(attributes: str) -> set[str]:
+    return {w for m in _ATTRIBUTE.finditer(attributes) if m[1].lower() == "role" for w in (m[2] or m[3] or m[4] or "").lower().split()}
+
+
+def _names(attributes: str) -> set[str]:
+    """Words of class and id, without those behind a modifier."""
+    found = set()
+    for m in _ATTRIBUTE.finditer(attributes):
+        if m[1].lower() in ("class", "id"):
+            for name in (m[2] or m[3] or m[4] or "").split():
+                words = [part.lower() for part in _NAME_PART.findall(name)]
+                found.update(w for before, w in zip(["", *words], words) if before not in MODIFIERS)
+    return found
 
 
-def _named(attributes: str) -> list[str]:
-    return [part.lower() for m in _ATTRIBUTE.finditer(attributes) if m[1].lower() in ("class", "id") for part in _NAME_PART.findall(m[2] or m[3] or m[4] or "")]
+def _factors(tag: str, attributes: str) -> tuple[float, float]:
+    """What an element's kind, and its names, make of the weights inside it."""
+    element = BY_ELEMENT if tag in AWAY or attributes and AWAY_ROLES & _roles(attributes) else 1.0
+    if not attributes or tag in ("html", "body", "main"):
+        return element, 1.0
+    names = _names(attributes)
+    if names & OTHERS:
+        return element * BY_OTHERS, 1.0
+    return element, BY_NAME if names & AROUND and not names & INSIDE and tag != "article" else 1.0
 
 
 def _tag_end(html: str, at: int, end: int, dead: set[int]) -> int:
@@ -91,11 +117,11 @@ def _tag_end(html: str, at: int, end: int, dead: set[int]) -> int:
 
 
 class Block:
-    __slots__ = ("path", "parts", "links", "zone", "away", "head", "heading", "para")
+    __slots__ = ("path", "parts", "links", "zone", "factor", "own", "head", "heading", "para")
 
     def __init__(self, place: Place):
-        self.path, self.zone, self.away, self.head, self.heading, self.para = place.path, place.zone, place.away, place.head, place.heading, place.para
-        self.parts, self.links = [], 0
+        self.path, self.zone, self.factor, self.head, self.heading, self.para = place.path, place.zone, place.element * place.named, place.head, place.heading, place.para
+        self.own, self.parts, self.links = place.own, [], 0
 
     def text(self) -> str:
         return " ".join("".join(self.parts).split())
@@ -104,10 +130,10 @@ class Block:
 class Place:
     """An open element and what holds inside it; paths are numbers, so that deep nesting costs no more than flat."""
 
-    __slots__ = ("tag", "path", "zone", "away", "head", "heading", "para", "link")
+    __slots__ = ("tag", "path", "zone", "element", "named", "own", "hidden", "head", "heading", "para", "link")
 
-    def __init__(self, tag: str = "", path: int = 0, zone: int = 0, away: bool = False, head: bool = False, heading: bool = False, para: bool = False, link: bool = False):
-        self.tag, self.path, self.zone, self.away, self.head, self.heading, self.para, self.link = tag, path, zone, away, head, heading, para, link
+    def __init__(self, tag: str = "", path: int = 0, zone: int = 0, element: float = 1.0, named: float = 1.0, own: float = 1.0, hidden: bool = False, head: bool = False, heading: bool = False, para: bool = False, link: bool = False):
+        self.tag, self.path, self.zone, self.element, self.named, self.own, self.hidden, self.head, self.heading, self.para, self.link = tag, path, zone, element, named, own, hidden, head, heading, para, link
 
 
 def blocks_of(html: str) -> list[Block]:
@@ -119,7 +145,7 @@ def blocks_of(html: str) -> list[Block]:
 
     def put(raw: str) -> None:
         nonlocal here
-        if not raw or here is None and not raw.strip():
+        if not raw or stack[-1].hidden or here is None and not raw.strip():
             return
         if here is None:
             here = Block(stack[-1])
@@ -165,49 +191,72 @@ def blocks_of(html: str) -> list[Block]:
             if tag in closers:
                 close(kind, SCOPES if kind != "tr" else TABLE)
         top = stack[-1]
-        away, zone = top.away or _away(tag, attributes), top.zone
-        if not zone and not away and (tag in ("article", "main") or "role" in attributes and _MAIN.search(attributes)):
+        hidden = top.hidden or bool(attributes) and _hidden(attributes)
+        element, named = _factors(tag, attributes)
+        zone, inner = top.zone, tag in ("article", "main") or "role" in attributes and bool(_MAIN.search(attributes))
+        own = top.own
+        if not zone and not hidden and inner:
             zones += 1
             zone = zones
-        path = top.path if tag in INLINE else paths.setdefault((top.path, tag), len(paths) + 1)
-        stack.append(Place(tag, path, zone, away, top.head or tag == "header" or "header" in _named(attributes), top.heading or tag in HEADINGS, top.para or tag == "p", top.link or tag == "a"))
+            if element < 1.0 and not AWAY_ROLES & _roles(attributes):  # its own names count unless it turns out to be the page's largest article
+                element, own = 1.0, element
+        # the names of what lies around an article say nothing about it
+        element, named = max(1e-6, top.element * element), 1.0 if inner else min(top.named, named)
+        path = top.path if tag in INLINE and (element, named) == (top.element, top.named) else paths.setdefault((top.path, tag, element, named, own), len(paths) + 1)
+        head = not inner and (top.head or tag == "header" or "header" in attributes and "header" in _names(attributes))
+        stack.append(Place(tag, path, zone, element, named, own, hidden, head, top.heading or tag in HEADINGS, top.para or tag == "p", top.link or tag == "a"))
         open_tags[tag] = open_tags.get(tag, 0) + 1
     put(_UNFINISHED.split(html[at:], maxsplit=1)[0])
     return out
 
 
-def content_blocks(blocks: list[Block], width: float = 1.0, factor: float = 0.35, inner: float = 0.3) -> list[str]:
-    """Texts of the blocks whose tag path weighs at least ``factor`` of the heaviest path; inside an article ``inner`` of its heaviest."""
-    usable = [(b, t) for b in blocks if (t := b.text()) and not b.away and (not b.head or b.zone and b.heading)]
-    by_zone: dict[int, int] = {}
-    for b, t in usable:
-        by_zone[b.zone] = by_zone.get(b.zone, 0) + len(t) - min(len(t), b.links)
-    inside = max((z for z in by_zone if z), key=lambda z: by_zone[z], default=0)
-    if inside and by_zone[inside] < 0.1 * by_zone.get(0, 0) and by_zone.get(0, 0) > 500:
-        inside = 0
-    if inside:
-        usable, factor = [(b, t) for b, t in usable if b.zone == inside], inner
-    sums: dict[tuple[int, bool], list[float]] = {}
-    for b, t in usable:
-        s = sums.setdefault((b.path, b.zone == inside), [0, 0, 0, 0])
+def path_weights(blocks: list[tuple[Block, str]], inside: int, width: float = 1.0) -> dict[tuple[int, bool, bool], float]:
+    """The weight of each path, by (path, whether in the zone ``inside``, whether in a page header)."""
+    sums: dict[tuple[int, bool, bool], list[float]] = {}
+    for b, t in blocks:
+        s = sums.setdefault(_key(b, inside), [0, 0, 0, 0, b.factor if b.zone == inside else b.factor * b.own])
         s[0] += 1
         s[1] += len(t)
         s[2] += len(_PUNCTUATION.findall(t))
         s[3] += min(len(t), b.links)
     # the two ratios of a path, text and punctuation by block, are fused with its share of plain text
-    fused = [math.log1p((text - link) / n) * (1 + math.log1p(marks / n)) * (1 - link / text) for n, text, marks, link in sums.values()]
+    fused = [math.log1p((text - link) / n) * (1 + math.log1p(marks / n)) * (1 - link / text) for n, text, marks, link, _ in sums.values()]
     # and smoothed over the paths that come before and after it
     nearby = [(d, math.exp(-d * d / (2 * width * width)) * (1.0 if d == 0 else 0.5)) for d in range(-2, 3)]
-    weight = {}
-    for i, key in enumerate(sums):
+    weights = {}
+    for i, (key, (*_, factor)) in enumerate(sums.items()):
         near = [(w, fused[i + d]) for d, w in nearby if 0 <= i + d < len(fused)]
-        weight[key] = sum(w * f for w, f in near) / sum(w for w, _ in near)
-    limit = factor * max(weight.values(), default=0.0)
+        weights[key] = factor * (BY_HEADER if key[2] else 1.0) * (BY_ZONE if inside and not key[1] else 1.0) * sum(w * f for w, f in near) / sum(w for w, _ in near)
+    return weights
+
+
+def _key(b: Block, inside: int) -> tuple[int, bool, bool]:
+    return b.path, b.zone == inside, b.head and not (b.zone and b.heading)
+
+
+def largest_zone(blocks: list[tuple[Block, str]]) -> int:
+    """The article or main element with the most plain text, 0 if there is none; what other authors wrote weighs less."""
+    by_zone: dict[int, float] = {}
+    for b, t in blocks:
+        if b.zone:
+            by_zone[b.zone] = by_zone.get(b.zone, 0.0) + b.factor * b.own * (len(t) - min(len(t), b.links))
+    return max(by_zone, key=lambda z: by_zone[z], default=0)
+
+
+def content_blocks(blocks: list[Block], width: float = 1.0, threshold: float = 0.3) -> list[str]:
+    """Texts of the blocks whose tag path weighs at least ``threshold`` of the heaviest path, and is not mostly links."""
+    usable = [(b, t) for b in blocks if (t := b.text())]
+    inside = largest_zone(usable)
+    weights = path_weights(usable, inside, width)
+    limit = threshold * max(weights.values(), default=0.0)
+    text, link = Counter(), Counter()
+    for b, t in usable:
+        text[_key(b, inside)] += len(t)
+        link[_key(b, inside)] += min(len(t), b.links)
 
     def chosen(b: Block, t: str) -> bool:
-        key = b.path, b.zone == inside
-        text, link = sums[key][1], sums[key][3]
-        return weight[key] >= limit and (link <= 0.5 * text or bool(inside) and b.para and b.links < len(t))
+        key = _key(b, inside)
+        return weights[key] >= limit and (2 * link[key] <= text[key] or key[1] and b.para and b.links < len(t))
 
     return [t for b, t in usable if chosen(b, t)]
 

@@ -443,6 +443,55 @@ def test_main_text(name):
     assert html_extract.main_text(html) == want
 
 
+PARAGRAPHS = "".join(f"<p>Paragraph {i} has words, commas, and a good deal of text; it goes on, and on. Then it ends.</p>" for i in range(4))
+BODY = " ".join(f"Paragraph {i} has words, commas, and a good deal of text; it goes on, and on. Then it ends." for i in range(4))
+AROUND = ("<nav><ul><li><a href=a>Home</a><li><a href=b>News</a></ul></nav><div class=ad>Buy this, and that. Now.</div>", "<div class='comments'><p>A reader says a thing, at some length, here; and more.</p></div><footer>All rights, reserved. Ever.</footer>")
+
+
+@pytest.mark.parametrize("wrapper", ["<article>{}</article>", "<div>{}</div>", "<div class='main-content has-sidebar'>{}</div>", "<div class='main-content has-sidebar'><article>{}</article></div>", "<div id='social-history'><article>{}</article></div>",
+                                     "<article class='related-topic'>{}</article>", "<main><div class='notice-board-history'>{}</div></main>", "<div role=main>{}</div>", "<table><tr><td>{}</td></tr></table>"])
+def test_articles_under_any_wrapper(wrapper):
+    page = f"<html><body>{AROUND[0]}{wrapper.format(PARAGRAPHS)}{AROUND[1]}</body></html>"
+    assert html_extract.main_text(page) == BODY
+
+
+def test_no_element_takes_formulas_along():
+    assert html_extract.main_text("<article><p>It holds that <math><mi>x</mi><mo>=</mo><mn>1</mn></math>, as <svg><text>shown</text></svg> here.</p></article>") == "It holds that x=1, as shown here."
+
+
+def plain_weights(blocks, inside):
+    """Each path's ratios by a scan of all blocks; smoothing by a sum over all paths."""
+    import math
+
+    keys = []
+    for b, _ in blocks:
+        if (k := html_extract._key(b, inside)) not in keys:
+            keys.append(k)
+    fused, factor = [], []
+    for k in keys:
+        own = [(b, t) for b, t in blocks if html_extract._key(b, inside) == k]
+        text, link = sum(len(t) for _, t in own), sum(min(len(t), b.links) for b, t in own)
+        marks = sum(t.count(c) for _, t in own for c in ".,;:!?。、，！？…»«")
+        fused.append(math.log(1 + (text - link) / len(own)) * (1 + math.log(1 + marks / len(own))) * (1 - link / text))
+        factor.append(own[0][0].factor * (1 if k[1] else own[0][0].own) * (0.25 if k[2] else 1) * (0.5 if inside and not k[1] else 1))
+    share = lambda d: 0 if abs(d) > 2 else 1 if d == 0 else 0.5 * math.exp(-d * d / 2)
+    return {k: factor[i] * sum(share(j - i) * f for j, f in enumerate(fused)) / sum(share(j - i) for j in range(len(keys))) for i, k in enumerate(keys)}
+
+
+def test_weights_equal_plain_ratios_and_the_threshold_decides(spark):
+    pages = [r["html"] for r in queries.table(spark, "/root/testdata/sf0.001", "pages").collect()][:30]
+    r = random.Random(6)
+    pages += ["".join(r.choice(["<div>", "</div>", "<p>", "<ul><li>", "</ul>", "<article>", "</article>", "<a href=x>", "</a>", "<div class=ad>", "<aside>", "</aside>", "<h2>", "</h2>", "some words, here. ", "more; "]) for _ in range(120)) for _ in range(60)]
+    for page in pages:
+        blocks = html_extract.blocks_of(page)
+        usable = [(b, t) for b in blocks if (t := b.text())]
+        inside = html_extract.largest_zone(usable)
+        weights, want = html_extract.path_weights(usable, inside), plain_weights(usable, inside)
+        assert weights.keys() == want.keys() and all(abs(weights[k] - want[k]) < 1e-9 for k in want)
+        sizes = [len(html_extract.content_blocks(blocks, threshold=t)) for t in (0.0, 0.3, 0.6, 0.9, 1.01)]
+        assert sizes == sorted(sizes, reverse=True) and sizes[-1] == 0
+
+
 def test_path_weights_decide_inside_an_article():
     body = "".join(f"<p>Paragraph {i} has words, commas, and a good deal of text; it goes on, and on, and on. Then it ends.</p>" for i in range(5))
     got = html_extract.main_text(f"<article><h1>A head line</h1>{body}<div>Words below it</div><section>Print</section><center>12 views</center><address>Top</address></article>")
