@@ -17,8 +17,8 @@ whole list. No list is cut short. A parity bitmap of each set, whose distance
 never exceeds the sets' difference, discards hopeless pairs before they are
 counted.
 
-A word is known by a 64-bit keyed hash (SipHash), a shingle by a 64-bit mix of its
-words' hashes, a set by 128 bits over its members. Two different shingles fall
+A word is known by a 64-bit hash into which its bytes are mixed eight at a time, a
+shingle by a 64-bit mix of its words' hashes, a set by 128 bits over its members. Two different shingles fall
 together once in 2^64 pairs; then an overlap is one too large.
 
 Nulls: a null text is empty, has no shingles and no links; a null doc_id is never
@@ -30,13 +30,13 @@ Empty tables give empty results. Extra columns are not read.
 
 from __future__ import annotations
 
+import hashlib
 import math
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -66,8 +66,11 @@ class JaccardParams:
 
 
 _PIECE = 1 << 18  # bytes of text that are hashed together
-_KEY = "jaccard-shingles"  # SipHash's key; 16 bytes
+_LONG = 64  # bytes of a word from which it is hashed by itself
 _SPACE = re.compile(rb"[ \t-\r]")
+_IS_SPACE = np.zeros(256, bool)
+_IS_SPACE[[9, 10, 11, 12, 13, 32]] = True
+_LOW_BYTES = np.array([(1 << 8 * k) - 1 for k in range(9)], np.uint64)
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -77,8 +80,28 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def _hashed(words: list[bytes]) -> np.ndarray:
-    return pd.util.hash_array(np.array(words, object), hash_key=_KEY, categorize=False) if words else np.empty(0, np.uint64)
+def word_hashes(text: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and hashes of the words of a lower-cased text: eight bytes at a time are mixed in, after the length.
+
+    Words of up to eight bytes cannot collide at one length; longer ones as random numbers do; the longest go through a library hash.
+    """
+    n, data = len(text), np.frombuffer(text + bytes(8), np.uint8)
+    solid = np.zeros(n + 2, np.int8)
+    np.logical_not(_IS_SPACE[data[:n]], out=solid[1:-1].view(bool))
+    edge = np.diff(solid)
+    starts = np.flatnonzero(edge == 1)
+    length = np.flatnonzero(edge == -1) - starts
+    eight = np.ndarray((n + 1,), "<u8", data, strides=(1,))
+    out = _mix(_mix(length.astype(np.uint64) * np.uint64(0xA0761D6478BD642F) + np.uint64(0x2545F4914F6CDD1D)) ^ (eight[starts] & _LOW_BYTES[np.minimum(length, 8)]))
+    at, rest = 8, np.flatnonzero((length > 8) & (length <= _LONG))
+    while len(rest):
+        part = eight[starts[rest] + at] & _LOW_BYTES[np.minimum(length[rest] - at, 8)]
+        out[rest] = _mix(out[rest] * np.uint64(0xE7037ED1A0B428DB) ^ part)
+        at += 8
+        rest = rest[length[rest] > at]
+    for i in np.flatnonzero(length > _LONG):
+        out[i] = int.from_bytes(hashlib.blake2b(text[starts[i]:starts[i] + length[i]], digest_size=8).digest(), "little")
+    return starts, out
 
 
 class Shingler:
@@ -87,48 +110,52 @@ class Shingler:
     def __init__(self, width: int):
         self.width = width
 
-    def words(self, text: bytes) -> Iterator[list[bytes]]:
-        """The words in order, A-Z lower-cased, a piece of the text at a time."""
-        at = 0
+    def words(self, text: bytes) -> np.ndarray:
+        """Hashes of the words in order, a piece of the text at a time."""
+        found, at = [np.empty(0, np.uint64)], 0
         while at < len(text):
             end = at + _PIECE
             if end < len(text):
                 space = _SPACE.search(text, end)
                 end = space.start() if space else len(text)
-            yield text[at:end].lower().split()  # of bytes: A-Z only, and white space as the contract has it
+            found.append(word_hashes(text[at:end].lower())[1])  # of bytes: A-Z only
             at = end
+        return np.concatenate(found)
 
     def sets(self, texts: pa.Array) -> Iterator[np.ndarray]:
         """For each text, its sorted distinct shingle hashes."""
-        held, counts, size = [], [], 0
+        held, size = [], 0
         for value in texts.cast(pa.large_binary()):
             text = value.as_py()
             if len(text) > _PIECE:
-                yield from self._together(held, counts)
-                held, counts, size = [], [], 0
-                hashes = np.concatenate([np.empty(0, np.uint64), *(_hashed(w) for w in self.words(text))])
-                yield self._set(hashes, self.shingles(hashes))
+                yield from self._together(held)
+                held, size = [], 0
+                words = self.words(text)
+                yield self._set(words, self.shingles(words))
                 continue
-            before = len(held)
-            for words in self.words(text):
-                held += words
-            counts.append(len(held) - before)
+            held.append(text)
             size += len(text)
             if size > _PIECE:
-                yield from self._together(held, counts)
-                held, counts, size = [], [], 0
-        yield from self._together(held, counts)
-
-    def _together(self, words: list[bytes], counts: list[int]) -> Iterator[np.ndarray]:
-        hashes, at = _hashed(words), 0
-        joined = self.shingles(hashes)
-        for n in counts:
-            yield self._set(hashes[at:at + n], joined[at:max(at, at + n - self.width + 1)])
-            at += n
+                yield from self._together(held)
+                held, size = [], 0
+        yield from self._together(held)
+
+    def _together(self, texts: list[bytes]) -> Iterator[np.ndarray]:
+        if not texts:
+            return
+        starts, words = word_hashes(b" ".join(texts).lower())
+        ends = np.cumsum([len(t) + 1 for t in texts])
+        bounds = np.searchsorted(starts, [0, *ends])
+        joined = self.shingles(words)
+        for a, b in zip(bounds[:-1], bounds[1:]):
+            yield self._set(words[a:b], joined[a:max(a, b - self.width + 1)])
 
     def _set(self, words: np.ndarray, joined: np.ndarray) -> np.ndarray:
         if len(words) >= self.width:
-            return np.unique(joined)
+            ordered = np.sort(joined)
+            fresh = np.ones(len(ordered), bool)
+            np.not_equal(ordered[1:], ordered[:-1], out=fresh[1:])
+            return ordered[fresh]
         return self.short(words) if len(words) else np.empty(0, np.uint64)
 
     def shingles(self, words: np.ndarray) -> np.ndarray:
@@ -148,9 +175,8 @@ class Shingler:
 
 
 def set_id(s: np.ndarray) -> tuple[int, int]:
-    """Two integers for a set, by a sum and a parity that do not depend on any order."""
-    a, b = np.add.reduce(_mix(s + np.uint64(0x1D8E4E27C47D124F))), np.bitwise_xor.reduce(_mix(s + np.uint64(0xEB44ACCAB455D165)))
-    ends = _mix(np.array([a, b], np.uint64) * np.uint64(3) + np.uint64(len(s))).view(np.int64)
+    """Two integers for a set: the sum and the parity of its members, which are evenly spread hashes themselves."""
+    ends = _mix(np.array([np.add.reduce(s), np.bitwise_xor.reduce(s)], np.uint64) * np.uint64(3) + np.uint64(len(s))).view(np.int64)
     return int(ends[0]), int(ends[1])
 
 
@@ -163,10 +189,10 @@ def parity_bitmap(s: np.ndarray) -> bytes:
 FOLD_WORDS = 16
 
 
-def parity_fold(s: np.ndarray) -> list[int]:
+def parity_fold(s: np.ndarray) -> np.ndarray:
     """The parity bitmap at a fixed width, as integers: for comparisons inside a join's condition."""
     bits = np.bincount((s >> np.uint64(20)).astype(np.int64) & (64 * FOLD_WORDS - 1), minlength=64 * FOLD_WORDS).astype(np.uint8) & 1
-    return np.packbits(bits, bitorder="little").view(np.int64).tolist()
+    return np.packbits(bits, bitorder="little").view(np.int64)
 
 
 def parity_distance(a: bytes, b: bytes) -> int:
@@ -269,6 +295,11 @@ def ranks(s: np.ndarray, order: Order) -> np.ndarray:
     return np.where(hashes[at] == s, rank[at], 0)
 
 
+def _lists(values: tuple[np.ndarray, ...]) -> pa.Array:
+    offsets = np.concatenate([[0], np.cumsum([len(v) for v in values])]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(values)))
+
+
 def _nodes(docs: DataFrame, order, params: JaccardParams) -> DataFrame:
     """(node, hi, lo, n, tokens, bitmap, fold) of each distinct set that can link with another; tokens: its prefix in the global order."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -288,8 +319,8 @@ def _nodes(docs: DataFrame, order, params: JaccardParams) -> DataFrame:
                     light = np.concatenate([light, s[heavy[np.argsort(r[heavy])[:keep - len(light)]]]])
                 rows.append((*key, size, light.view(np.int64), parity_bitmap(s), parity_fold(s)))
             if rows:
-                kinds = [pa.int64(), pa.int64(), pa.int32(), pa.list_(pa.int64()), pa.binary(), pa.list_(pa.int64())]
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], names=["hi", "lo", "n", "tokens", "bitmap", "fold"])
+                hi, lo, n, tokens, bitmap, fold = zip(*rows)
+                yield pa.RecordBatch.from_arrays([pa.array(hi, pa.int64()), pa.array(lo, pa.int64()), pa.array(n, pa.int32()), _lists(tokens), pa.array(bitmap, pa.binary()), _lists(fold)], names=["hi", "lo", "n", "tokens", "bitmap", "fold"])
 
     made = docs.select("text").mapInArrow(run, "hi long, lo long, n int, tokens array<long>, bitmap binary, fold array<long>")
     return made.dropDuplicates(["hi", "lo"]).withColumn("node", F.monotonically_increasing_id())
@@ -436,14 +467,16 @@ def components(links: DataFrame, tables: Scratch) -> DataFrame:
 def _across(live: DataFrame, nodes: DataFrame, found: DataFrame, tables: Scratch, params: JaccardParams) -> DataFrame:
     """Pairs (a, na, b, nb) of sets in different components that share a prefix shingle, as far as sizes, places and folded bitmaps allow.
 
-    In each list only sets outside the hub's component meet the others. A list is dealt into blocks by its
-    length and into bands of size of which only neighbours can link: its keys grow with it, not its tasks.
+    Pairs with a list's hub have been looked at, so lists of two are done. Of the others' members only those
+    outside the hub's component meet the rest. A list is dealt into blocks by its length and into bands of
+    size of which only neighbours can link: its keys grow with it, not its tasks.
     """
     p = params.percent
-    named = tables.put(live.join(found, "node", "left").select("token", "node", "n", "pos", "hub", "m", F.coalesce("root", "node").alias("root")))
-    mixed = named.groupBy("token").agg(F.min("root").alias("_low"), F.max("root").alias("_high")).where("_low <> _high").select("token")
+    named = tables.put(live.where("m > 2").join(found, "node", "left").select("token", "node", "n", "pos", "hub", "m", F.coalesce("root", "node").alias("root")))
+    others = named.where("node <> hub")
+    mixed = others.groupBy("token").agg(F.min("root").alias("_low"), F.max("root").alias("_high")).where("_low <> _high").select("token")
     homes = named.where("node = hub").select("token", F.col("root").alias("home")).join(mixed, "token")
-    rest = tables.put(named.join(homes, "token").join(nodes.select("node", "fold"), "node"))
+    rest = tables.put(others.join(homes, "token").join(nodes.select("node", "fold"), "node"))
     band = F.floor(F.log(F.col("n").cast("double")) * (0.999 / math.log(100 / p))).cast("int")  # neighbours: below one band apart, rounding included
     blocks = F.ceil(F.col("m") / params.block).cast("int")
     side = lambda df, s: df.select("token", "_band", "_block", *[F.col(c).alias(f"{c}_{s}") for c in ("node", "n", "pos", "root", "fold")])

@@ -208,8 +208,11 @@ def test_words_are_those_of_the_contract():
     shingler = jaccard.Shingler(2)
     for t, got in zip(texts, shingler.sets(pa.array(texts))):
         w = re.findall(r"[^\x20\x09-\x0D]+", t.translate({c: c + 32 for c in range(65, 91)}))
-        assert [x.decode() for part in shingler.words(t.encode()) for x in part] == w
+        hashes = shingler.words(t.encode())
+        assert len(hashes) == len(w) and len(set(hashes.tolist())) == len(set(w)) and all((a == b) == (x == y) for a, x in zip(hashes, w) for b, y in zip(hashes, w))
         assert len(got) == (len({tuple(w[i:i + 2]) for i in range(len(w) - 1)}) if len(w) >= 2 else min(1, len(w)))
+    many = ["a" * k + c + "b" * (n - k) for n in (1, 7, 8, 9, 15, 16, 17, 63, 64, 65, 200) for k in range(n + 1) for c in "xy"]
+    assert len(set(shingler.words(" ".join(many).encode()).tolist())) == len(set(many))
     long = " ".join(f"w{i}" for i in range(200_000))
     assert len(next(shingler.sets(pa.array([long])))) == 199_999
 
@@ -232,7 +235,7 @@ def test_parity_never_exceeds_the_difference():
         b = np.unique(np.concatenate([a[r.random(len(a)) < 0.9], r.integers(0, 2**63, r.integers(0, 40)).astype(np.uint64)]))
         true = len(np.setxor1d(a, b))
         assert jaccard.parity_distance(jaccard.parity_bitmap(a), jaccard.parity_bitmap(b)) <= true
-        fold = sum(bin((x ^ y) & (2**64 - 1)).count("1") for x, y in zip(jaccard.parity_fold(a), jaccard.parity_fold(b)))
+        fold = int(np.bitwise_count((jaccard.parity_fold(a) ^ jaccard.parity_fold(b)).view(np.uint64)).sum())
         assert fold <= true
 
 
