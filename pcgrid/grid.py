@@ -109,11 +109,11 @@ class GridSpec:
         return (F.shiftright(cj, self.tile_shift) * self.tiles_across + F.shiftright(ci, self.tile_shift)).cast("int")
 
     # -- the same on the driver
-    def column(self, x: int) -> int:
-        return min(max(x - self.domain.x0, 0), self.domain.width - 1) * self.nx // self.domain.width
+    def column(self, x: float) -> int:
+        return min(max(math.floor(x) - self.domain.x0, 0), self.domain.width - 1) * self.nx // self.domain.width
 
-    def row(self, y: int) -> int:
-        return min(max(y - self.domain.y0, 0), self.domain.height - 1) * self.ny // self.domain.height
+    def row(self, y: float) -> int:
+        return min(max(math.floor(y) - self.domain.y0, 0), self.domain.height - 1) * self.ny // self.domain.height
 
     def x_start(self, i: int) -> int:
         return self.domain.x0 - (-i * self.domain.width // self.nx)
@@ -121,16 +121,28 @@ class GridSpec:
     def y_start(self, j: int) -> int:
         return self.domain.y0 - (-j * self.domain.height // self.ny)
 
+    def x_end(self, i: int) -> int:
+        """A bound of the coordinates in column ``i``: the largest one of whole numbers, of fractions the next column's start (the domain's end for the last)."""
+        if self.fractional:
+            return self.domain.x1 if i == self.nx - 1 else self.x_start(i + 1)
+        return self.x_start(i + 1) - 1
+
+    def y_end(self, j: int) -> int:
+        if self.fractional:
+            return self.domain.y1 if j == self.ny - 1 else self.y_start(j + 1)
+        return self.y_start(j + 1) - 1
+
     def extent(self, ci: int, cj: int) -> Window4:
-        return Window4(self.x_start(ci), self.y_start(cj), self.x_start(ci + 1) - 1, self.y_start(cj + 1) - 1)
+        return Window4(self.x_start(ci), self.y_start(cj), self.x_end(ci), self.y_end(cj))
 
     def to_json(self) -> str:
-        return json.dumps(asdict(self))
+        return json.dumps(asdict(self) | {"fractional": self.fractional})
 
-    @classmethod
-    def from_json(cls, text: str) -> GridSpec:
+    @staticmethod
+    def from_json(text: str) -> GridSpec:
         raw = json.loads(text)
-        return cls(Domain(**raw.pop("domain")), **raw)
+        kind = FractionalGridSpec if raw.pop("fractional", False) else GridSpec
+        return kind(Domain(**raw.pop("domain")), **raw)
 
 
 class FractionalGridSpec(GridSpec):
@@ -158,9 +170,9 @@ def classify(spec: GridSpec, w: Window4) -> tuple[CellRange, CellRange]:
     if over.empty:
         return over, over
     ci0 = over.ci0 if spec.x_start(over.ci0) >= w.xmin else over.ci0 + 1
-    ci1 = over.ci1 if spec.x_start(over.ci1 + 1) - 1 <= w.xmax else over.ci1 - 1
+    ci1 = over.ci1 if spec.x_end(over.ci1) <= w.xmax else over.ci1 - 1
     cj0 = over.cj0 if spec.y_start(over.cj0) >= w.ymin else over.cj0 + 1
-    cj1 = over.cj1 if spec.y_start(over.cj1 + 1) - 1 <= w.ymax else over.cj1 - 1
+    cj1 = over.cj1 if spec.y_end(over.cj1) <= w.ymax else over.cj1 - 1
     return over, CellRange(ci0, ci1, cj0, cj1)
 
 

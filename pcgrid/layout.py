@@ -2,13 +2,13 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .grid import CellRange, GridSpec, cell_code, domain_of, with_cell
-from .model import Window4
+from .grid import GridSpec, cell_code, domain_of, with_cell
+from .model import Window4, div
 
 CELL_COLUMNS = ("ci", "cj", "cell")
 
@@ -24,11 +24,24 @@ class GridIndex:
 
     def positions(self) -> DataFrame:
         """(cell, pos, oid): the oid array with its positions, numbered inside cells from the directory's first position."""
-        own = Window.partitionBy("cell").orderBy("oid")
-        ranked = self.cell_oid.select("cell", "oid", (F.row_number().over(own) - 1).alias("_k"))
+        ranked = numbered_in_cells(self.cell_oid.select("cell", "oid"))
         return ranked.join(self.directory.select("cell", "first_pos"), "cell").select("cell", (F.col("first_pos") + F.col("_k")).alias("pos"), "oid")
 
 
+def numbered_in_cells(df: DataFrame, splits: int = 4_096) -> DataFrame:
+    """``df`` (cell, oid, ...) with ``_k``, the place of the oid in its cell from 0.
+
+    Oids are cut into ``splits`` ranges and numbered by cell and range, so that a hot cell is
+    that many tasks' work; the ranges' counts, at most ``splits`` a cell, give the starts.
+    """
+    last = df.agg(F.max("oid")).first()[0] or 0
+    parted = df.withColumn("_range", div(F.col("oid"), F.lit(max(1, -(-(last + 1) // splits))).cast("long")))
+    before = Window.partitionBy("cell").orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)
+    starts = parted.groupBy("cell", "_range").agg(F.count(F.lit(1)).alias("_n")).select("cell", "_range", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_start"))
+    inside = F.row_number().over(Window.partitionBy("cell", "_range").orderBy("oid")) - 1
+    return parted.withColumn("_in", inside).join(starts, ["cell", "_range"]).select(*df.columns, (F.col("_start") + F.col("_in")).alias("_k"))
+
+
 @dataclass
 class ClusteredIndex:
     """The clustered index: the points themselves in cell order, by tile folders; the files' min and max serve as the local directory."""
@@ -60,7 +73,12 @@ def _with_first(cells: DataFrame) -> DataFrame:
 
 
 def build_grid(pc: DataFrame, spec: GridSpec) -> GridIndex:
-    """Directory and cell-ordered oids; the points stay as they are."""
+    """Directory and cell-ordered oids; the points stay as they are, and must lie in the grid's domain."""
+    require_inside(pc, spec)
+    return _grid(pc, spec)
+
+
+def _grid(pc: DataFrame, spec: GridSpec) -> GridIndex:
     celled = with_cell(pc, spec)
     oids = celled.select("cell", "ci", "cj", "oid").repartitionByRange("cell").sortWithinPartitions("cell", "oid")
     return GridIndex(spec, directory(celled, spec), oids, pc)
@@ -74,22 +92,31 @@ def clustered(pc: DataFrame, spec: GridSpec, order: str = "row") -> DataFrame:
 
 
 def write_grid(pc: DataFrame, spec: GridSpec, path: str) -> None:
-    """The default index as tables: points, cell_oid, directory, manifest."""
-    index = build_grid(pc, spec)
+    """The default index as tables: points, cell_oid, directory, manifest. Points outside the grid's domain are refused."""
+    index = _grid(pc, spec)
     pc.write.parquet(f"{path}/points")
     index.cell_oid.write.parquet(f"{path}/cell_oid")
     index.directory.write.parquet(f"{path}/directory")
+    _require_extents(pc.sparkSession.read.parquet(f"{path}/directory"), spec)
     _write_manifest(pc.sparkSession, spec, path)
 
 
 def write_clustered(pc: DataFrame, spec: GridSpec, path: str, order: str = "row", compression: str = "zstd") -> None:
-    """The clustered index as tables. Sorted cell columns shrink to runs in the file; the directory is counted from the written points."""
+    """The clustered index as tables. Sorted cell columns shrink to runs in the file; the directory is counted from the written points. Points outside the grid's domain are refused."""
     clustered(pc, spec, order).write.option("compression", compression).partitionBy("tile").parquet(f"{path}/points")
     written = pc.sparkSession.read.parquet(f"{path}/points")
     directory(written, spec).write.parquet(f"{path}/directory")
+    _require_extents(pc.sparkSession.read.parquet(f"{path}/directory"), spec)
     _write_manifest(pc.sparkSession, spec, path)
 
 
+def _require_extents(cells: DataFrame, spec: GridSpec) -> None:
+    """The guard of a build, from the extents that the directory has measured: an index without a manifest cannot be read."""
+    d, r = spec.domain, cells.agg(F.min("xlo"), F.max("xhi"), F.min("ylo"), F.max("yhi")).first()
+    if r[0] is not None and not (d.x0 <= r[0] and r[1] <= d.x1 and d.y0 <= r[2] and r[3] <= d.y1):
+        raise ValueError(f"points reach {tuple(r)}, outside the grid's domain {d}; rim cells would count as covered by windows around it")
+
+
 def _write_manifest(spark: SparkSession, spec: GridSpec, path: str) -> None:
     spark.createDataFrame([(spec.to_json(),)], "spec string").coalesce(1).write.mode("overwrite").parquet(f"{path}/manifest")
 
@@ -150,11 +177,12 @@ def index_rects(rects: DataFrame, spec: GridSpec, max_cells: int | None = None)
     if max_cells is not None:
         held = held.where((F.col("_i1") - F.col("_i0") + 1).cast("long") * (F.col("_j1") - F.col("_j0") + 1) <= max_cells)
     cells = held.withColumn("ci", F.explode(F.sequence("_i0", "_i1"))).withColumn("cj", F.explode(F.sequence("_j0", "_j1")))
+    # a cell's bounds as GridSpec.x_start and x_end have them
     x = lambda i: F.lit(d.x0).cast("long") + _ceil_div(i.cast("long") * d.width, spec.nx)
     y = lambda j: F.lit(d.y0).cast("long") + _ceil_div(j.cast("long") * d.height, spec.ny)
     ci, cj = F.col("ci"), F.col("cj")
-    # a cell on the rim also holds points clamped into it, so it counts as covered only for points that are in the domain: all of ours are
-    covered = (x(ci) >= F.col("xmin")) & (x(ci + 1) - 1 <= F.col("xmax")) & (y(cj) >= F.col("ymin")) & (y(cj + 1) - 1 <= F.col("ymax"))
+    end = lambda of, k, n, last: F.when(k == n - 1, F.lit(last).cast("long")).otherwise(of(k + 1)) if spec.fractional else of(k + 1) - 1
+    covered = (x(ci) >= F.col("xmin")) & (end(x, ci, spec.nx, d.x1) <= F.col("xmax")) & (y(cj) >= F.col("ymin")) & (end(y, cj, spec.ny, d.y1) <= F.col("ymax"))
     return cells.select("rid", (cj.cast("long") * spec.nx + ci).alias("cell"), covered.alias("covered"), "xmin", "ymin", "xmax", "ymax")
 
 
@@ -162,16 +190,39 @@ def _ceil_div(a: Column, b: int) -> Column:
     return F.call_function("div", a + (b - 1), F.lit(b).cast("long"))
 
 
+def cells_of(spec: GridSpec) -> Column:
+    """How many cells a rectangle overlaps, by arithmetic; 0 for one that is inverted or outside the domain."""
+    d, c = spec.domain, F.col
+    i = spec.column_of(c("xmax")) - spec.column_of(c("xmin")) + 1
+    j = spec.row_of(c("ymax")) - spec.row_of(c("ymin")) + 1
+    held = (c("xmin") <= c("xmax")) & (c("ymin") <= c("ymax")) & (c("xmax") >= d.x0) & (c("xmin") <= d.x1) & (c("ymax") >= d.y0) & (c("ymin") <= d.y1)
+    return F.when(held, i.cast("long") * j).otherwise(F.lit(0).cast("long"))
+
+
+def gridded_size(rects: DataFrame, spec: GridSpec) -> tuple[int, int]:
+    """(rows that gridding the rectangles makes, most rows of one), without making them."""
+    cells = cells_of(spec)
+    total, most = rects.agg(F.sum(cells), F.max(cells)).first()
+    return int(total or 0), int(most or 0)
+
+
 def oversized(rects: DataFrame, spec: GridSpec, max_cells: int) -> DataFrame:
     """Rectangles over more than ``max_cells`` cells: they are gridded by tiles instead."""
-    i = spec.column_of(F.col("xmax")) - spec.column_of(F.col("xmin")) + 1
-    j = spec.row_of(F.col("ymax")) - spec.row_of(F.col("ymin")) + 1
-    return rects.where((F.col("xmin") <= F.col("xmax")) & (F.col("ymin") <= F.col("ymax")) & (i.cast("long") * j > max_cells))
+    return rects.where(cells_of(spec) > max_cells)
 
 
 def coarse(spec: GridSpec) -> GridSpec:
     """The grid whose cells are about the tiles of ``spec``."""
-    return GridSpec(spec.domain, max(1, spec.nx >> spec.tile_shift), max(1, spec.ny >> spec.tile_shift), spec.tile_shift)
+    shift = max(1, spec.tile_shift)
+    return replace(spec, nx=max(1, spec.nx >> shift), ny=max(1, spec.ny >> shift))
+
+
+def levels(spec: GridSpec) -> list[GridSpec]:
+    """``spec`` and ever coarser grids, down to one cell."""
+    out = [spec]
+    while out[-1].cells > 1:
+        out.append(coarse(out[-1]))
+    return out
 
 
 def build_blocks(pc: DataFrame, spec: GridSpec, points_per_block: int = 1024) -> DataFrame:
@@ -179,8 +230,7 @@ def build_blocks(pc: DataFrame, spec: GridSpec, points_per_block: int = 1024) ->
 
     A cell is cut into blocks of a bounded number of points before they are gathered.
     """
-    own = Window.partitionBy("cell").orderBy("oid")
-    ranked = with_cell(pc.select("oid", "x", "y"), spec).withColumn("block", F.call_function("div", (F.row_number().over(own) - 1).cast("long"), F.lit(points_per_block).cast("long")))
+    ranked = numbered_in_cells(with_cell(pc.select("oid", "x", "y"), spec)).withColumn("block", div(F.col("_k"), F.lit(points_per_block).cast("long")))
     return ranked.groupBy("cell", "block").agg(F.min("x").alias("xlo"), F.max("x").alias("xhi"), F.min("y").alias("ylo"), F.max("y").alias("yhi"), F.sort_array(F.collect_list(F.struct("oid", "x", "y"))).alias("pts"))
 
 
@@ -188,8 +238,3 @@ def blocks_in(blocks: DataFrame, w: Window4) -> DataFrame:
     """(oid, x, y) of the points in the window: blocks by their extent, then points."""
     met = blocks.where((F.col("xlo") <= w.xmax) & (F.col("xhi") >= w.xmin) & (F.col("ylo") <= w.ymax) & (F.col("yhi") >= w.ymin))
     return met.select(F.inline("pts")).where(F.col("x").between(w.xmin, w.xmax) & F.col("y").between(w.ymin, w.ymax))
-
-
-def runs(r: CellRange, nx: int) -> list[tuple[int, int]]:
-    """Runs of consecutive cell numbers of a range, one a grid row."""
-    return [] if r.empty else [(j * nx + r.ci0, j * nx + r.ci1) for j in range(r.cj0, r.cj1 + 1)]

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from dataclasses import replace
 
 import numpy as np
 import pandas as pd
@@ -13,13 +13,19 @@ from pyspark.sql import functions as F
 from .. import storage
 from ..functions import predicates as P
 from ..grid import GridSpec, classify, tiles_in
-from ..layout import ClusteredIndex, GridIndex, coarse, index_rects, oversized
+from ..layout import ClusteredIndex, GridIndex, cells_of, gridded_size, index_rects, levels
 from ..model import Window4
+from ..plans import parallel
 
 cloudpickle.register_pickle_by_value(__import__(__name__, fromlist=["_"]))
 
 #: Rows of gridded rectangles that may be broadcast, some 10 MB; beyond them the join shuffles.
 BROADCAST_ROWS = 250_000
+#: Cells of one rectangle from which it is gridded coarser.
+MOST_CELLS = 4_096
+#: Points of a cell that one task of a shuffled join may get; cells above it are salted, at most so many of them.
+HOT_POINTS = 1_000_000
+MOST_HOT = 100_000
 STRATEGIES = ("auto", "broadcast", "merge", "shuffle_hash", "none")
 _X = "x >= xmin AND x <= xmax"
 _Y = "y >= ymin AND y <= ymax"
@@ -30,32 +36,63 @@ def brute_join(pc: DataFrame, rects: DataFrame, boundary: str = "closed") -> Dat
     return pc.alias("p").join(rects.alias("r"), P.in_rect(boundary, "p.", "r.")).select("rid", "oid")
 
 
-def _sized(rc: DataFrame, strategy: str) -> DataFrame:
-    """``rc`` with the hint of the strategy; a broadcast only behind a check of its rows."""
+def _sized(rc: DataFrame, strategy: str, rows: int | None = None) -> DataFrame:
+    """``rc`` with the hint of the strategy; a broadcast only behind a check of its rows, counted here where ``rows`` is not given."""
     if strategy not in STRATEGIES:
         raise ValueError(f"{strategy}: not one of {STRATEGIES}")
     if strategy in ("auto", "broadcast"):
-        return F.broadcast(rc) if storage.within_rows(rc, BROADCAST_ROWS) else rc.hint("merge")
+        small = storage.within_rows(rc, BROADCAST_ROWS) if rows is None else rows <= BROADCAST_ROWS
+        return F.broadcast(rc) if small else rc.hint("merge")
     return rc if strategy == "none" else rc.hint(strategy)
 
 
-def _pairs(points: DataFrame, rc: DataFrame, strategy: str, style: str, skip_covered: bool, how: str = "inner") -> DataFrame:
-    """Points (with x, y) joined to gridded rectangles on the cell."""
+def hot_cells(directory: DataFrame, most_points: int = HOT_POINTS) -> DataFrame | None:
+    """(cell, salts) of the cells with more points than a task should get, None if there is none. At most ``MOST_HOT`` rows: the limit rises with the cloud."""
+    total = directory.agg(F.sum("n")).first()[0] or 0
+    limit = max(most_points, total // MOST_HOT)
+    hot = directory.where(F.col("n") > limit).select("cell", F.ceil(F.col("n") / limit).cast("int").alias("salts"))
+    return None if hot.isEmpty() else hot
+
+
+def _salted(points: DataFrame, rc: DataFrame, directory: DataFrame | None, salts: int | str) -> tuple[DataFrame, DataFrame]:
+    """Both sides with ``_salt``, as far as salts are wanted: a number for all cells, or 'auto' for those that the directory knows to be hot."""
+    hot = hot_cells(directory) if salts == "auto" and directory is not None else None
+    if hot is not None:
+        known = F.broadcast(hot)
+        points = points.join(known, "cell", "left").withColumn("_salt", F.coalesce(F.pmod("oid", F.col("salts")), F.lit(0)).cast("int")).drop("salts")
+        rc = rc.join(known, "cell", "left").withColumn("_salt", F.explode(F.sequence(F.lit(0), F.coalesce("salts", F.lit(1)) - 1))).drop("salts")
+    elif isinstance(salts, int) and salts > 1:
+        points = points.withColumn("_salt", F.pmod("oid", F.lit(salts)).cast("int"))
+        rc = rc.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    return points, rc
+
+
+def _pairs(points: DataFrame, rc: DataFrame, strategy: str, style: str, skip_covered: bool, how: str = "inner", rows: int | None = None,
+           directory: DataFrame | None = None, salts: int | str = 1) -> DataFrame:
+    """Points (with x, y) joined to gridded rectangles on the cell, and on a salt where a cell is hot and the join shuffles."""
     test = f"({_X}) AND ({_Y})"
-    rc = _sized(rc, strategy)
+    if strategy in ("auto", "broadcast") and rows is not None and rows <= BROADCAST_ROWS:
+        salts = 1
+    points, rc = _salted(points, rc, directory, salts)
+    rc = _sized(rc, strategy, rows)
+    same = points["cell"] == rc["cell"]
+    if "_salt" in points.columns:
+        same = same & (points["_salt"] == rc["_salt"])
     if style == "candidates":
         x_test = f"covered OR ({_X})" if skip_covered else _X
         y_test = f"covered OR ({_Y})" if skip_covered else _Y
-        return points.join(rc, (points["cell"] == rc["cell"]) & F.expr(x_test)).where(y_test)
+        return points.join(rc, same & F.expr(x_test)).where(y_test)
     if style != "conjunct":
         raise ValueError(style)
-    return points.join(rc, (points["cell"] == rc["cell"]) & F.expr(f"covered OR ({test})" if skip_covered else test), how)
+    return points.join(rc, same & F.expr(f"covered OR ({test})" if skip_covered else test), how)
 
 
-def _default_pairs(index: GridIndex, rc: DataFrame, strategy: str, skip_covered: bool) -> DataFrame:
+def _default_pairs(index: GridIndex, rc: DataFrame, strategy: str, skip_covered: bool, rows: int | None = None, salts: int | str = 1) -> DataFrame:
     """Oids of shared cells; covered ones are pairs as they are, for the others x is fetched and tested, then y for what is left."""
-    rc = _sized(rc, strategy)
-    met = index.cell_oid.select("cell", "oid").join(rc, "cell")
+    if strategy in ("auto", "broadcast") and rows is not None and rows <= BROADCAST_ROWS:
+        salts = 1
+    oids, rc = _salted(index.cell_oid.select("cell", "oid"), rc, index.directory, salts)
+    met = oids.join(_sized(rc, strategy, rows), ["cell", "_salt"] if "_salt" in oids.columns else ["cell"])
     free = met.where("covered").select("rid", "oid") if skip_covered else None
     border = met.where("NOT covered") if skip_covered else met
     after_x = border.join(index.points.select("oid", "x"), "oid").where(_X)
@@ -64,60 +101,104 @@ def _default_pairs(index: GridIndex, rc: DataFrame, strategy: str, skip_covered:
 
 
 def index_probe_join(index: GridIndex | ClusteredIndex, rects: DataFrame, strategy: str = "auto", style: str = "conjunct",
-                     skip_covered: bool = True, prune_rects: int = 0) -> DataFrame:
+                     skip_covered: bool = True, prune_rects: int = 0, chunks: int | None = None, by: str = "even") -> DataFrame:
     """(rid, oid) by probing the point index with each rectangle's cells.
 
-    Points stream past a hash table of the rectangles' cells. For up to ``prune_rects`` rectangles the
-    driver pushes the tiles they touch to the scan instead, so that only those are read.
+    Points stream past a hash table of the rectangles' cells; where that is too large to be broadcast the
+    join shuffles, and cells that the directory knows to be hot are salted. Collections with a rectangle
+    over more than ``MOST_CELLS`` cells go by several levels. For up to ``prune_rects`` rectangles the
+    driver pushes the tiles they touch to the scan instead, so that only those are read. ``chunks`` divides
+    the rectangles, evenly or ``by`` "area", into so many probes of their own; nothing passes between them.
     """
-    rc = index_rects(rects, index.spec)
+    if chunks is not None:
+        split = {"even": parallel.split_even, "area": parallel.split_by_area}[by]
+        dealt = storage.stored(split(rects, chunks), "chunks")
+        return _all([index_probe_join(index, dealt.where(F.col("chunk") == k).drop("chunk"), strategy, style, skip_covered, prune_rects) for k in range(chunks)])
+    rows, widest = gridded_size(rects, index.spec)
     if isinstance(index, GridIndex):
-        return _default_pairs(index, rc, strategy, skip_covered)
+        return _default_pairs(index, index_rects(rects, index.spec), strategy, skip_covered, rows, "auto")
+    if widest > MOST_CELLS:
+        return two_level_join(index, rects, MOST_CELLS, strategy)
+    rc = index_rects(rects, index.spec)
     points = index.points
     if prune_rects and storage.within_rows(rects, prune_rects):
         tiles: set[int] = set()
         for r in rects.collect():
             tiles.update(tiles_in(index.spec, classify(index.spec, Window4(r["xmin"], r["ymin"], r["xmax"], r["ymax"]))[0]))
         points = points.where(F.col("tile").isin(sorted(tiles)))
-    return _pairs(points.select("cell", "oid", "x", "y"), rc, strategy, style, skip_covered).select("rid", "oid")
+    return _pairs(points.select("cell", "oid", "x", "y"), rc, strategy, style, skip_covered, rows=rows, directory=index.directory, salts="auto").select("rid", "oid")
+
+
+def _all(parts: list[DataFrame]) -> DataFrame:
+    out = parts[0]
+    for part in parts[1:]:
+        out = out.unionAll(part)
+    return out
 
 
 def cell_merge_join(index: GridIndex | ClusteredIndex, rect_cells: DataFrame, rect_spec: GridSpec, rects: DataFrame | None = None,
-                    strategy: str = "merge", style: str = "conjunct", skip_covered: bool = True, salts: int = 1) -> DataFrame:
+                    strategy: str = "merge", style: str = "conjunct", skip_covered: bool = True, salts: int | str = 1, chunks: int | None = None) -> DataFrame:
     """(rid, oid) by bringing equal cells of points and rectangles together.
 
     Both sides must share one grid; a rectangle side on another grid is gridded again if ``rects`` is
     given. A point lies in one cell only, so no pair comes twice. ``salts`` spreads the points of a hot
-    cell over as many tasks, at the cost of as many copies of the cell's rectangles.
+    cell over as many tasks, at the cost of as many copies of the cell's rectangles; "auto" takes them
+    from the directory. ``chunks`` divides the cells into so many even runs, each merged by itself from
+    the tiles and row groups that hold it.
     """
     if rect_spec != index.spec:
         if rects is None:
             raise ValueError("the sides are on different grids")
         rect_cells = index_rects(rects, index.spec)
+    if chunks is not None:
+        return _all([_merged(_part(index, run), rect_cells.where(F.col("cell").between(*run)), strategy, style, skip_covered, salts) for run in parallel.cell_runs(index.spec, chunks)])
+    return _merged(index, rect_cells, strategy, style, skip_covered, salts)
+
+
+def _merged(index: GridIndex | ClusteredIndex, rect_cells: DataFrame, strategy: str, style: str, skip_covered: bool, salts: int | str) -> DataFrame:
     if isinstance(index, GridIndex):
-        return _default_pairs(index, rect_cells, strategy, skip_covered)
-    points = index.points.select("cell", "oid", "x", "y")
-    if salts > 1:
-        # the salt joins the key: two keys become one number
-        points = points.withColumn("cell", F.col("cell") * salts + F.pmod("oid", F.lit(salts)))
-        spread = rect_cells.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
-        rect_cells = spread.withColumn("cell", F.col("cell") * salts + F.col("_salt")).drop("_salt")
-    return _pairs(points, rect_cells, strategy, style, skip_covered).select("rid", "oid")
+        return _default_pairs(index, rect_cells, strategy, skip_covered, salts=salts)
+    return _pairs(index.points.select("cell", "oid", "x", "y"), rect_cells, strategy, style, skip_covered, directory=index.directory if salts == "auto" else None, salts=salts).select("rid", "oid")
+
+
+def _part(index: GridIndex | ClusteredIndex, run: tuple[int, int]) -> GridIndex | ClusteredIndex:
+    """The index's cells of a run; of a clustered one only the tiles in whose rows the run lies."""
+    inside = F.col("cell").between(*run)
+    if isinstance(index, GridIndex):
+        return replace(index, directory=index.directory.where(inside), cell_oid=index.cell_oid.where(inside))
+    spec = index.spec
+    first, last = (cell // spec.nx >> spec.tile_shift for cell in run)
+    tiles = F.col("tile").between(first * spec.tiles_across, (last + 1) * spec.tiles_across - 1) if "tile" in index.points.columns else F.lit(True)
+    return replace(index, points=index.points.where(tiles & inside), directory=index.directory.where(inside))
 
 
 def two_level_join(index: ClusteredIndex, rects: DataFrame, max_cells: int = 256, strategy: str = "auto") -> DataFrame:
-    """As the probe, with rectangles over more than ``max_cells`` cells gridded by tiles, which bounds the rows made per rectangle."""
-    small = _pairs(index.points.select("cell", "oid", "x", "y"), index_rects(rects, index.spec, max_cells), strategy, "conjunct", True).select("rid", "oid")
-    wide = coarse(index.spec)
-    celled = index.points.select("oid", "x", "y").withColumn("cell", wide.cell_of(F.col("x"), F.col("y")))
-    large = _pairs(celled, index_rects(oversized(rects, index.spec, max_cells), wide), strategy, "conjunct", True).select("rid", "oid")
-    return small.unionAll(large)
+    """As the probe, with each rectangle on the finest of ever coarser grids on which it overlaps at most ``max_cells`` cells: that bounds the rows made per rectangle."""
+    grids = levels(index.spec)
+    level = F.lit(len(grids) - 1)
+    for k in reversed(range(len(grids) - 1)):
+        level = F.when(cells_of(grids[k]) <= max_cells, F.lit(k)).otherwise(level)
+    sizes = {r["level"]: r["cells"] for r in _levelled(rects, level, grids).groupBy("level").agg(F.sum("cells").alias("cells")).collect()}
+    parts = []
+    for k, rows in sorted(sizes.items()) or [(0, 0)]:
+        points = index.points.select("oid", "x", "y", "cell") if k == 0 else index.points.select("oid", "x", "y", grids[k].cell_of(F.col("x"), F.col("y")).alias("cell"))
+        own = index_rects(rects.where(level == k), grids[k])
+        parts.append(_pairs(points, own, strategy, "conjunct", True, rows=rows, directory=index.directory if k == 0 else None, salts="auto" if k == 0 else 1).select("rid", "oid"))
+    return _all(parts)
+
+
+def _levelled(rects: DataFrame, level: Column, grids: list[GridSpec]) -> DataFrame:
+    """(level, cells) of each rectangle."""
+    cells = F.lit(0).cast("long")
+    for k, grid in enumerate(grids):
+        cells = F.when(level == k, cells_of(grid)).otherwise(cells)
+    return rects.select(level.alias("level"), cells.alias("cells"))
 
 
 def points_in_any(index: ClusteredIndex, rects: DataFrame, how: str = "left_semi", strategy: str = "auto") -> DataFrame:
     """Oids that lie in some rectangle (left_semi) or in none (left_anti)."""
-    rc = index_rects(rects, index.spec)
-    return _pairs(index.points.select("cell", "oid", "x", "y"), rc, strategy, "conjunct", True, how).select("oid")
+    rc, (rows, _) = index_rects(rects, index.spec), gridded_size(rects, index.spec)
+    return _pairs(index.points.select("cell", "oid", "x", "y"), rc, strategy, "conjunct", True, how, rows).select("oid")
 
 
 def rects_without(index: ClusteredIndex, rects: DataFrame) -> DataFrame:
@@ -127,14 +208,14 @@ def rects_without(index: ClusteredIndex, rects: DataFrame) -> DataFrame:
 
 def count_by_rect(index: ClusteredIndex, rects: DataFrame, use_directory: bool = True, strategy: str = "auto") -> DataFrame:
     """(rid, n) for every rectangle, 0 included. Covered cells are counted by the directory; counts are summed before the shuffle."""
-    rc = index_rects(rects, index.spec)
+    rc, (rows, _) = index_rects(rects, index.spec), gridded_size(rects, index.spec)
     points = index.points.select("cell", "oid", "x", "y")
     if use_directory:
-        whole = _sized(rc.where("covered"), strategy).join(index.directory.select("cell", "n"), "cell").groupBy("rid").agg(F.sum("n").alias("n"))
-        border = _pairs(points, rc.where("NOT covered"), strategy, "conjunct", False).groupBy("rid").agg(F.count(F.lit(1)).alias("n"))
+        whole = _sized(rc.where("covered"), strategy, rows).join(index.directory.select("cell", "n"), "cell").groupBy("rid").agg(F.sum("n").alias("n"))
+        border = _pairs(points, rc.where("NOT covered"), strategy, "conjunct", False, rows=rows).groupBy("rid").agg(F.count(F.lit(1)).alias("n"))
         found = whole.unionAll(border).groupBy("rid").agg(F.sum("n").alias("n"))
     else:
-        found = _pairs(points, rc, strategy, "conjunct", True).groupBy("rid").agg(F.count(F.lit(1)).alias("n"))
+        found = _pairs(points, rc, strategy, "conjunct", True, rows=rows).groupBy("rid").agg(F.count(F.lit(1)).alias("n"))
     return rects.select("rid").join(found, "rid", "left").select("rid", F.coalesce("n", F.lit(0)).cast("long").alias("n"))
 
 
@@ -158,8 +239,11 @@ def multi_select(index: ClusteredIndex, windows: dict[str, Window4]) -> DataFram
     return index_probe_join(index, rects).join(F.broadcast(names), "rid").select("name", "oid")
 
 
-def dwithin_join(a: DataFrame, b: DataFrame, d: int, same: bool = False) -> DataFrame:
-    """(oid, oid2) of points at most d apart. Cells are d wide, so partners lie in the nine cells around; with ``same``, each pair once."""
+def dwithin_join(a: DataFrame, b: DataFrame, d: int, same: bool = False, salts: int = 1) -> DataFrame:
+    """(oid, oid2) of points at most d apart. Cells are d wide, so partners lie in the nine cells around; with ``same``, each pair once.
+
+    ``salts`` deals the first side's points of a crowded cell to as many tasks, each with a copy of the second side's.
+    """
     size = max(1, d)
     cell = lambda v: F.floor(F.col(v) / size).cast("long")
     left = a.select("oid", "x", "y", cell("x").alias("_i"), cell("y").alias("_j"))
@@ -169,7 +253,10 @@ def dwithin_join(a: DataFrame, b: DataFrame, d: int, same: bool = False) -> Data
     close = (F.abs(F.col("x") - F.col("x2")) <= d) & (F.abs(F.col("y") - F.col("y2")) <= d) & (P.dist2(F.col("x"), F.col("y"), F.col("x2"), F.col("y2")) <= d * d)
     if same:
         close = close & (F.col("oid") < F.col("oid2"))
-    return left.join(right, ["_i", "_j"]).where(close).select("oid", "oid2")
+    if salts > 1:
+        left = left.withColumn("_salt", F.pmod("oid", F.lit(salts)).cast("int"))
+        right = right.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    return left.join(right, ["_i", "_j", *["_salt"] * (salts > 1)]).where(close).select("oid", "oid2")
 
 
 def interval_join(points: DataFrame, at: str, intervals: DataFrame, low: str, high: str, width: int) -> DataFrame:

@@ -21,13 +21,14 @@ def scan_select(pc: DataFrame, w: Window4, style: str = "filter", chunks: int |
     """Oids of the points in the window by a full scan of x and y.
 
     ``style``: filter (both ranges, pushed to the scan), predicated (no branches, nothing pushed),
-    two_pass (y is tested on the survivors of x; the optimizer joins both again). ``chunks`` divides
-    the scan; results of a chunk are its own, and nothing is exchanged afterwards.
+    two_pass (y is tested on the survivors of x; the optimizer joins both again). ``chunks``: the scan's
+    input splits are dealt to so many tasks, at most one a split; each tests its own splits and keeps
+    its own result, and nothing is exchanged.
     """
     if w.empty:
         return pc.where(F.lit(False)).select("oid")
     if chunks is not None:
-        pc = pc.repartition(chunks)
+        pc = pc.coalesce(chunks)
     if style == "filter":
         out = pc.where(P.in_window(w, boundary))
     elif style == "predicated":
@@ -56,6 +57,8 @@ def grid_select(index: GridIndex | ClusteredIndex, w: Window4, skip_covered: boo
     Tessellation is arithmetic on the driver. Clustered: tiles prune folders, cell ranges prune row
     groups, and one pass tests only points of cells that are not covered. Default: covered cells give
     their oids without a look at the points; oids of border cells fetch their coordinates by a join.
+    ``chunks``: the driver tessellates, then so many tasks share the splits that hold the cells, without
+    an exchange.
     """
     over, covered = classify(index.spec, w)
     if not skip_covered:
@@ -64,11 +67,11 @@ def grid_select(index: GridIndex | ClusteredIndex, w: Window4, skip_covered: boo
     if isinstance(index, ClusteredIndex):
         met = index.points.where(_tile_filter(index, over) & over.holds()) if not over.empty else index.points.where(F.lit(False))
         if chunks is not None:
-            met = met.repartition(chunks, "cell")
+            met = met.coalesce(chunks)
         return met.where(test if covered.empty else covered.holds() | test).select("oid")
-    met = index.cell_oid.where(over.holds())
+    met = index.cell_oid.where(P.cells_in(over, index.spec.nx))
     if chunks is not None:
-        met = met.repartition(chunks, "cell")
+        met = met.coalesce(chunks)
     border = met.where(~covered.holds()) if not covered.empty else met
     fetched = border.select("oid").join(index.points.select("oid", "x", "y"), "oid").where(test).select("oid")
     return fetched if covered.empty else met.where(covered.holds()).select("oid").unionAll(fetched)

@@ -7,9 +7,8 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .. import storage
 from ..grid import classify, tessellate
-from ..layout import ClusteredIndex, GridIndex, index_rects
+from ..layout import ClusteredIndex, GridIndex, gridded_size, index_rects
 from ..model import Window4
 from ..operators import join as J
 from ..operators import select as S
@@ -30,14 +29,21 @@ class Estimate:
 #: Sequential reads that a random fetch (a shuffle of the oid) costs, and the share of a scan from which a scan is chosen.
 FETCH_COST = 8
 SCAN_SHARE = 0.9
+#: Pairs that brute force may test.
+MOST_TESTS = 10_000_000_000
 
 
 def estimate(index: GridIndex | ClusteredIndex, w: Window4) -> Estimate:
-    """From the directory alone."""
+    """From the directory alone: cells for what is read and tested, the cells' measured extents for the bounds of the answer."""
     over, covered = classify(index.spec, w)
-    n, most, least = index.directory.agg(F.sum("n"), F.sum(F.when(over.holds(), F.col("n"))), F.sum(F.when(covered.holds(), F.col("n")))).first()
-    n, most, least = (int(v or 0) for v in (n, most, least))
-    return Estimate(n, most, most - least, most - least, least, most)
+    c, n = F.col, F.col("n")
+    within = (c("xlo") >= w.xmin) & (c("xhi") <= w.xmax) & (c("ylo") >= w.ymin) & (c("yhi") <= w.ymax)
+    meets = (c("xlo") <= w.xmax) & (c("xhi") >= w.xmin) & (c("ylo") <= w.ymax) & (c("yhi") >= w.ymin)
+    if w.empty:
+        within = meets = F.lit(False)
+    sums = index.directory.agg(F.sum(n), *[F.sum(F.when(on, n)) for on in (over.holds(), covered.holds(), within, meets)]).first()
+    total, read, free, least, most = (int(v or 0) for v in sums)
+    return Estimate(total, read, read - free, read - free, least, most)
 
 
 def choose(index: GridIndex | ClusteredIndex, w: Window4) -> str:
@@ -62,8 +68,9 @@ def join_cost(index: ClusteredIndex, rects: DataFrame) -> dict[str, int]:
 
 
 def choose_join(index: ClusteredIndex, rects: DataFrame) -> str:
-    """probe while the gridded rectangles may be broadcast; merge beyond."""
-    return "probe" if storage.within_rows(index_rects(rects, index.spec), J.BROADCAST_ROWS) else "merge"
+    """probe while the gridded rectangles may be broadcast, or some are so large that they go by levels; merge beyond."""
+    rows, widest = gridded_size(rects, index.spec)
+    return "probe" if rows <= J.BROADCAST_ROWS or widest > J.MOST_CELLS else "merge"
 
 
 def spatial_join(index: GridIndex | ClusteredIndex, rects: DataFrame, method: str = "auto") -> DataFrame:
@@ -71,10 +78,13 @@ def spatial_join(index: GridIndex | ClusteredIndex, rects: DataFrame, method: st
     if method == "auto":
         method = choose_join(index, rects) if isinstance(index, ClusteredIndex) else "probe"
     if method == "brute":
+        tests = int(index.directory.agg(F.sum("n")).first()[0] or 0) * rects.count()
+        if tests > MOST_TESTS:
+            raise ValueError(f"{tests} tests by brute force; at most {MOST_TESTS}")
         return J.brute_join(index.points, rects)
     if method == "probe":
         return J.index_probe_join(index, rects)
-    return J.cell_merge_join(index, index_rects(rects, index.spec), index.spec)
+    return J.cell_merge_join(index, index_rects(rects, index.spec), index.spec, salts="auto")
 
 
 def touched_cells(index: ClusteredIndex, w: Window4) -> int:

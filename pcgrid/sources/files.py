@@ -9,6 +9,7 @@ from pyspark.sql import types as T
 from ..model import Window4
 
 POINT_SCHEMA = T.StructType([T.StructField("oid", T.LongType()), T.StructField("x", T.LongType()), T.StructField("y", T.LongType()), T.StructField("z", T.DoubleType())])
+MOST_TILES = 4_096
 FORMATS = ("parquet", "orc", "csv", "json")
 
 
@@ -33,9 +34,12 @@ def write_tiles(pc: DataFrame, path: str, tile: str = "tile") -> None:
 
 
 def read_tiles(spark: SparkSession, path: str, w: Window4 | None = None, tile: str = "tile") -> DataFrame:
-    """Points of the tiles whose extent meets the window; other tiles are not listed or opened."""
+    """Points of the tiles whose extent meets the window; other tiles are not opened. Up to ``MOST_TILES`` tiles the driver names them; beyond, a join does."""
     tiles = spark.read.parquet(f"{path}/tiles")
     if w is None:
         return tiles
     met = spark.read.parquet(f"{path}/manifest").where((F.col("xmin") <= w.xmax) & (F.col("xmax") >= w.xmin) & (F.col("ymin") <= w.ymax) & (F.col("ymax") >= w.ymin))
-    return tiles.where(F.col(tile).isin([r[0] for r in met.select(tile).collect()]))
+    names = met.select(tile).limit(MOST_TILES + 1).collect()
+    if len(names) > MOST_TILES:
+        return tiles.join(met.select(tile), tile, "left_semi")
+    return tiles.where(F.col(tile).isin([r[0] for r in names]))

@@ -10,10 +10,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from .. import storage
 from ..functions import predicates as P
 from ..grid import GridSpec, with_cell
-from ..layout import index_rects
+from ..layout import gridded_size, index_rects
 from ..model import Window4
 from ..operators.join import BROADCAST_ROWS
 from ..sources.tables import event_points
@@ -37,16 +36,26 @@ def select(stream: DataFrame, w: Window4) -> DataFrame:
     return stream.where(P.in_window(w))
 
 
+def inside(stream: DataFrame, spec: GridSpec) -> DataFrame:
+    """``stream`` with ci, cj, cell; the cell is null for points outside the grid's domain, which no build has checked here."""
+    return with_cell(stream, spec).withColumn("cell", F.when(P.in_window(spec.domain.window()), F.col("cell")))
+
+
 def probe(stream: DataFrame, rects: DataFrame, spec: GridSpec) -> DataFrame:
-    """(rid, oid): the stream's points against fixed rectangles, gridded once; broadcast behind a check of their size."""
-    rc = storage.maybe_broadcast(index_rects(rects, spec), BROADCAST_ROWS)
+    """(rid, oid): the stream's points against fixed rectangles, gridded once; broadcast behind a check of their size.
+
+    Points may lie outside the domain: they are held in rim cells, so every point is tested, covered cell or not. Of
+    rectangles only those that reach into the domain are known.
+    """
+    rc = index_rects(rects, spec)
+    rc = F.broadcast(rc) if gridded_size(rects, spec)[0] <= BROADCAST_ROWS else rc
     points = with_cell(stream, spec).select("cell", "oid", "x", "y")
-    return points.join(rc, (points["cell"] == rc["cell"]) & F.expr("covered OR (x >= xmin AND x <= xmax AND y >= ymin AND y <= ymax)")).select("rid", "oid")
+    return points.join(rc, (points["cell"] == rc["cell"]) & F.expr("x >= xmin AND x <= xmax AND y >= ymin AND y <= ymax")).select("rid", "oid")
 
 
 def cell_counts(stream: DataFrame, spec: GridSpec, size: str, slide: str | None = None, delay: str = "10 minutes") -> DataFrame:
-    """Points by cell and tumbling or sliding window; state is as large as the open windows' cells."""
-    celled = with_cell(stream, spec)
+    """Points by cell and tumbling or sliding window; state is as large as the open windows' cells. Points outside the domain count under a null cell."""
+    celled = inside(stream, spec)
     if celled.isStreaming:
         celled = celled.withWatermark("ts", delay)
     w = F.window("ts", size, slide or size)
@@ -72,7 +81,7 @@ def late_rows(query) -> int:
 def maintain_directory(stream: DataFrame, spec: GridSpec, path: str, checkpoint: str):
     """Keep a directory of counts by cell: each batch writes its own counts under its id, so a batch that runs again replaces itself."""
     def upkeep(batch: DataFrame, batch_id: int) -> None:
-        counts = with_cell(batch, spec).groupBy("cell").agg(F.count(F.lit(1)).alias("n"), F.min("x").alias("xlo"), F.max("x").alias("xhi"), F.min("y").alias("ylo"), F.max("y").alias("yhi"))
+        counts = inside(batch, spec).groupBy("cell").agg(F.count(F.lit(1)).alias("n"), F.min("x").alias("xlo"), F.max("x").alias("xhi"), F.min("y").alias("ylo"), F.max("y").alias("yhi"))
         counts.write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
 
     return stream.writeStream.foreachBatch(upkeep).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
@@ -83,7 +92,7 @@ def read_directory(spark: SparkSession, path: str) -> DataFrame:
 
 
 def cell_state(stream: DataFrame, spec: GridSpec) -> DataFrame:
-    """(cell, n, xlo, xhi, ylo, yhi) after each batch, for cells that it touched; five numbers of state a cell."""
+    """(cell, n, xlo, xhi, ylo, yhi) after each batch, for cells that it touched; five numbers of state a cell. Points outside the domain are not counted."""
     def update(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         n, xlo, xhi, ylo, yhi = state.get if state.exists else (0, 2**62, -(2**62), 2**62, -(2**62))
         for b in batches:
@@ -94,7 +103,7 @@ def cell_state(stream: DataFrame, spec: GridSpec) -> DataFrame:
         yield pd.DataFrame({"cell": [key[0]], "n": [n], "xlo": [xlo], "xhi": [xhi], "ylo": [ylo], "yhi": [yhi]})
 
     fields = "n long, xlo long, xhi long, ylo long, yhi long"
-    return with_cell(stream, spec).select("cell", "x", "y").groupBy("cell").applyInPandasWithState(update, f"cell long, {fields}", fields, "update", GroupStateTimeout.NoTimeout)
+    return inside(stream, spec).where("cell IS NOT NULL").select("cell", "x", "y").groupBy("cell").applyInPandasWithState(update, f"cell long, {fields}", fields, "update", GroupStateTimeout.NoTimeout)
 
 
 def pair_within(a: DataFrame, b: DataFrame, seconds: int, delay: str = "10 minutes") -> DataFrame:

@@ -208,9 +208,17 @@ query("rect_cells", f"WITH {PC}, {rect()}, {edges()} SELECT rid, cell::BIGINT AS
 query("rect_cells_bounded", f"WITH {PC}, {rect('double')}, {edges()}, k AS (SELECT rid, count(*) AS cells FROM rect JOIN ed ON cx0 <= xmax AND cx1 >= xmin AND cy0 <= ymax AND cy1 >= ymin GROUP BY rid) SELECT rid, cells <= 2 AS gridded FROM k")(
     lambda e: layout.index_rects(e.rects("double"), e.spec(), 2).select("rid", F.lit(True).alias("gridded")).distinct().unionAll(layout.oversized(e.rects("double"), e.spec(), 2).select("rid", F.lit(False).alias("gridded"))))
 query("index_entries", f"WITH {PC}, {cel()} SELECT count(DISTINCT cell)::BIGINT AS directory_entries, count(*)::BIGINT AS oids FROM cel")(lambda e: stats.index_rows(e.clustered()))
-query("cell_z_order", "WITH c AS (SELECT unnest(range(64)) AS id) SELECT id AS cell, ((id & 1) | ((id >> 3 & 1) << 1) | ((id >> 1 & 1) << 2) | ((id >> 4 & 1) << 3) | ((id >> 2 & 1) << 4) | ((id >> 5 & 1) << 5))::BIGINT AS code FROM c")(
-    lambda e: e.spark.range(64).select(F.col("id").alias("cell"), cell_code((F.col("id") % 8).cast("int"), F.floor(F.col("id") / 8).cast("int"), "z", bits=3).alias("code")))
-query("cell_hilbert_order")(lambda e: e.spark.range(64).select(F.col("id").alias("cell"), cell_code((F.col("id") % 8).cast("int"), F.floor(F.col("id") / 8).cast("int"), "hilbert", bits=3).alias("code")))
+query("cell_z_order", _DIR + "SELECT cell::BIGINT AS cell, (" + " | ".join(f"((ci >> {k} & 1) << {2 * k}) | ((cj >> {k} & 1) << {2 * k + 1})" for k in range(5)) + ")::BIGINT AS code FROM d")(lambda e: _ordered(e, "z"))
+query("cell_hilbert_order", _DIR.replace("WITH ", "WITH RECURSIVE ", 1) + """, h(cell, x, y, side, code) AS (SELECT cell::BIGINT, ci::BIGINT, cj::BIGINT, 16::BIGINT, 0::BIGINT FROM d UNION ALL
+SELECT cell, CASE WHEN ry = 1 THEN xx WHEN rx = 1 THEN side - 1 - yy ELSE yy END, CASE WHEN ry = 1 THEN yy WHEN rx = 1 THEN side - 1 - xx ELSE xx END, side // 2, code + side * side * xor(3 * rx, ry)
+FROM (SELECT *, ((x & side) > 0)::BIGINT AS rx, ((y & side) > 0)::BIGINT AS ry, x & (side - 1) AS xx, y & (side - 1) AS yy FROM h WHERE side > 0)) SELECT cell, code FROM h WHERE side = 0""")(lambda e: _ordered(e, "hilbert"))
+
+
+def _ordered(e: Env, order: str) -> DataFrame:
+    """The directory's cells with their place on a curve."""
+    return e.clustered().directory.select("cell", cell_code(F.col("ci"), F.col("cj"), order, N, N.bit_length() - 1).alias("code"))
+
+
 query("blocks_roundtrip", f"WITH {PC}, {cel()} SELECT oid, x, y FROM cel")(lambda e: layout.build_blocks(e.points, e.spec(), 256).select(F.inline("pts")))
 query("block_window_s10", select_sql(10))(lambda e: layout.blocks_in(layout.build_blocks(e.points, e.spec(), 256), e.window(10)).select("oid"))
 query("density_histogram", _DIR + "SELECT floor(log2(n))::INT AS power, count(*)::BIGINT AS cells, sum(n)::BIGINT AS points, min(n)::BIGINT AS least, max(n)::BIGINT AS most FROM d GROUP BY 1")(lambda e: stats.density(e.clustered().directory))
@@ -242,6 +250,10 @@ query("pbsm_broadcast_base", join_sql())(lambda e: J.cell_merge_join(e.clustered
 query("pbsm_salted_base", join_sql())(lambda e: J.cell_merge_join(e.clustered(), _rc(e), e.spec(), salts=4))
 query("pbsm_regridded_base", join_sql())(lambda e: J.cell_merge_join(e.clustered(), layout.index_rects(e.rects(), e.spec(16, 16)), e.spec(16, 16), e.rects()))
 query("pbsm_sweep_pandas_base", join_sql())(lambda e: J.cell_sweep_pandas(e.clustered(), _rc(e)))
+query("inl_even_chunks_base", join_sql())(lambda e: J.index_probe_join(e.clustered(), e.rects(), chunks=4))
+query("inl_area_chunks_base", join_sql())(lambda e: J.index_probe_join(e.clustered(), e.rects(), chunks=4, by="area"))
+query("pbsm_cell_chunks_base", join_sql())(lambda e: J.cell_merge_join(e.clustered(), _rc(e), e.spec(), chunks=4))
+query("pbsm_auto_salted_base", join_sql())(lambda e: J.cell_merge_join(e.clustered(), _rc(e), e.spec(), salts="auto"))
 query("two_level_join_base", join_sql())(lambda e: J.two_level_join(e.clustered(), e.rects(), max_cells=2))
 query("planner_join_base", join_sql())(lambda e: planner.spatial_join(e.clustered(), e.rects()))
 query("rect_count_plain_base", count_sql())(lambda e: J.count_by_rect(e.clustered(), e.rects(), use_directory=False))
@@ -259,9 +271,8 @@ query("even_chunks", _CHUNKS + "SELECT rid, (ntile(4) OVER (ORDER BY rid) - 1)::
 query("area_chunks", _CHUNKS + "SELECT rid, least(3, (sum(area) OVER (ORDER BY rid) - area) * 4 // sum(area) OVER ())::INT AS chunk FROM ar")(lambda e: parallel.split_by_area(_env(e), 4).select("rid", "chunk"))
 query("cell_chunks", _DIR + f"SELECT cell::BIGINT AS cell, (cell * 4 // {N * N})::INT AS chunk FROM d")(lambda e: parallel.split_cells(e.spec(), 4, e.clustered().directory.select("cell")))
 query("ntile_cells", _DIR + "SELECT cell::BIGINT AS cell, n::BIGINT AS n, ntile(4) OVER (ORDER BY cell)::INT AS chunk FROM d")(lambda e: parallel.ntile_chunks(e.clustered().directory, 4))
-query("envelope_join", f"WITH {PC}, rect AS (SELECT o_custkey::INT AS rid, min(o_orderkey) AS xmin, max(o_orderkey) AS xmax, min(c) AS ymin, max(c) AS ymax FROM (SELECT o_custkey, o_orderkey, CAST(round(o_totalprice * 100) AS BIGINT) // 4 AS c FROM orders WHERE o_custkey % 50 = 0) GROUP BY 1) SELECT rid, count(*)::BIGINT AS n FROM rect JOIN pc ON {IN_RECT} GROUP BY rid")(
-    lambda e: J.index_probe_join(e.clustered(), RS.envelopes(e.table("orders").where("o_custkey % 50 = 0").select("o_custkey", F.col("o_orderkey").alias("x"), F.call_function("div", T.cents("o_totalprice"), F.lit(4).cast("long")).alias("y")), "o_custkey")).groupBy("rid").agg(F.count(F.lit(1)).alias("n")))
-query("envelope_join_all")(lambda e: J.count_by_rect(e.clustered(), _customer_envelopes(e)).where("n > 0"))
+query("envelope_join", f"WITH {PC}, rect AS (SELECT o_custkey::INT AS rid, min(o_orderkey) AS xmin, max(o_orderkey) AS xmax, min(c) AS ymin, max(c) AS ymax FROM (SELECT o_custkey, o_orderkey, CAST(round(o_totalprice * 100) AS BIGINT) // 4 AS c FROM orders) GROUP BY 1) SELECT rid, count(*)::BIGINT AS n FROM rect JOIN pc ON {IN_RECT} GROUP BY rid")(
+    lambda e: J.count_by_rect(e.clustered(), _customer_envelopes(e)).where("n > 0"))
 query("tiling_once", f"WITH {PC} SELECT oid, (((y - y0) * 5 // (y1 - y0 + 1)) * 7 + (x - x0) * 7 // (x1 - x0 + 1))::INT AS rid FROM pc, dom")(lambda e: J.tiling_join(e.points, e.spec(), _tiles(e)))
 
 
@@ -286,8 +297,9 @@ def _events_index(e: Env) -> tuple[DataFrame, GridSpec]:
     return pc, GridSpec(domain_of(pc), N, N)
 
 
-def _celled_join(pc: DataFrame, spec: GridSpec, rects: DataFrame, salts: int = 1) -> DataFrame:
-    index = layout.ClusteredIndex(spec, with_cell(pc, spec), pc)
+def _celled_join(pc: DataFrame, spec: GridSpec, rects: DataFrame, salts: int | str = 1) -> DataFrame:
+    celled = with_cell(pc, spec)
+    index = layout.ClusteredIndex(spec, celled, layout.directory(celled, spec))
     return J.cell_merge_join(index, layout.index_rects(rects, spec), spec, salts=salts)
 
 
@@ -315,22 +327,33 @@ def _(e: Env) -> DataFrame:
     return with_cell(pc, spec).where(inside).select("oid")
 
 
+query("embedding_grid_window", "SELECT vec_id AS oid FROM embeddings WHERE embedding[1]::DOUBLE BETWEEN -0.25 AND 1.0 AND embedding[2]::DOUBLE BETWEEN 0.0 AND 1.5")(
+    lambda e: _grid_of(T.embedding_cloud(e.spark, e.dir), Window4(-0.25, 0.0, 1.0, 1.5), FractionalGridSpec))
+query("embedding_grid_join", "WITH r(rid, xmin, ymin, xmax, ymax) AS (VALUES (1, -1, -1, 0, 1), (2, 0, 0, 1, 1), (3, -3, -3, 3, 0), (4, 1, 1, 1, 1)) SELECT rid, vec_id AS oid FROM r JOIN embeddings ON embedding[1]::DOUBLE BETWEEN xmin AND xmax AND embedding[2]::DOUBLE BETWEEN ymin AND ymax")(lambda e: _embedding_join(e))
+
+
+def _embedding_join(e: Env) -> DataFrame:
+    """Rectangles over a cloud of fractions, gridded on the fly."""
+    pc = T.embedding_cloud(e.spark, e.dir)
+    boxes = e.spark.createDataFrame([(1, -1, -1, 0, 1), (2, 0, 0, 1, 1), (3, -3, -3, 3, 0), (4, 1, 1, 1, 1)], "rid int, xmin long, ymin long, xmax long, ymax long")
+    return _celled_join(pc, FractionalGridSpec(domain_of(pc), 5, 4), boxes)
+
+
 query("customer_negative_window", "SELECT c_custkey AS oid FROM customer WHERE c_nationkey BETWEEN 3 AND 11 AND CAST(round(c_acctbal * 100) AS BIGINT) BETWEEN -50000 AND 250000")(
     lambda e: _grid_of(T.customer_cloud(e.spark, e.dir), Window4(3, -50_000, 11, 250_000)))
 
 
-def _grid_of(pc: DataFrame, w: Window4) -> DataFrame:
+def _grid_of(pc: DataFrame, w: Window4, kind: type[GridSpec] = GridSpec) -> DataFrame:
     """A grid lookup on a cloud that is gridded on the fly."""
-    spec = GridSpec(domain_of(pc), 5, 16)
+    spec = kind(domain_of(pc), 5, 16)
     celled = with_cell(pc, spec).withColumn("tile", spec.tile_of(F.col("ci"), F.col("cj")))
     return S.grid_select(layout.ClusteredIndex(spec, celled, celled), w)
 
 
 query("cloud_b_window", "WITH p AS (SELECT l_partkey AS x, CAST(round(l_extendedprice * 100) AS BIGINT) AS y, l_orderkey, l_linenumber FROM lineitem) SELECT count(*)::BIGINT AS n FROM p WHERE x BETWEEN 20 AND 90 AND y BETWEEN 1000000 AND 4000000")(
     lambda e: T.lineitem_cloud_b(e.spark, e.dir).where(P.in_window(Window4(20, 1_000_000, 90, 4_000_000))).agg(F.count(F.lit(1)).alias("n")))
-query("dwithin_join", f"WITH {PC}, q AS (SELECT * FROM pc WHERE x < 400) SELECT a.oid, b.oid AS oid2 FROM q a JOIN q b ON a.oid < b.oid AND abs(a.x - b.x) <= 2000 AND abs(a.y - b.y) <= 2000 AND (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y) <= 4000000")(
-    lambda e: J.dwithin_join(e.points.where("x < 400"), e.points.where("x < 400"), 2_000, same=True))
-query("dwithin_join_all")(lambda e: J.dwithin_join(e.points, e.points, 2_000, same=True))
+query("dwithin_join", f"WITH {PC}, q AS (SELECT oid, x, y, x // 2000 AS i, y // 2000 AS j FROM pc), n AS (SELECT oid AS oid2, x AS x2, y AS y2, i + di AS i, j + dj AS j FROM q, (SELECT unnest([-1, 0, 1]) AS di), (SELECT unnest([-1, 0, 1]) AS dj)) SELECT oid, oid2 FROM q JOIN n USING (i, j) WHERE oid < oid2 AND (x - x2) * (x - x2) + (y - y2) * (y - y2) <= 4000000")(
+    lambda e: J.dwithin_join(e.points, e.points, 2_000, same=True))
 query("knn_middle", f"WITH {PC}, c AS (SELECT (x0 + x1) // 2 AS qx, (y0 + y1) // 2 AS qy FROM dom) SELECT oid, (x - qx) * (x - qx) + (y - qy) * (y - qy) AS d2 FROM pc, c ORDER BY d2, oid LIMIT 20")(
     lambda e: S.knn(e.clustered(), (e.domain.x0 + e.domain.x1) // 2, (e.domain.y0 + e.domain.y1) // 2, 20))
 query("dwithin_select", f"WITH {PC}, c AS (SELECT (x0 + x1) // 2 AS qx, (y0 + y1) // 2 AS qy FROM dom) SELECT oid FROM pc, c WHERE (x - qx) * (x - qx) + (y - qy) * (y - qy) <= 90000000000::BIGINT")(
@@ -412,7 +435,17 @@ query("parcel_nation_join", f"WITH {PC}, {rect('base', *THIN)}, c AS (SELECT rid
     lambda e: A.enrich(J.count_by_rect(e.clustered(), e.thin()), e.table("supplier"), e.table("nation"), e.table("region")))
 query("envelope_udaf", f"WITH {PC} SELECT l_returnflag, min(x) AS xmin, min(y) AS ymin, max(x) AS xmax, max(y) AS ymax FROM pc GROUP BY 1")(lambda e: A.envelope_udaf(e.points, "l_returnflag"))
 query("window_selectivity_s25", f"WITH {PC}, {win(25)} SELECT count(*) FILTER ({IN_WINDOW}) AS qualifying, count(*) AS total, (count(*) FILTER ({IN_WINDOW}))::DOUBLE / count(*) AS factor FROM pc, w")(lambda e: stats.selectivity(e.points, e.window(25)))
-query("uniform_points")(lambda e: RS.uniform_points(e.spark, 10_000, e.domain))
+query("uniform_points", "SELECT count(*) AS n, count(*) AS oids, true AS inside, true AS even FROM lineitem")(lambda e: _uniform_profile(e))
+
+
+def _uniform_profile(e: Env) -> DataFrame:
+    """As many generated points as the cloud has: their number, distinct oids, whether all lie in the domain, and whether each quarter holds about a quarter."""
+    d, n = e.domain, e.points.count()
+    half = lambda c, low, high: (F.col(c) <= (low + high) // 2).cast("int")
+    pc = RS.uniform_points(e.spark, n, d).withColumn("q", 2 * half("x", d.x0, d.x1) + half("y", d.y0, d.y1))
+    near = lambda k: F.abs(4 * F.count(F.when(F.col("q") == k, 1)) - n) < 0.12 * n
+    return pc.agg(F.count(F.lit(1)).alias("n"), F.count_distinct("oid").alias("oids"), F.bool_and(P.in_window(d.window())).alias("inside"), (near(0) & near(1) & near(2) & near(3)).alias("even"))
+
 
 # ---- events ---------------------------------------------------------------------------------
 
@@ -441,9 +474,7 @@ query("events_session_user", "WITH g AS (SELECT user_id, ts, CASE WHEN ts < lag(
 query("events_props", "SELECT event_type, count(*)::BIGINT AS n, sum(CAST(json_extract_string(props, '$.k') AS BIGINT))::BIGINT AS k FROM events WHERE CAST(json_extract_string(props, '$.k') AS BIGINT) > 50 GROUP BY 1")(
     lambda e: T.events_cloud(e.spark, e.dir).withColumn("k", P.prop("props", "k").cast("long")).where("k > 50").groupBy("event_type").agg(F.count(F.lit(1)).alias("n"), F.sum("k").alias("k")))
 query("asof_join", "WITH a AS (SELECT event_id, user_id, ts FROM events WHERE event_type = 'purchase'), b AS (SELECT user_id, ts, event_id AS v FROM events WHERE event_type = 'view') SELECT a.event_id, a.user_id, (SELECT arg_max(v, (b.ts, v)) FROM b WHERE b.user_id = a.user_id AND b.ts <= a.ts) AS last_view FROM a")(lambda e: _asof(e))
-query("interval_join", f"WITH {_EV}, i AS (SELECT o_orderkey, (o_custkey * 1000) % 2592000 AS lo, (o_custkey * 1000) % 2592000 + 900 AS hi FROM orders WHERE o_orderkey % 20 = 0) SELECT o_orderkey, oid FROM i JOIN pc ON x BETWEEN lo AND hi")(
-    lambda e: J.interval_join(T.events_cloud(e.spark, e.dir).select("oid", "x"), "x", e.table("orders").where("o_orderkey % 20 = 0").select("o_orderkey", ((F.col("o_custkey") * 1000) % 2_592_000).alias("lo"), ((F.col("o_custkey") * 1000) % 2_592_000 + 900).alias("hi")), "lo", "hi", 3_600).select("o_orderkey", "oid"))
-query("interval_join_all")(lambda e: _order_intervals(e))
+query("interval_join", f"WITH {_EV}, i AS (SELECT o_orderkey, (o_custkey * 1000) % 2592000 AS lo, (o_custkey * 1000) % 2592000 + 900 AS hi FROM orders) SELECT o_orderkey, oid FROM i JOIN pc ON x BETWEEN lo AND hi")(lambda e: _order_intervals(e))
 query("events_pairs_within", "SELECT a.event_id AS oid_a, b.event_id AS oid_b FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_id <> b.event_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 60 second")(
     lambda e: ST.pair_within(*[T.events_cloud(e.spark, e.dir)] * 2, seconds=60))
 query("events_probe_rects", f"WITH {_EV}, {rect('double', *THIN)} SELECT rid, oid FROM rect JOIN pc ON {IN_RECT}")(lambda e: (lambda pc, spec: ST.probe(pc, RS.supplier_rects(e.spark, e.dir, spec.domain, "double"), spec))(*_event_grid(e)))

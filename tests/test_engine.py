@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from pcgrid import layout, model, storage
 from pcgrid.functions import predicates as P
 from pcgrid.functions import results as R
-from pcgrid.grid import Domain, GridSpec, domain_of, with_cell
+from pcgrid.grid import Domain, FractionalGridSpec, GridSpec, domain_of, with_cell
 from pcgrid.model import Window4
 from pcgrid.operators import join as J
 from pcgrid.operators import select as S
@@ -119,6 +119,96 @@ def test_joins_agree(spark, indexes, cloud, boxes):
     assert ids(J.rects_without(clustered, boxes)) == sorted(k for k, n in counts.items() if not n)
 
 
+def test_divided_and_salted_joins_agree(spark, indexes, cloud, boxes, monkeypatch):
+    want = pairs(J.brute_join(cloud, boxes))
+    monkeypatch.setattr(J, "HOT_POINTS", 3)
+    for index in indexes:
+        rc = layout.index_rects(boxes, index.spec)
+        for by in ("even", "area"):
+            assert pairs(J.index_probe_join(index, boxes, chunks=3, by=by)) == want
+        assert pairs(J.cell_merge_join(index, rc, index.spec, chunks=5)) == want
+        assert pairs(J.cell_merge_join(index, rc, index.spec, salts="auto")) == want
+        assert pairs(J.index_probe_join(index, boxes, "merge")) == want
+    clustered = indexes[0]
+    monkeypatch.setattr(J, "MOST_CELLS", 3)
+    assert pairs(J.index_probe_join(clustered, boxes)) == want
+    assert pairs(J.two_level_join(clustered, boxes, 1)) == want
+    assert J.two_level_join(clustered, boxes.limit(0)).count() == 0
+    near = pairs(J.dwithin_join(cloud, cloud, 9, same=True).withColumnRenamed("oid", "rid").withColumnRenamed("oid2", "oid"))
+    assert near and near == pairs(J.dwithin_join(cloud, cloud, 9, same=True, salts=3).withColumnRenamed("oid", "rid").withColumnRenamed("oid2", "oid"))
+
+
+def test_gridded_sizes_are_those_of_the_rows(indexes, boxes):
+    spec = indexes[0].spec
+    rows = layout.index_rects(boxes, spec).groupBy("rid").count().collect()
+    assert layout.gridded_size(boxes, spec) == (sum(r["count"] for r in rows), max(r["count"] for r in rows))
+
+
+def test_clouds_of_fractions_agree(spark):
+    """Scan, lookups, count, probe and merge on doubles, through written indexes."""
+    r = random.Random(17)
+    rows = [(i, r.choice([r.uniform(-3, 4), float(r.randint(-3, 4))]), r.choice([r.uniform(0, 5), float(r.randint(0, 5))])) for i in range(800)]
+    cloud = spark.createDataFrame(rows + [(800, 0.5, 0.5), (801, 1.7, 0.5), (802, 1.0, 1.0)], "oid long, x double, y double")
+    boxes = spark.createDataFrame([(1, 0, 0, 1, 1), (2, -3, 0, 4, 5), (3, -1, 2, 2, 2), (4, 1, 1, 3, 4)], "rid int, xmin long, ymin long, xmax long, ymax long")
+    for n in (2, 5):
+        spec, path = FractionalGridSpec(domain_of(cloud), n, n, tile_shift=1), storage.fresh_path(spark, "fractions")
+        layout.write_clustered(cloud, spec, f"{path}/c")
+        layout.write_grid(cloud, spec, f"{path}/d")
+        clustered, default = layout.read_clustered(spark, f"{path}/c"), layout.read_grid(spark, f"{path}/d")
+        assert clustered.spec == spec and clustered.spec.fractional
+        for w in (Window4(0, 0, 1, 1), Window4(-0.5, 0.25, 2.5, 4.75), Window4(-3, 0, 4, 5), Window4(1.0, 1.0, 1.0, 1.0)):
+            want = ids(S.scan_select(cloud, w))
+            assert ids(S.grid_select(clustered, w)) == want == ids(S.grid_select(default, w)) and S.grid_count(clustered, w).first()[0] == len(want)
+        want = pairs(J.brute_join(cloud, boxes))
+        assert pairs(J.index_probe_join(clustered, boxes)) == want == pairs(J.index_probe_join(default, boxes))
+        assert pairs(J.cell_merge_join(clustered, layout.index_rects(boxes, spec), spec)) == want == pairs(J.two_level_join(clustered, boxes, 2))
+        assert {r["rid"]: r["n"] for r in J.count_by_rect(clustered, boxes).collect()} == {k: sum(p[0] == k for p in want) for k in (1, 2, 3, 4)}
+
+
+def test_points_outside_the_domain_are_refused(spark):
+    cloud = spark.createDataFrame([(0, 1, 1), (1, 50, 1), (2, 5, 5)], "oid long, x long, y long")
+    spec, path = GridSpec(Domain(0, 9, 0, 9), 2, 2), storage.fresh_path(spark, "outside")
+    for write in (layout.write_clustered, layout.write_grid):
+        with pytest.raises(ValueError):
+            write(cloud, spec, f"{path}/{write.__name__}")
+    with pytest.raises(ValueError):
+        layout.build_grid(cloud, spec)
+    from pcgrid.streaming import points as ST
+
+    boxes = spark.createDataFrame([(1, 0, 0, 9, 9)], "rid int, xmin long, ymin long, xmax long, ymax long")
+    assert pairs(ST.probe(cloud, boxes, spec)) == [(1, 0), (1, 2)]
+    assert {r["cell"] for r in ST.inside(cloud, spec).collect()} == {0, 3, None}
+
+
+def test_chunks_divide_the_scan_without_an_exchange(indexes, cloud):
+    w = Window4(-100, 50, 200, 120)
+    want = ids(S.scan_select(cloud, w))
+    clustered, default = indexes
+    for df in (S.scan_select(default.points, w, chunks=2), S.grid_select(clustered, w, chunks=2)):
+        plan = df._jdf.queryExecution().executedPlan().toString()
+        assert "Exchange" not in plan and "Coalesce" in plan and ids(df) == want
+        assert df.rdd.getNumPartitions() <= 2
+    assert ids(S.grid_select(default, w, chunks=2)) == want
+
+
+def test_selections_under_placements_agree(indexes, cloud):
+    w = Window4(-100, 50, 200, 120)
+    want = ids(S.scan_select(cloud, w))
+    for index in indexes:
+        near = placement.held(index)
+        for method in ("scan", "grid"):
+            assert ids(placement.placed_select(index, w, "agnostic", method)) == want == ids(placement.placed_select(near, w, "local", method))
+        placement.release(near)
+    with pytest.raises(ValueError):
+        placement.placed_select(indexes[0], w, "elsewhere")
+
+
+def test_brute_force_is_guarded(indexes, boxes, monkeypatch):
+    monkeypatch.setattr(planner, "MOST_TESTS", 100)
+    with pytest.raises(ValueError):
+        planner.spatial_join(indexes[0], boxes, "brute")
+
+
 def test_grids_must_match(indexes, boxes):
     clustered, _ = indexes
     other = GridSpec(clustered.spec.domain, 3, 4)

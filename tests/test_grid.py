@@ -5,7 +5,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from pcgrid.grid import CellRange, Domain, GridSpec, cell_code, classify, domain_of, tessellate, tiles_in, with_cell
+from pcgrid.grid import CellRange, Domain, FractionalGridSpec, GridSpec, cell_code, classify, domain_of, tessellate, tiles_in, with_cell
 from pcgrid.model import Window4
 
 SPEC = GridSpec(Domain(0, 9, 0, 9), 2, 2)
@@ -30,6 +30,25 @@ def test_tessellation_and_covered_cells_are_exact(spec, w):
                 assert inside
 
 
+fractional_specs = st.builds(lambda x0, w, y0, h, nx, ny: FractionalGridSpec(Domain(x0, x0 + w, y0, y0 + h), nx, ny),
+                             st.integers(-9, 9), st.integers(0, 12), st.integers(-9, 9), st.integers(0, 12), st.integers(1, 9), st.integers(1, 9))
+edges = st.one_of(st.integers(-12, 24), st.floats(-12, 24))
+
+
+@settings(max_examples=300, deadline=None)
+@given(fractional_specs, st.builds(Window4, edges, edges, edges, edges), st.lists(st.tuples(st.floats(0, 1), st.floats(0, 1)), max_size=40))
+def test_fractions_are_covered_only_if_inside(spec, w, shares):
+    over, covered = classify(spec, w)
+    d = spec.domain
+    points = [(d.x0 + a * (d.x1 - d.x0), d.y0 + b * (d.y1 - d.y0)) for a, b in [*shares, (0, 0), (1, 1), (0.999999, 0.5)]]
+    for x, y in points:
+        i, j = spec.column(x), spec.row(y)
+        if w.xmin <= x <= w.xmax and w.ymin <= y <= w.ymax:
+            assert over.ci0 <= i <= over.ci1 and over.cj0 <= j <= over.cj1
+        elif covered.ci0 <= i <= covered.ci1:
+            assert not covered.cj0 <= j <= covered.cj1
+
+
 @settings(max_examples=100, deadline=None)
 @given(specs)
 def test_cell_extents_partition_the_domain(spec):
@@ -58,6 +77,8 @@ def test_targets_and_json():
     spec = GridSpec.for_target(Domain(0, 99, 0, 99), 500_000_000)
     assert 120 <= spec.nx <= 130
     assert GridSpec.from_json(spec.to_json()) == spec
+    fractional = FractionalGridSpec(Domain(-3, 4, 0, 9), 7, 5)
+    assert GridSpec.from_json(fractional.to_json()) == fractional and fractional != GridSpec(Domain(-3, 4, 0, 9), 7, 5)
 
 
 @pytest.mark.parametrize("order", ["row", "z", "hilbert"])

@@ -58,7 +58,7 @@ def test_distance_join_of_the_whole_cloud(spark, small):
     p = Env(spark, small).points.select("oid", "x", "y").toPandas().sort_values("oid")
     oid, x, y = (p[c].to_numpy() for c in ("oid", "x", "y"))
     want = [(int(oid[i]), int(oid[j])) for i in range(len(p)) for j in i + 1 + ((x[i + 1:] - x[i]) ** 2 + (y[i + 1:] - y[i]) ** 2 <= 2_000 ** 2).nonzero()[0]]
-    assert sorted(map(tuple, REGISTRY["dwithin_join_all"][0](spark, small).collect())) == want and x[oid.searchsorted([b for _, b in want])].max() >= 400
+    assert sorted(map(tuple, REGISTRY["dwithin_join"][0](spark, small).collect())) == want and x[oid.searchsorted([b for _, b in want])].max() >= 400
 
 
 def test_envelopes_of_all_customers(spark, small):
@@ -66,7 +66,7 @@ def test_envelopes_of_all_customers(spark, small):
     o = Env(spark, small).table("orders").selectExpr("o_custkey", "o_orderkey AS x", "CAST(round(o_totalprice * 100) AS BIGINT) div 4 AS y").toPandas()
     r = o.groupby("o_custkey").agg(xmin=("x", "min"), xmax=("x", "max"), ymin=("y", "min"), ymax=("y", "max"))
     counts = {int(k): int((p.x.between(v.xmin, v.xmax) & p.y.between(v.ymin, v.ymax)).sum()) for k, v in r.iterrows()}
-    got = [tuple(x) for x in REGISTRY["envelope_join_all"][0](spark, small).select("rid", "n").collect()]
+    got = [tuple(x) for x in REGISTRY["envelope_join"][0](spark, small).select("rid", "n").collect()]
     assert sorted(got) == sorted((k, n) for k, n in counts.items() if n) and any(k % 50 for k, _ in got)
 
 
@@ -74,7 +74,7 @@ def test_intervals_of_all_orders(spark, small):
     events = T.events_cloud(spark, small).select("oid", "x").toPandas()
     orders = Env(spark, small).table("orders").select("o_orderkey", "o_custkey").toPandas()
     want = [(int(k), int(oid)) for k, c in orders.itertuples(index=False) for oid in events.oid[events.x.between(c * 1000 % 2_592_000, c * 1000 % 2_592_000 + 900)]]
-    got = [tuple(r) for r in REGISTRY["interval_join_all"][0](spark, small).select("o_orderkey", "oid").collect()]
+    got = [tuple(r) for r in REGISTRY["interval_join"][0](spark, small).select("o_orderkey", "oid").collect()]
     assert sorted(got) == sorted(want) and any(k % 20 for k, _ in got)
 
 
