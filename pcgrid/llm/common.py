@@ -80,10 +80,15 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+#: Paths that :func:`stored` has written in this process, for :func:`forget`.
+_STORED: list[str] = []
+
+
 def stored(df: DataFrame) -> DataFrame:
-    """As :func:`cut`, as Parquet: for tables that hold texts or are read by column."""
+    """As :func:`cut`, as Parquet: for tables that hold texts or are read by column, and for results that stand by themselves."""
     path = f"{ensure_checkpoint_dir(df.sparkSession).rstrip('/')}/table-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _STORED.append(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
@@ -103,6 +108,17 @@ class Scratch:
         delete(self.spark, self.path)
 
 
+def stored_so_far() -> int:
+    return len(_STORED)
+
+
+def forget(spark: SparkSession, since: int) -> None:
+    """Delete all tables stored since a count of them but the last, for whoever has stored a result that needs no other."""
+    for path in _STORED[since:-1]:
+        delete(spark, path)
+    del _STORED[since:-1]
+
+
 def delete(spark: SparkSession, path: str) -> None:
     """Remove a folder wherever Spark has written it."""
     where = spark._jvm.org.apache.hadoop.fs.Path(path)

@@ -176,8 +176,7 @@ class Shingler:
 
 def set_id(s: np.ndarray) -> tuple[int, int]:
     """Two integers for a set: the sum and the parity of its members, which are evenly spread hashes themselves."""
-    ends = _mix(np.array([np.add.reduce(s), np.bitwise_xor.reduce(s)], np.uint64) * np.uint64(3) + np.uint64(len(s))).view(np.int64)
-    return int(ends[0]), int(ends[1])
+    return int(np.add.reduce(s).view(np.int64)), int(np.bitwise_xor.reduce(s).view(np.int64))
 
 
 def parity_bitmap(s: np.ndarray) -> bytes:
@@ -248,7 +247,8 @@ def _described(docs: DataFrame, params: JaccardParams) -> DataFrame:
     return docs.mapInArrow(run, "doc_id long, n long, hi long, lo long, seen long")
 
 
-Order = tuple[np.ndarray, np.ndarray, np.ndarray]  # hashes ascending, their counts, their rank by count from 1
+Order = tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]  # hashes ascending, their counts, their rank by count from 1, and a bitmap of their last bits
+_LAST = np.uint64((1 << 23) - 1)
 
 
 def _order(hashes: np.ndarray, counts: np.ndarray) -> Order:
@@ -256,7 +256,9 @@ def _order(hashes: np.ndarray, counts: np.ndarray) -> Order:
     hashes, counts = hashes[by], counts[by]
     rank = np.empty(len(hashes), np.int64)
     rank[np.lexsort((hashes, counts))] = np.arange(1, len(hashes) + 1)
-    return hashes, counts, rank
+    last, bits = (hashes & _LAST).astype(np.int64), np.zeros(1 << 20, np.uint8)
+    np.bitwise_or.at(bits, last >> 3, np.uint8(1) << (last & 7).astype(np.uint8))
+    return hashes, counts, rank, bits
 
 
 def _frequency_order(described: DataFrame, tables: Scratch, params: JaccardParams) -> Order:
@@ -288,11 +290,13 @@ def _with_long_lists(order: Order, hubs: DataFrame, params: JaccardParams) -> Or
 
 def ranks(s: np.ndarray, order: Order) -> np.ndarray:
     """0 for a shingle outside the frequency order, else its rank."""
-    hashes, _, rank = order
-    if not len(hashes):
-        return np.zeros(len(s), np.int64)
-    at = np.minimum(np.searchsorted(hashes, s), len(hashes) - 1)
-    return np.where(hashes[at] == s, rank[at], 0)
+    hashes, _, rank, bits = order
+    out = np.zeros(len(s), np.int64)
+    maybe = np.flatnonzero(_marked(bits, (s & _LAST).astype(np.int64)))
+    if len(maybe):
+        at = np.minimum(np.searchsorted(hashes, s[maybe]), len(hashes) - 1)
+        out[maybe] = np.where(hashes[at] == s[maybe], rank[at], 0)
+    return out
 
 
 def _lists(values: tuple[np.ndarray, ...]) -> pa.Array:
@@ -475,8 +479,8 @@ def _across(live: DataFrame, nodes: DataFrame, found: DataFrame, tables: Scratch
     named = tables.put(live.where("m > 2").join(found, "node", "left").select("token", "node", "n", "pos", "hub", "m", F.coalesce("root", "node").alias("root")))
     others = named.where("node <> hub")
     mixed = others.groupBy("token").agg(F.min("root").alias("_low"), F.max("root").alias("_high")).where("_low <> _high").select("token")
-    homes = named.where("node = hub").select("token", F.col("root").alias("home")).join(mixed, "token")
-    rest = tables.put(others.join(homes, "token").join(nodes.select("node", "fold"), "node"))
+    homes = tables.put(named.where("node = hub").select("token", F.col("root").alias("home"), F.col("m").alias("copies")).join(mixed, "token"))
+    rest = tables.put(join_hot(others, homes, ["token"], "copies").join(nodes.select("node", "fold"), "node"))
     band = F.floor(F.log(F.col("n").cast("double")) * (0.999 / math.log(100 / p))).cast("int")  # neighbours: below one band apart, rounding included
     blocks = F.ceil(F.col("m") / params.block).cast("int")
     side = lambda df, s: df.select("token", "_band", "_block", *[F.col(c).alias(f"{c}_{s}") for c in ("node", "n", "pos", "root", "fold")])

@@ -136,11 +136,11 @@ def test_without_copies(table):
 
 # ---- near duplicates --------------------------------------------------------------------------
 
-def plain_components(docs):
+def plain_components(docs, width=4, percent=85):
     sets, keys = [], []
     for doc_id, text in docs:
         w = re.findall(r"[^\x20\x09-\x0D]+", (text or "").translate({c: c + 32 for c in range(65, 91)}))
-        sets.append({tuple(w[i:i + 4]) for i in range(len(w) - 3)} if len(w) >= 4 else {tuple(w)} if w else set())
+        sets.append({tuple(w[i:i + width]) for i in range(len(w) - width + 1)} if len(w) >= width else {tuple(w)} if w else set())
         keys.append(doc_id)
     root = list(range(len(docs)))
 
@@ -152,7 +152,7 @@ def plain_components(docs):
     for i in range(len(docs)):
         for j in range(i):
             common = len(sets[i] & sets[j])
-            if common and 100 * common >= 85 * (len(sets[i]) + len(sets[j]) - common):
+            if common and 100 * common >= percent * (len(sets[i]) + len(sets[j]) - common):
                 root[find(i)] = find(j)
     least = {}
     for i, k in enumerate(keys):
