@@ -2,7 +2,15 @@
 
 Each stage takes (spark, docs, sf_dir) and works on all that its predecessor kept;
 each result is written as Parquet and read again as the next stage's documents.
-All but the last return the columns of documents.
+All but the last return the columns of documents; columns beside them pass through,
+whatever they are called.
+
+Nulls: a null text is empty, so the quality rules reject it; a null source is the
+host ''. A null doc_id is never the one that stays of a group; rows that share a
+doc_id, or have none, stay or go together as near duplicates. Repeated rows are
+exact duplicates: one stays. Ties: of equal texts the longest original, then the
+smallest doc_id stays; of near duplicates the smallest doc_id. Very long texts are
+worked on whole. An empty table passes through all stages.
 """
 
 from __future__ import annotations
@@ -11,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pcgrid.llm import exact_dedup, jaccard, packing, pii, quality
-from pcgrid.llm.common import stored
+from pcgrid.llm.common import forget, stored, stored_so_far
 
 
 #: Near duplicates share at least 80 % of their shingles of five words; op4's own contract has four words and 85 %.
@@ -58,7 +66,9 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    """All stages over documents. What a stage has written on its way goes once its result stands, and each result once the next one does."""
+    docs, before = spark.read.parquet(f"{sf_dir}/documents.parquet"), stored_so_far()
     for _, stage in STAGES[:-1]:
         docs = stored(stage(spark, docs, sf_dir))
+        forget(spark, before)
     return STAGES[-1][1](spark, docs, sf_dir)
