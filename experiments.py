@@ -1,14 +1,18 @@
 """The published experiments: times and speed-ups by number of workers.
 
-    python experiments.py [--sf /root/testdata/sf0.1 | --uniform 20000000] [--workers 1,2,4,8]
-                          [--join-runs 5] [--select-runs 7] [--grid 128] [--out EXPERIMENTS.md]
+    python experiments.py [--sf /root/testdata/sf0.1 | --uniform 20000000] [--workers 1,2,4,8,16]
+                          [--join-runs 5] [--select-runs 7] [--windows 1,10,25,50,75,100]
+                          [--sizes half,base,double] [--grid 128] [--out EXPERIMENTS.md]
 
 Points come from the given tables (--sf), or are spread evenly over a square as in the published set-up
 (--uniform, with 40,000 rectangles for 500 million points in proportion, 1,000 at least). Indexes are
-built and timed once with all cores; then each number of workers gets a process of its own (local[k]).
-Selections run by scan, default grid and clustered grid over six windows; joins by index probe and by
-cell merge over three selectivities, both layouts and two placements. Times are means after a run that
-does not count; speed-ups relate to the fewest workers of the same configuration.
+built and timed with all cores, uniform ones over a quarter, a half and all of the points; then each number
+of workers gets a process of its own (local[k]); numbers above the cores are allowed. Selections run by
+scan, default grid, clustered grid and block extents, from files (agnostic) and from the executors' memory
+(local); joins by index probe and by cell merge over three selectivities, both layouts and two placements.
+Times are means after a run that does not count (with one run of joins, the first counts); speed-ups relate
+to the fewest workers of the same configuration. With as many workers as there are cores, counters of the
+engine stand in for those of the hardware.
 """
 
 from __future__ import annotations
@@ -56,10 +60,13 @@ def prepare(a: argparse.Namespace) -> dict[str, float]:
     out["points"] = points.count()
     spec = GridSpec(domain_of(points), a.grid, a.grid)
     for name, write in (("clustered", layout.write_clustered), ("default", layout.write_grid)):
-        for k in range(2):
+        for share in (4, 4, 2, 1) if a.uniform else (1, 1):  # the first of a kind warms up
             shutil.rmtree(f"{a.work}/{name}", ignore_errors=True)
-            out[f"{name}_sec"] = measure.build_time(lambda w=write, n=name: w(points, spec, f"{a.work}/{n}"))
+            some = points if share == 1 else points.where(f"oid < {out['points'] // share}")
+            sec = measure.build_time(lambda w=write, n=name, p=some: w(p, spec, f"{a.work}/{n}"))
+            out[f"{name}_sec" if share == 1 else f"{name}_sec, a {'half' if share == 2 else 'quarter'} of the points"] = sec
         out |= {f"{name}_{part}_bytes": n for part, n in stats.index_size(spark, f"{a.work}/{name}").items()}
+    out["blocks_sec"] = measure.build_time(lambda: layout.build_blocks(points, spec).write.parquet(f"{a.work}/blocks"))
     out["rectangles"] = collection(spark, a, spec.domain, "base").count()
     out["rectangles_sec"] = measure.response_time(lambda: layout.index_rects(collection(spark, a, spec.domain, "base"), spec), 5)["mean"]
     return out
@@ -79,21 +86,39 @@ def one(a: argparse.Namespace) -> dict[str, float]:
     from pcgrid import layout
     from pcgrid.operators import join as J
     from pcgrid.operators import select as S
-    from pcgrid.plans import measure
+    from pcgrid.plans import measure, placement
     from pcgrid.sources import rects as R
 
     clustered, default = layout.read_clustered(spark, f"{a.work}/clustered"), layout.read_grid(spark, f"{a.work}/default")
     spec = clustered.spec
-    for p in PERCENTS:
-        w = spec.domain.centred(R.WINDOWS[p])
-        for method, fn in (("scan", lambda: S.scan_select(default.points, w)), ("grid, default", lambda: S.grid_select(default, w)), ("grid, clustered", lambda: S.grid_select(clustered, w)), ("count, clustered", lambda: S.grid_count(clustered, w))):  # noqa: B023
-            out[f"select: {method}: s={p / 100:g}"] = measure.response_time(fn, a.select_runs)["mean"]
+    blocks, cores = spark.read.parquet(f"{a.work}/blocks"), a.one == (os.cpu_count() or 1)
+    timed = lambda fn, runs: measure.response_time(fn, runs, warm=int(runs > 1))["mean"]
+
+    def watched(name: str, fn, runs: int, count: bool) -> None:
+        out[name] = timed(fn, runs)
+        if cores and count:
+            out[f"counters {name}"] = measure.counters(spark, fn)
+
+    for kind in ("agnostic", "local"):
+        plain, sorted_ = (default, clustered) if kind == "agnostic" else (placement.held(default), placement.held(clustered))
+        for p in map(int, str(a.windows).split(",")):
+            w = spec.domain.centred(R.WINDOWS[p])
+            methods = {"scan": lambda: placement.placed_select(plain, w, kind, "scan"), "grid, default": lambda: placement.placed_select(plain, w, kind), "grid, clustered": lambda: placement.placed_select(sorted_, w, kind)}  # noqa: B023
+            if kind == "agnostic":
+                methods |= {"count, clustered": lambda: S.grid_count(clustered, w), "blocks": lambda: layout.blocks_in(blocks, w).select("oid")}  # noqa: B023
+            for method, fn in methods.items():
+                watched(f"select: {method}, {kind}: s={p / 100:g}", fn, a.select_runs, p == 10)
+        if kind == "local":
+            placement.release(plain)
+            placement.release(sorted_)
     for size, s in SIZES.items():
+        if size not in str(a.sizes).split(","):
+            continue
         boxes = collection(spark, a, spec.domain, size).cache()
         for kind, index in (("default", default), ("clustered", clustered)):
-            for placement, probe, merge in (("agnostic", "merge", "shuffle_hash"), ("replicated", "broadcast", "broadcast")):
-                out[f"join: index probe, {kind}, {placement}: s={s}"] = measure.response_time(lambda: J.index_probe_join(index, boxes, probe), a.join_runs)["mean"]  # noqa: B023
-                out[f"join: cell merge, {kind}, {placement}: s={s}"] = measure.response_time(lambda: J.cell_merge_join(index, layout.index_rects(boxes, spec), spec, strategy=merge), a.join_runs)["mean"]  # noqa: B023
+            for where, probe, merge in (("agnostic", "merge", "shuffle_hash"), ("replicated", "broadcast", "broadcast")):
+                watched(f"join: index probe, {kind}, {where}: s={s}", lambda: J.index_probe_join(index, boxes, probe), a.join_runs, size == "base")  # noqa: B023
+                watched(f"join: cell merge, {kind}, {where}: s={s}", lambda: J.cell_merge_join(index, layout.index_rects(boxes, spec), spec, strategy=merge), a.join_runs, size == "base")  # noqa: B023
     return out
 
 
@@ -105,9 +130,18 @@ def report(a: argparse.Namespace, built: dict[str, float], times: dict[int, dict
     for kind in ("clustered", "default"):
         lines.append(f"| {kind} index, points a second | {built['points'] / built[f'{kind}_sec']:,.0f} |")
     lines += ["", "| configuration | " + " | ".join(f"{w} w, s" for w in workers) + " | speed-up |", "|---" * (len(workers) + 2) + "|"]
+    counted = {k: v for w in workers for k, v in times[w].items() if k.startswith("counters ")}
     for name in times[workers[0]]:
+        if name.startswith("counters "):
+            continue
         row = [times[w][name] for w in workers]
         lines.append(f"| {name} | " + " | ".join(f"{t:.3f}" for t in row) + " | " + " / ".join(f"{row[0] / t:.2f}" for t in row) + " |")
+    if counted:
+        lines += ["", f"Counters with {os.cpu_count()} workers: CPU nanoseconds a point of the cloud, MB read and shuffled, share of the run time without CPU, MB of peak memory in a task.", "",
+                  "| configuration | CPU ns a point | MB read | MB shuffled | waiting | peak MB |", "|---|---|---|---|---|---|"]
+        for name, c in counted.items():
+            wait = 1 - c["executorCpuTime"] / 1e6 / max(1, c["executorRunTime"])
+            lines.append(f"| {name.removeprefix('counters ')} | {c['executorCpuTime'] / built['points']:.0f} | {c['inputBytes'] / 1e6:.0f} | {c['shuffleWriteBytes'] / 1e6:.0f} | {wait:.2f} | {c['peakExecutionMemory'] / 1e6:.0f} |")
     return "\n".join(lines) + "\n"
 
 
@@ -115,7 +149,9 @@ def main() -> None:
     p = argparse.ArgumentParser(description=__doc__, formatter_class=argparse.RawDescriptionHelpFormatter)
     p.add_argument("--sf", default="/root/testdata/sf0.1")
     p.add_argument("--uniform", type=int, default=0)
-    p.add_argument("--workers", default="1,2,4,8")
+    p.add_argument("--workers", default="1,2,4,8,16")
+    p.add_argument("--windows", default=",".join(map(str, PERCENTS)))
+    p.add_argument("--sizes", default=",".join(SIZES))
     p.add_argument("--join-runs", type=int, default=5)
     p.add_argument("--select-runs", type=int, default=7)
     p.add_argument("--grid", type=int, default=128)
@@ -132,7 +168,7 @@ def main() -> None:
     a.work = a.work or tempfile.mkdtemp(prefix="pcgrid-experiments-")
 
     def child(*more: str) -> dict:
-        base = [f"--{k.replace('_', '-')}={getattr(a, k)}" for k in ("sf", "uniform", "join_runs", "select_runs", "grid", "work")]
+        base = [f"--{k.replace('_', '-')}={getattr(a, k)}" for k in ("sf", "uniform", "join_runs", "select_runs", "windows", "sizes", "grid", "work")]
         done = subprocess.run([sys.executable, __file__, *base, *more], capture_output=True, text=True, timeout=a.timeout)
         found = [x for x in done.stdout.splitlines() if x.startswith("RESULT ")]
         if not found:
@@ -144,7 +180,7 @@ def main() -> None:
         print("built", built, file=sys.stderr, flush=True)
         for w in map(int, a.workers.split(",")):
             times[w] = child(f"--one={w}")
-            print(f"{w} workers: {sum(times[w].values()):.1f} s a round", file=sys.stderr, flush=True)
+            print(f"{w} workers: {sum(v for v in times[w].values() if isinstance(v, float)):.1f} s a round", file=sys.stderr, flush=True)
     finally:
         if own:
             shutil.rmtree(a.work, ignore_errors=True)
