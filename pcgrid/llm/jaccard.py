@@ -333,12 +333,13 @@ def _nodes(docs: DataFrame, order, params: JaccardParams) -> DataFrame:
 def _hubs(nodes: DataFrame) -> DataFrame:
     """(token, hub, hub_n, hub_pos, m) of each shingle in two prefixes or more: the set with the fewest shingles before it, and their number.
 
-    An aggregate, summed before the shuffle: no task sees a list.
+    An aggregate, summed before the shuffle: no task sees a list. Which set is the hub changes the work, never the result.
     """
     tokens = nodes.select("node", "n", F.posexplode("tokens").alias("pos", "token"))
-    place = F.col("pos").cast("long") * (1 << 32) + F.col("n")
-    found = tokens.groupBy("token").agg(F.min_by("node", place).alias("hub"), F.min(place).alias("_place"), F.count(F.lit(1)).alias("m")).where("m > 1")
-    return found.select("token", "hub", F.col("_place").bitwiseAND(F.lit((1 << 32) - 1)).cast("int").alias("hub_n"), F.shiftright("_place", 32).cast("int").alias("hub_pos"), "m")
+    # place, size, and a number that favours one node in all lists where these are equal
+    most = lambda c, bits: F.least(F.col(c), F.lit((1 << bits) - 1)).cast("long")
+    first = most("pos", 20) * (1 << 43) + most("n", 23) * (1 << 20) + F.xxhash64("node").bitwiseAND(F.lit((1 << 20) - 1))
+    return tokens.groupBy("token").agg(F.min_by("node", first).alias("hub"), F.min_by("n", first).alias("hub_n"), F.min_by("pos", first).alias("hub_pos"), F.count(F.lit(1)).alias("m")).where("m > 1")
 
 
 def _bits(places: DataFrame, params: JaccardParams):
@@ -481,13 +482,16 @@ def _across(live: DataFrame, nodes: DataFrame, found: DataFrame, tables: Scratch
     mixed = others.groupBy("token").agg(F.min("root").alias("_low"), F.max("root").alias("_high")).where("_low <> _high").select("token")
     homes = tables.put(named.where("node = hub").select("token", F.col("root").alias("home"), F.col("m").alias("copies")).join(mixed, "token"))
     rest = tables.put(join_hot(others, homes, ["token"], "copies").join(nodes.select("node", "fold"), "node"))
-    band = F.floor(F.log(F.col("n").cast("double")) * (0.999 / math.log(100 / p))).cast("int")  # neighbours: below one band apart, rounding included
+    # bands four times as wide as sizes that link can lie apart; a set meets its own and, near an edge, the next one
+    reach = 1.001 * math.log(100 / p)
+    band = lambda far: F.floor((F.log(F.col("n").cast("double")) + far) / (4 * reach)).cast("int")
     blocks = F.ceil(F.col("m") / params.block).cast("int")
-    side = lambda df, s: df.select("token", "_band", "_block", *[F.col(c).alias(f"{c}_{s}") for c in ("node", "n", "pos", "root", "fold")])
-    y = side(rest.withColumns({"_band": band, "_block": F.pmod(F.xxhash64("node"), blocks).cast("int")}), "y")
-    x = side(rest.where("root <> home").withColumn("_band", F.explode(F.array(band - 1, band, band + 1))).withColumn("_block", F.explode(F.sequence(F.lit(0), blocks - 1))), "x")
+    side = lambda df, s: df.select("token", "_band", "_block", *[F.col(c).alias(f"{c}_{s}") for c in ("node", "n", "pos", "root", "home", "fold")])
+    y = side(rest.withColumns({"_band": band(0.0), "_block": F.pmod(F.xxhash64("node"), blocks).cast("int")}), "y")
+    x = side(rest.where("root <> home").withColumn("_band", F.explode(F.sequence(band(-reach), band(reach)))).withColumn("_block", F.explode(F.sequence(F.lit(0), blocks - 1))), "x")
     apart = sum((F.bit_count(F.get("fold_x", F.lit(k)).bitwiseXOR(F.get("fold_y", F.lit(k)))) for k in range(FOLD_WORDS)), F.lit(0))
-    met = x.join(y, ["token", "_band", "_block"]).where("root_x <> root_y").where(
+    once = "root_x <> root_y AND (root_y = home_y OR node_x < node_y)"
+    met = x.join(y, ["token", "_band", "_block"]).where(once).where(
         _reachable(F.col("n_x"), F.col("n_y"), p) & _in_place(F.col("n_x"), F.col("pos_x"), F.col("n_y"), F.col("pos_y"), p)
         & (apart * (100 + p) <= (F.col("n_x") + F.col("n_y")) * (100 - p)))
     first = F.col("node_x") < F.col("node_y")
@@ -517,7 +521,7 @@ def jaccard_components(docs: DataFrame, params: JaccardParams = JaccardParams(),
     links = tables.put(_verified(texts, stars, nodes, groups, sent, tables, params))
     found = components(links, tables)
     done = stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    late = tables.put(_close_enough(_across(live, nodes, found, tables, params).join(done, ["a", "b"], "left_anti").select("a", "na", "b", "nb"), nodes, params))
+    late = tables.put(_close_enough(_across(live, nodes, found, tables, params), nodes, params).join(done, ["a", "b"], "left_anti").select("a", "na", "b", "nb"))
     if not late.isEmpty():
         links = tables.put(links.union(_verified(texts, late, nodes, groups, sent, tables, params)))
         found = components(links, tables)
