@@ -71,7 +71,7 @@ FROM {measures} JOIN (
 
 
 def quality_sql() -> str:
-    return f"WITH m AS ({quality_measures_sql()}), v AS ({quality_verdict_sql()}) SELECT * EXCLUDE (source) FROM v"
+    return f"WITH m AS MATERIALIZED ({quality_measures_sql()}), v AS ({quality_verdict_sql()}) SELECT * EXCLUDE (source) FROM v"
 
 
 CHAT_SQL = r"""

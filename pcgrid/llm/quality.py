@@ -23,7 +23,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACES, join_checked, let, packed, stored, text_of, words_of
+from .common import SPACES, cut, join_checked, let, packed, text_of, words_of
 
 SYMBOLS = "#*$%&|<>"
 #: Whole lines that hold a word; possessive, so that white lines cost no backtracking.
@@ -119,7 +119,7 @@ def host_verdicts(scored: DataFrame, params: QualityParams = QualityParams(), ho
     """One row a host: _host, n_docs, n_failed, rate (shrunk), suspect, condemned."""
     hosts = scored.groupBy(F.coalesce(F.col(host).cast("string"), F.lit("")).alias("_host")).agg(
         F.count(F.lit(1)).alias("n_docs"), F.sum((F.col("base_failed") | F.col("soft_failed")).cast("long")).alias("n_failed"))
-    hosts = stored(hosts)
+    hosts = cut(hosts)
     prior = host_prior(hosts, params)
     rate = F.round((F.col("n_failed") + F.lit(prior.mean * prior.weight)) / (F.col("n_docs") + F.lit(prior.weight)), 9)
     return hosts.withColumn("rate", rate).withColumns({"suspect": F.col("rate") >= prior.suspect, "condemned": F.col("rate") >= prior.condemned})
@@ -137,7 +137,7 @@ def quality_table(docs: DataFrame, params: QualityParams = QualityParams()) -> D
     """Measures and verdict of every document, without texts."""
     measured = score_documents(docs, params).select(
         "doc_id", "source", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "soft_failed")
-    return judge(stored(measured), params).drop("source")
+    return judge(cut(measured), params).drop("source")
 
 
 def clean_documents(docs: DataFrame, params: QualityParams = QualityParams()) -> DataFrame:
@@ -147,5 +147,5 @@ def clean_documents(docs: DataFrame, params: QualityParams = QualityParams()) ->
     """
     rows, whole = packed(docs, "text", "source")
     scored = score_documents(rows, params)
-    written = stored(scored.select(F.when(~F.col("base_failed"), F.col(whole)).alias(whole), "source", "base_failed", "soft_failed"))
+    written = cut(scored.select(F.when(~F.col("base_failed"), F.col(whole)).alias(whole), "source", "base_failed", "soft_failed"))
     return judge(written, params).where("kept").select(f"{whole}.*")
