@@ -137,11 +137,11 @@ def report(a: argparse.Namespace, built: dict[str, float], times: dict[int, dict
         row = [times[w][name] for w in workers]
         lines.append(f"| {name} | " + " | ".join(f"{t:.3f}" for t in row) + " | " + " / ".join(f"{row[0] / t:.2f}" for t in row) + " |")
     if counted:
-        lines += ["", f"Counters with {os.cpu_count()} workers: CPU nanoseconds a point of the cloud, MB read and shuffled, share of the run time without CPU, MB of peak memory in a task.", "",
-                  "| configuration | CPU ns a point | MB read | MB shuffled | waiting | peak MB |", "|---|---|---|---|---|---|"]
+        lines += ["", f"Counters with {os.cpu_count()} workers: CPU nanoseconds a point of the cloud, million rows read, MB shuffled, share of the run time without CPU, MB of peak memory in a task.", "",
+                  "| configuration | CPU ns a point | million rows read | MB shuffled | waiting | peak MB |", "|---|---|---|---|---|---|"]
         for name, c in counted.items():
             wait = 1 - c["executorCpuTime"] / 1e6 / max(1, c["executorRunTime"])
-            lines.append(f"| {name.removeprefix('counters ')} | {c['executorCpuTime'] / built['points']:.0f} | {c['inputBytes'] / 1e6:.0f} | {c['shuffleWriteBytes'] / 1e6:.0f} | {wait:.2f} | {c['peakExecutionMemory'] / 1e6:.0f} |")
+            lines.append(f"| {name.removeprefix('counters ')} | {c['executorCpuTime'] / built['points']:.0f} | {c['inputRecords'] / 1e6:.2f} | {c['shuffleWriteBytes'] / 1e6:.0f} | {wait:.2f} | {c['peakExecutionMemory'] / 1e6:.0f} |")
     return "\n".join(lines) + "\n"
 
 
