@@ -128,6 +128,8 @@ def host_verdicts(scored: DataFrame, params: QualityParams = QualityParams(), ho
 def judge(scored: DataFrame, params: QualityParams = QualityParams(), host: str = "source") -> DataFrame:
     """``scored`` with ``kept``: the row rules hold, and its host's verdict lets it pass. ``scored`` is read twice."""
     bad = host_verdicts(scored, params, host).where("suspect").select("_host", F.col("condemned").alias("_all"))
+    if bad.isEmpty():
+        return scored.withColumn("kept", ~F.col("base_failed"))
     keyed = scored.withColumn("_host", F.coalesce(F.col(host).cast("string"), F.lit("")))
     passes = F.col("_all").isNull() | ~F.col("_all") & ~F.col("soft_failed")
     return join_checked(keyed, bad, "_host").withColumn("kept", ~F.col("base_failed") & passes).drop("_host", "_all")
@@ -143,9 +145,8 @@ def quality_table(docs: DataFrame, params: QualityParams = QualityParams()) -> D
 def clean_documents(docs: DataFrame, params: QualityParams = QualityParams()) -> DataFrame:
     """The rows of ``docs`` that rules and hosts' verdicts let pass, with their own columns.
 
-    The rules run once: rows that the base rules pass are written, the others' failures are, and hosts are judged on that.
+    The rules run twice, once for the hosts' sums and once for the rows: that takes CPU, while a table of
+    measured rows would hold all texts on shared disk until the result is read.
     """
     rows, whole = packed(docs, "text", "source")
-    scored = score_documents(rows, params)
-    written = cut(scored.select(F.when(~F.col("base_failed"), F.col(whole)).alias(whole), "source", "base_failed", "soft_failed"))
-    return judge(written, params).where("kept").select(f"{whole}.*")
+    return judge(score_documents(rows, params), params).where("kept").select(f"{whole}.*")
