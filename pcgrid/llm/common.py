@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import sys
 import tempfile
 import uuid
@@ -104,6 +105,11 @@ class Scratch:
         df.write.parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
 
+    def settle(self) -> None:
+        """Let the driver notice which finished plans nobody holds any more: Spark then drops their shuffle files, which would else stay until some later collection."""
+        gc.collect()
+        self.spark._jvm.System.gc()
+
     def clear(self) -> None:
         delete(self.spark, self.path)
 

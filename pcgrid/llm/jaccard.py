@@ -482,6 +482,7 @@ def _across(live: DataFrame, nodes: DataFrame, found: DataFrame, tables: Scratch
     mixed = others.groupBy("token").agg(F.min("root").alias("_low"), F.max("root").alias("_high")).where("_low <> _high").select("token")
     homes = tables.put(named.where("node = hub").select("token", F.col("root").alias("home"), F.col("m").alias("copies")).join(mixed, "token"))
     rest = tables.put(join_hot(others, homes, ["token"], "copies").join(nodes.select("node", "fold"), "node"))
+    tables.settle()
     # bands four times as wide as sizes that link can lie apart; a set meets its own and, near an edge, the next one
     reach = 1.001 * math.log(100 / p)
     band = lambda far: F.floor((F.log(F.col("n").cast("double")) + far) / (4 * reach)).cast("int")
@@ -515,13 +516,16 @@ def jaccard_components(docs: DataFrame, params: JaccardParams = JaccardParams(),
         if order is None:
             break
     live = tables.put(_live(nodes, hubs, params))
+    tables.settle()
     stars = live.where(F.col("node") != F.col("hub")).where(
         _reachable(F.col("n"), F.col("hub_n"), p) & _in_place(F.col("n"), F.col("pos"), F.col("hub_n"), F.col("hub_pos"), p))
     stars = tables.put(_close_enough(stars.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("hub").alias("b"), F.col("hub_n").alias("nb")).distinct(), nodes, params))
     links = tables.put(_verified(texts, stars, nodes, groups, sent, tables, params))
     found = components(links, tables)
+    tables.settle()
     done = stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
     late = tables.put(_close_enough(_across(live, nodes, found, tables, params), nodes, params).join(done, ["a", "b"], "left_anti").select("a", "na", "b", "nb"))
+    tables.settle()
     if not late.isEmpty():
         links = tables.put(links.union(_verified(texts, late, nodes, groups, sent, tables, params)))
         found = components(links, tables)
