@@ -26,6 +26,11 @@ MOST_CELLS = 4_096
 #: Points of a cell that one task of a shuffled join may get; cells above it are salted, at most so many of them.
 HOT_POINTS = 1_000_000
 MOST_HOT = 100_000
+#: Tests of a point against a rectangle beyond which a join cuts its cells into finer ones.
+MANY_TESTS = 10_000_000_000
+#: Parts a side that a cell may be cut into, and the tests that a row made by cutting has to save.
+CUTS = (2, 4, 8, 16, 32, 64)
+TESTS_A_ROW = 1_000
 STRATEGIES = ("auto", "broadcast", "merge", "shuffle_hash", "none")
 _X = "x >= xmin AND x <= xmax"
 _Y = "y >= ymin AND y <= ymax"
@@ -67,10 +72,47 @@ def _salted(points: DataFrame, rc: DataFrame, directory: DataFrame | None, salts
     return points, rc
 
 
+def _spans(spec: GridSpec, parts: int) -> tuple[GridSpec, tuple[Column, Column, Column, Column]]:
+    """The grid with cells cut into ``parts`` a side, and its first and last columns and rows that a gridded rectangle has in its cell."""
+    fine, c = replace(spec, nx=spec.nx * parts, ny=spec.ny * parts), F.col
+    ci, cj = (c("cell") % spec.nx).cast("int") * parts, F.call_function("div", c("cell"), F.lit(spec.nx).cast("long")).cast("int") * parts
+    return fine, (F.greatest(fine.column_of(c("xmin")), ci), F.least(fine.column_of(c("xmax")), ci + (parts - 1)), F.greatest(fine.row_of(c("ymin")), cj), F.least(fine.row_of(c("ymax")), cj + (parts - 1)))
+
+
+def _parts(rc: DataFrame, spec: GridSpec, directory: DataFrame, salts: int | str, rows: int | None = None) -> tuple[int, int | None]:
+    """(parts a side to cut cells into, rows of ``rc`` then). 1 while tests are few, or where hot cells are to be salted; a side that may be broadcast stays so."""
+    points = int(directory.agg(F.sum("n")).first()[0] or 0)
+    rows = rc.count() if rows is None else rows
+    if rows * points <= MANY_TESTS * spec.cells or salts == "auto" and hot_cells(directory) is not None:
+        return 1, rows
+    made = lambda i0, i1, j0, j1: (i1 - i0 + 1).cast("long") * (j1 - j0 + 1)
+    sizes = [rows, *rc.agg(*[F.sum(made(*_spans(spec, k)[1])) for k in CUTS]).first()]
+    cost = {k: rows * points // (spec.cells * k * k) + rows * TESTS_A_ROW for k, rows in zip((1, *CUTS), sizes) if k == 1 or sizes[0] > BROADCAST_ROWS or rows <= BROADCAST_ROWS}
+    best = min(cost, key=cost.get)
+    return best, sizes[(1, *CUTS).index(best)]
+
+
+def _cut(points: DataFrame, rc: DataFrame, spec: GridSpec, parts: int) -> tuple[DataFrame, DataFrame]:
+    """Both sides with the cells of the finer grid, which nest in those of ``spec``; covered cells stay so."""
+    if parts == 1:
+        return points, rc
+    fine, (i0, i1, j0, j1) = _spans(spec, parts)
+    rows = rc.withColumn("_i", F.explode(F.sequence(i0, i1))).withColumn("_j", F.explode(F.sequence(j0, j1)))
+    return points.withColumn("cell", fine.cell_of(F.col("x"), F.col("y"))), rows.withColumn("cell", F.col("_j").cast("long") * fine.nx + F.col("_i")).drop("_i", "_j")
+
+
 def _pairs(points: DataFrame, rc: DataFrame, strategy: str, style: str, skip_covered: bool, how: str = "inner", rows: int | None = None,
-           directory: DataFrame | None = None, salts: int | str = 1) -> DataFrame:
-    """Points (with x, y) joined to gridded rectangles on the cell, and on a salt where a cell is hot and the join shuffles."""
+           directory: DataFrame | None = None, salts: int | str = 1, spec: GridSpec | None = None, parts: int | None = None) -> DataFrame:
+    """Points (with x, y) joined to gridded rectangles on the cell, and on a salt where a cell is hot and the join shuffles.
+
+    With ``spec``, the sides' grid, cells are cut finer where the directory tells of many tests (or into the given ``parts``).
+    """
     test = f"({_X}) AND ({_Y})"
+    if spec is not None and directory is not None:
+        if parts is None:
+            parts, made = _parts(rc, spec, directory, salts, rows)
+            rows = made if parts > 1 else rows
+        points, rc = _cut(points, rc, spec, parts)
     if strategy in ("auto", "broadcast") and rows is not None and rows <= BROADCAST_ROWS:
         salts = 1
     points, rc = _salted(points, rc, directory, salts)
@@ -87,22 +129,30 @@ def _pairs(points: DataFrame, rc: DataFrame, strategy: str, style: str, skip_cov
     return points.join(rc, same & F.expr(f"covered OR ({test})" if skip_covered else test), how)
 
 
-def _default_pairs(index: GridIndex, rc: DataFrame, strategy: str, skip_covered: bool, rows: int | None = None, salts: int | str = 1) -> DataFrame:
-    """Oids of shared cells; covered ones are pairs as they are, for the others x is fetched and tested, then y for what is left."""
-    if strategy in ("auto", "broadcast") and rows is not None and rows <= BROADCAST_ROWS:
-        salts = 1
-    oids, rc = _salted(index.cell_oid.select("cell", "oid"), rc, index.directory, salts)
-    met = oids.join(_sized(rc, strategy, rows), ["cell", "_salt"] if "_salt" in oids.columns else ["cell"])
-    free = met.where("covered").select("rid", "oid") if skip_covered else None
-    border = met.where("NOT covered") if skip_covered else met
-    after_x = border.join(index.points.select("oid", "x"), "oid").where(_X)
-    after_y = after_x.join(index.points.select("oid", "y"), "oid").where(_Y).select("rid", "oid")
-    return after_y if free is None else free.unionAll(after_y)
+def _default_pairs(index: GridIndex, rc: DataFrame, strategy: str, skip_covered: bool, rows: int | None = None, salts: int | str = 1, columns: tuple[str, ...] = ()) -> DataFrame:
+    """Oids of shared cells; covered ones are pairs as they are, the others are tested on the coordinates fetched for them."""
+    parts, made = _parts(rc, index.spec, index.directory, salts, rows)
+    known, free = _fetched(index, rc, skip_covered and not columns, columns)
+    paired = lambda points, k, n: _pairs(points, rc, strategy, "conjunct", skip_covered, "inner", n, index.directory, salts, index.spec, k).select("rid", "oid", *columns)
+    if parts == 1:
+        return paired(known if free is None else known.unionAll(free), 1, rows)
+    return paired(known, parts, made) if free is None else paired(known, parts, made).unionAll(paired(free, 1, rows))
+
+
+def _fetched(index: GridIndex, rc: DataFrame, skip_covered: bool, columns: tuple[str, ...] = ()) -> tuple[DataFrame, DataFrame | None]:
+    """(cell, oid, x, y) of the cells that rectangles overlap: coordinates are fetched once an oid, however many rectangles share its cell. Apart, with nulls, those of cells that all their rectangles cover."""
+    tested = F.bool_or(~F.col("covered") if skip_covered else F.lit(True))
+    cells = rc.groupBy("cell").agg(tested.alias("_tested"))
+    oids = index.cell_oid.select("cell", "oid").join(F.broadcast(cells) if index.spec.cells <= BROADCAST_ROWS else cells, "cell")
+    known = oids.where("_tested").select("cell", "oid").join(index.points.select("oid", "x", "y", *columns), "oid").select("cell", "oid", "x", "y", *columns)
+    if not skip_covered:
+        return known, None
+    return known, oids.where("NOT _tested").select("cell", "oid", *[F.lit(None).cast(index.points.schema[c].dataType).alias(c) for c in ("x", "y")])
 
 
 def index_probe_join(index: GridIndex | ClusteredIndex, rects: DataFrame, strategy: str = "auto", style: str = "conjunct",
-                     skip_covered: bool = True, prune_rects: int = 0, chunks: int | None = None, by: str = "even") -> DataFrame:
-    """(rid, oid) by probing the point index with each rectangle's cells.
+                     skip_covered: bool = True, prune_rects: int = 0, chunks: int | None = None, by: str = "even", columns: tuple[str, ...] = ()) -> DataFrame:
+    """(rid, oid) by probing the point index with each rectangle's cells; ``columns`` of the points come along.
 
     Points stream past a hash table of the rectangles' cells; where that is too large to be broadcast the
     join shuffles, and cells that the directory knows to be hot are salted. Collections with a rectangle
@@ -113,12 +163,12 @@ def index_probe_join(index: GridIndex | ClusteredIndex, rects: DataFrame, strate
     if chunks is not None:
         split = {"even": parallel.split_even, "area": parallel.split_by_area}[by]
         dealt = storage.stored(split(rects, chunks), "chunks")
-        return _all([index_probe_join(index, dealt.where(F.col("chunk") == k).drop("chunk"), strategy, style, skip_covered, prune_rects) for k in range(chunks)])
+        return _all([index_probe_join(index, dealt.where(F.col("chunk") == k).drop("chunk"), strategy, style, skip_covered, prune_rects, columns=columns) for k in range(chunks)])
     rows, widest = gridded_size(rects, index.spec)
     if isinstance(index, GridIndex):
-        return _default_pairs(index, index_rects(rects, index.spec), strategy, skip_covered, rows, "auto")
+        return _default_pairs(index, index_rects(rects, index.spec), strategy, skip_covered, rows, "auto", columns)
     if widest > MOST_CELLS:
-        return two_level_join(index, rects, MOST_CELLS, strategy)
+        return two_level_join(index, rects, MOST_CELLS, strategy, columns)
     rc = index_rects(rects, index.spec)
     points = index.points
     if prune_rects and storage.within_rows(rects, prune_rects):
@@ -126,7 +176,7 @@ def index_probe_join(index: GridIndex | ClusteredIndex, rects: DataFrame, strate
         for r in rects.collect():
             tiles.update(tiles_in(index.spec, classify(index.spec, Window4(r["xmin"], r["ymin"], r["xmax"], r["ymax"]))[0]))
         points = points.where(F.col("tile").isin(sorted(tiles)))
-    return _pairs(points.select("cell", "oid", "x", "y"), rc, strategy, style, skip_covered, rows=rows, directory=index.directory, salts="auto").select("rid", "oid")
+    return _pairs(points.select("cell", "oid", "x", "y", *columns), rc, strategy, style, skip_covered, rows=rows, directory=index.directory, salts="auto", spec=index.spec).select("rid", "oid", *columns)
 
 
 def _all(parts: list[DataFrame]) -> DataFrame:
@@ -158,7 +208,7 @@ def cell_merge_join(index: GridIndex | ClusteredIndex, rect_cells: DataFrame, re
 def _merged(index: GridIndex | ClusteredIndex, rect_cells: DataFrame, strategy: str, style: str, skip_covered: bool, salts: int | str) -> DataFrame:
     if isinstance(index, GridIndex):
         return _default_pairs(index, rect_cells, strategy, skip_covered, salts=salts)
-    return _pairs(index.points.select("cell", "oid", "x", "y"), rect_cells, strategy, style, skip_covered, directory=index.directory if salts == "auto" else None, salts=salts).select("rid", "oid")
+    return _pairs(index.points.select("cell", "oid", "x", "y"), rect_cells, strategy, style, skip_covered, directory=index.directory, salts=salts, spec=index.spec).select("rid", "oid")
 
 
 def _part(index: GridIndex | ClusteredIndex, run: tuple[int, int]) -> GridIndex | ClusteredIndex:
@@ -172,7 +222,7 @@ def _part(index: GridIndex | ClusteredIndex, run: tuple[int, int]) -> GridIndex
     return replace(index, points=index.points.where(tiles & inside), directory=index.directory.where(inside))
 
 
-def two_level_join(index: ClusteredIndex, rects: DataFrame, max_cells: int = 256, strategy: str = "auto") -> DataFrame:
+def two_level_join(index: ClusteredIndex, rects: DataFrame, max_cells: int = 256, strategy: str = "auto", columns: tuple[str, ...] = ()) -> DataFrame:
     """As the probe, with each rectangle on the finest of ever coarser grids on which it overlaps at most ``max_cells`` cells: that bounds the rows made per rectangle."""
     grids = levels(index.spec)
     level = F.lit(len(grids) - 1)
@@ -181,9 +231,9 @@ def two_level_join(index: ClusteredIndex, rects: DataFrame, max_cells: int = 256
     sizes = {r["level"]: r["cells"] for r in _levelled(rects, level, grids).groupBy("level").agg(F.sum("cells").alias("cells")).collect()}
     parts = []
     for k, rows in sorted(sizes.items()) or [(0, 0)]:
-        points = index.points.select("oid", "x", "y", "cell") if k == 0 else index.points.select("oid", "x", "y", grids[k].cell_of(F.col("x"), F.col("y")).alias("cell"))
+        points = index.points.select("oid", "x", "y", *columns, "cell" if k == 0 else grids[k].cell_of(F.col("x"), F.col("y")).alias("cell"))
         own = index_rects(rects.where(level == k), grids[k])
-        parts.append(_pairs(points, own, strategy, "conjunct", True, rows=rows, directory=index.directory if k == 0 else None, salts="auto" if k == 0 else 1).select("rid", "oid"))
+        parts.append(_pairs(points, own, strategy, "conjunct", True, rows=rows, directory=index.directory if k == 0 else None, salts="auto" if k == 0 else 1).select("rid", "oid", *columns))
     return _all(parts)
 
 
