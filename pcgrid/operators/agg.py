@@ -18,9 +18,10 @@ def cell_stats(pc: DataFrame, spec: GridSpec) -> DataFrame:
         F.count(F.lit(1)).alias("n"), F.min("z").alias("z_min"), F.max("z").alias("z_max"), F.avg("z").alias("z_mean"), F.stddev_samp("z").alias("z_stddev"))
 
 
-def rect_stats(pairs: DataFrame, pc: DataFrame) -> DataFrame:
-    """Count and elevation statistics of each rectangle's points."""
-    return pairs.join(pc.select("oid", "z"), "oid").groupBy("rid").agg(F.count(F.lit(1)).alias("n"), F.min("z").alias("z_min"), F.max("z").alias("z_max"), F.sum("z").alias("z_sum"))
+def rect_stats(pairs: DataFrame, pc: DataFrame | None = None) -> DataFrame:
+    """Count and elevation statistics of each rectangle's points. Pairs that carry z are summed where they are found; for others z is fetched from ``pc``, a shuffle of all pairs."""
+    found = pairs if pc is None else pairs.join(pc.select("oid", "z"), "oid")
+    return found.groupBy("rid").agg(F.count(F.lit(1)).alias("n"), F.min("z").alias("z_min"), F.max("z").alias("z_max"), F.sum("z").alias("z_sum"))
 
 
 def distinct_cells(pc: DataFrame, spec: GridSpec, rsd: float | None = None) -> DataFrame:

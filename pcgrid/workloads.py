@@ -412,7 +412,7 @@ def _(e: Env) -> DataFrame:
 query("cell_stats", f"WITH {PC}, {cel()} SELECT cell::BIGINT AS cell, count(*)::BIGINT AS n, min(z) AS z_min, max(z) AS z_max, round(avg(z), 6) AS z_mean, round(stddev_samp(z), 6) AS z_stddev FROM cel GROUP BY cell")(
     lambda e: A.cell_stats(e.points, e.spec()).withColumns({c: F.round(c, 6) for c in ("z_mean", "z_stddev")}))
 query("rect_stats_base", f"WITH {PC}, {rect()} SELECT rid, count(*)::BIGINT AS n, min(z) AS z_min, max(z) AS z_max, sum(z) AS z_sum FROM rect JOIN pc ON {IN_RECT} GROUP BY rid")(
-    lambda e: A.rect_stats(J.index_probe_join(e.clustered(), e.rects()), e.points))
+    lambda e: A.rect_stats(J.index_probe_join(e.clustered(), e.rects(), columns=("z",))))
 query("distinct_cells", f"WITH {PC}, {cel()} SELECT count(DISTINCT cell)::BIGINT AS cells FROM cel")(lambda e: A.distinct_cells(e.points, e.spec()))
 query("distinct_cells_approx")(lambda e: A.distinct_cells(e.points, e.spec(), 0.02))
 query("cell_rollup", f"WITH {PC}, {cel()} SELECT tile::INT AS tile, cell::BIGINT AS cell, count(*)::BIGINT AS n, grouping_id(tile, cell)::BIGINT AS level FROM cel GROUP BY ROLLUP (tile, cell)")(lambda e: A.cell_rollup(e.points, e.spec()))

@@ -53,3 +53,11 @@ def test_cut_cells_give_the_same_pairs(case, monkeypatch):
             assert pairs(J.index_probe_join(index, boxes, "merge", skip_covered=skip)) == want
         assert pairs(J.cell_merge_join(index, rc, index.spec)) == want
     assert pairs(J.two_level_join(clustered, boxes, 2)) == want
+
+
+def test_statistics_of_pairs_that_carry_z(case):
+    cloud, boxes, clustered, default, want = case
+    z = {r["oid"]: r["z"] for r in cloud.collect()}
+    sums = {k: sum(z[o] for rid, o in want if rid == k) for k in {p[0] for p in want}}
+    for index in (clustered, default):
+        assert {r["rid"]: r["z_sum"] for r in A.rect_stats(J.index_probe_join(index, boxes, columns=("z",))).collect()} == sums
