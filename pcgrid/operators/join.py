@@ -31,6 +31,9 @@ MANY_TESTS = 10_000_000_000
 #: Parts a side that a cell may be cut into, and the tests that a row made by cutting has to save.
 CUTS = (2, 4, 8, 16, 32, 64)
 TESTS_A_ROW = 1_000
+#: Tests beyond which rectangles' points are counted by rank, and points of a task then.
+MANY_COUNTS = 100_000_000
+COLUMN_POINTS = 500_000
 STRATEGIES = ("auto", "broadcast", "merge", "shuffle_hash", "none")
 _X = "x >= xmin AND x <= xmax"
 _Y = "y >= ymin AND y <= ymax"
@@ -257,10 +260,12 @@ def rects_without(index: ClusteredIndex, rects: DataFrame) -> DataFrame:
 
 
 def count_by_rect(index: ClusteredIndex, rects: DataFrame, use_directory: bool = True, strategy: str = "auto") -> DataFrame:
-    """(rid, n) for every rectangle, 0 included. Covered cells are counted by the directory; counts are summed before the shuffle."""
+    """(rid, n) for every rectangle, 0 included. Covered cells are counted by the directory; counts are summed before the shuffle. Beyond ``MANY_COUNTS`` tests, points are counted by rank in the columns of the grid, without a test of pairs."""
     rc, (rows, _) = index_rects(rects, index.spec), gridded_size(rects, index.spec)
     points = index.points.select("cell", "oid", "x", "y")
-    if use_directory:
+    if use_directory and rows * int(index.directory.agg(F.sum("n")).first()[0] or 0) > MANY_COUNTS * index.spec.cells:
+        found = _counts_by_column(index, rects)
+    elif use_directory:
         whole = _sized(rc.where("covered"), strategy, rows).join(index.directory.select("cell", "n"), "cell").groupBy("rid").agg(F.sum("n").alias("n"))
         border = _pairs(points, rc.where("NOT covered"), strategy, "conjunct", False, rows=rows).groupBy("rid").agg(F.count(F.lit(1)).alias("n"))
         found = whole.unionAll(border).groupBy("rid").agg(F.sum("n").alias("n"))
@@ -269,6 +274,58 @@ def count_by_rect(index: ClusteredIndex, rects: DataFrame, use_directory: bool =
     return rects.select("rid").join(found, "rid", "left").select("rid", F.coalesce("n", F.lit(0)).cast("long").alias("n"))
 
 
+def _counts_by_column(index: ClusteredIndex, rects: DataFrame) -> DataFrame:
+    """(rid, n) from the grid's columns: one row of a rectangle for each column that it reaches, however high it is.
+
+    Counts add up over any division of the points, so a full column is dealt by oid to tasks of at most
+    about ``COLUMN_POINTS``, each with the column's rectangles.
+    """
+    spec, d = index.spec, index.spec.domain
+    held = rects.where((F.col("xmin") <= F.col("xmax")) & (F.col("ymin") <= F.col("ymax")) & (F.col("xmax") >= d.x0) & (F.col("xmin") <= d.x1))
+    shares = index.directory.groupBy("ci").agg(F.ceil(F.sum("n") / COLUMN_POINTS).cast("int").alias("_shares"))
+    shares = F.broadcast(shares) if spec.nx <= BROADCAST_ROWS else shares
+    points = index.points.select((F.col("cell") % spec.nx).cast("int").alias("ci"), "oid", "x", "y").join(shares, "ci").select("ci", F.pmod("oid", F.col("_shares")).cast("int").alias("share"), "x", "y")
+    sides = held.withColumn("ci", F.explode(F.sequence(spec.column_of(F.col("xmin")), spec.column_of(F.col("xmax"))))).join(shares, "ci")
+    sides = sides.select("ci", F.explode(F.sequence(F.lit(0), F.col("_shares") - 1)).alias("share"), "rid", "xmin", "ymin", "xmax", "ymax")
+
+    def count(points: pd.DataFrame, rects: pd.DataFrame) -> pd.DataFrame:
+        n = points_in_rects(*(points[c].to_numpy() for c in ("x", "y")), *(rects[c].to_numpy() for c in ("xmin", "ymin", "xmax", "ymax")))
+        return pd.DataFrame({"rid": rects["rid"], "n": n})[n > 0]
+
+    each = points.groupBy("ci", "share").cogroup(sides.groupBy("ci", "share")).applyInPandas(count, "rid int, n long")
+    return each.groupBy("rid").agg(F.sum("n").alias("n"))
+
+
+def points_in_rects(x, y, xmin, ymin, xmax, ymax) -> np.ndarray:
+    """How many of the points lie in each rectangle, in time by the logarithm of the points.
+
+    Points stand in the order of x, as their ranks by y; a rectangle is a run of places and a run of
+    ranks. Ranks are dealt bit by bit, the highest first, zeros before ones, and the run of places
+    follows the bits of a rank's bound; at each one bit, the zeros in the run lie below the bound.
+    """
+    if not len(x) or not len(xmin):
+        return np.zeros(len(xmin), np.int64)
+    order = np.argsort(x, kind="stable")
+    x, y = x[order], y[order]
+    by_y = np.argsort(y, kind="stable")
+    ranks = np.empty(len(y), np.int32)
+    ranks[by_y] = np.arange(len(y), dtype=np.int32)
+    y = y[by_y]
+    start, end = np.searchsorted(x, xmin, "left"), np.searchsorted(x, xmax, "right")
+    low, high = np.searchsorted(y, ymin, "left"), np.searchsorted(y, ymax, "right")
+    end = np.maximum(end, start)
+    bound, a, b = np.concatenate([low, high]), np.concatenate([start, start]), np.concatenate([end, end])
+    below = np.zeros(len(bound), np.int64)
+    for bit in reversed(range(len(ranks).bit_length())):
+        one = (ranks >> bit & 1).astype(bool)
+        zeros = np.concatenate([[0], np.cumsum(~one)])
+        za, zb, up = zeros[a], zeros[b], (bound >> bit & 1).astype(bool)
+        below += np.where(up, zb - za, 0)
+        a, b = np.where(up, zeros[-1] + a - za, za), np.where(up, zeros[-1] + b - zb, zb)
+        ranks = np.concatenate([ranks[~one], ranks[one]])
+    return np.maximum(below[len(low):] - below[:len(low)], 0)
+
+
 def tiling_join(pc: DataFrame, spec: GridSpec, tiles: DataFrame) -> DataFrame:
     """(rid, oid) against half-open tiles: exactly one for each point in the domain."""
     rc = index_rects(tiles, spec).drop("covered")

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -55,6 +56,24 @@ def test_cut_cells_give_the_same_pairs(case, monkeypatch):
     assert pairs(J.two_level_join(clustered, boxes, 2)) == want
 
 
+def test_counts_by_rank(case, monkeypatch):
+    _, boxes, clustered, _, want = case
+    monkeypatch.setattr(J, "MANY_COUNTS", -1)
+    monkeypatch.setattr(J, "COLUMN_POINTS", 100)
+    monkeypatch.setattr(J, "_pairs", None)
+    assert {r["rid"]: r["n"] for r in J.count_by_rect(clustered, boxes).collect()} == {r["rid"]: sum(p[0] == r["rid"] for p in want) for r in boxes.collect()}
+
+
+def test_points_in_rects_of_any_number():
+    r = np.random.default_rng(1)
+    for n in (0, 1, 2, 3, 7, 8, 16, 100):
+        for m in (0, 1, 50):
+            x, y, a, b = (r.integers(-3, 22, k) for k in (n, n, m, m))
+            c, d = a + r.integers(-4, 12, m), b + r.integers(-4, 12, m)
+            want = [int(((x >= a[i]) & (x <= c[i]) & (y >= b[i]) & (y <= d[i])).sum()) for i in range(m)]
+            assert J.points_in_rects(x, y, a, b, c, d).tolist() == want
+
+
 def test_statistics_of_pairs_that_carry_z(case):
     cloud, boxes, clustered, default, want = case
     z = {r["oid"]: r["z"] for r in cloud.collect()}
