@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from .. import storage
 from ..functions import predicates as P
-from ..grid import GridSpec, classify, tiles_in
+from ..grid import FractionalGridSpec, GridSpec, classify, domain_of, tiles_in
 from ..layout import ClusteredIndex, GridIndex, cells_of, gridded_size, index_rects, levels
 from ..model import Window4
 from ..plans import parallel
@@ -40,8 +40,25 @@ _Y = "y >= ymin AND y <= ymax"
 
 
 def brute_join(pc: DataFrame, rects: DataFrame, boundary: str = "closed") -> DataFrame:
-    """(rid, oid) by the definition: every point against every rectangle. The ground truth, for small inputs."""
-    return pc.alias("p").join(rects.alias("r"), P.in_rect(boundary, "p.", "r.")).select("rid", "oid")
+    """(rid, oid) by the definition: every point against every rectangle, the ground truth. Beyond ``MANY_TESTS`` tests, every point against every rectangle that reaches into the point's bin, with bins about as large as rectangles."""
+    if pc.count() * (held := rects.count()) <= MANY_TESTS:
+        return pc.alias("p").join(rects.alias("r"), P.in_rect(boundary, "p.", "r.")).select("rid", "oid")
+    spec = _bins(pc, rects, held)
+    points, rc = with_cells(pc, spec), index_rects(rects, spec).drop("covered")
+    rc = _sized(rc, "auto", gridded_size(rects, spec)[0])
+    return points.alias("p").join(rc.alias("r"), (F.col("p.cell") == F.col("r.cell")) & P.in_rect(boundary, "p.", "r.")).select("rid", "oid")
+
+
+def _bins(pc: DataFrame, rects: DataFrame, held: int) -> GridSpec:
+    """A grid over the points whose cells are about as large as the mean rectangle; coarser where wide ones would make many rows."""
+    domain = domain_of(pc)
+    whole = all(df.schema[c].dataType.typeName() not in ("double", "float") for df, names in ((pc, "x y"), (rects, "xmin xmax ymin ymax")) for c in names.split())
+    w, h = rects.agg(F.avg(F.col("xmax") - F.col("xmin")), F.avg(F.col("ymax") - F.col("ymin"))).first()
+    side = lambda extent, mean: int(min(1_024, max(1, extent // max(1, mean or 1))))
+    spec = (GridSpec if whole else FractionalGridSpec)(domain, side(domain.width, w), side(domain.height, h))
+    while spec.cells > 1 and gridded_size(rects, spec)[0] > 16 * held:
+        spec = replace(spec, nx=max(1, spec.nx // 2), ny=max(1, spec.ny // 2))
+    return spec
 
 
 def _sized(rc: DataFrame, strategy: str, rows: int | None = None) -> DataFrame:

@@ -74,6 +74,15 @@ def test_points_in_rects_of_any_number():
             assert J.points_in_rects(x, y, a, b, c, d).tolist() == want
 
 
+def test_brute_force_in_bins(case, monkeypatch):
+    cloud, boxes, _, _, want = case
+    edges = {b: pairs(J.brute_join(cloud, boxes, b)) for b in ("open", "half_open")}
+    monkeypatch.setattr(J, "MANY_TESTS", -1)
+    found = J.brute_join(cloud, boxes)
+    assert "NestedLoop" not in found._jdf.queryExecution().executedPlan().toString()
+    assert pairs(found) == want and edges == {b: pairs(J.brute_join(cloud, boxes, b)) for b in edges}
+
+
 def test_statistics_of_pairs_that_carry_z(case):
     cloud, boxes, clustered, default, want = case
     z = {r["oid"]: r["z"] for r in cloud.collect()}
