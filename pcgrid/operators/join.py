@@ -243,7 +243,7 @@ def _part(index: GridIndex | ClusteredIndex, run: tuple[int, int]) -> GridIndex
 
 
 def two_level_join(index: ClusteredIndex, rects: DataFrame, max_cells: int = 256, strategy: str = "auto", columns: tuple[str, ...] = ()) -> DataFrame:
-    """As the probe, with each rectangle on the finest of ever coarser grids on which it overlaps at most ``max_cells`` cells: that bounds the rows made per rectangle."""
+    """As the probe, with each rectangle on the finest of ever coarser grids on which it overlaps at most ``max_cells`` cells: that bounds the rows made per rectangle. Where that leaves many tests, cells are cut again for the join."""
     grids = levels(index.spec)
     level = F.lit(len(grids) - 1)
     for k in reversed(range(len(grids) - 1)):
@@ -253,7 +253,7 @@ def two_level_join(index: ClusteredIndex, rects: DataFrame, max_cells: int = 256
     for k, rows in sorted(sizes.items()) or [(0, 0)]:
         points = index.points.select("oid", "x", "y", *columns, "cell" if k == 0 else grids[k].cell_of(F.col("x"), F.col("y")).alias("cell"))
         own = index_rects(rects.where(level == k), grids[k])
-        parts.append(_pairs(points, own, strategy, "conjunct", True, rows=rows, directory=index.directory if k == 0 else None, salts="auto" if k == 0 else 1).select("rid", "oid", *columns))
+        parts.append(_pairs(points, own, strategy, "conjunct", True, rows=rows, directory=index.directory, salts="auto" if k == 0 else 1, spec=grids[k]).select("rid", "oid", *columns))
     return _all(parts)
 
 
