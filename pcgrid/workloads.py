@@ -6,6 +6,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -59,6 +60,21 @@ class Env:
     def domain(self) -> Domain:
         return self._opened(f"{self.dir}|domain", lambda: domain_of(self.points))
 
+    @property
+    def cloud(self) -> DataFrame:
+        """The lineitem cloud as the given table has it, without oids."""
+        return T.lineitem_cloud(self.spark, self.dir)
+
+    @property
+    def measured(self) -> GridSpec:
+        """The test grid over the extents that the given table has in this call; nothing of earlier queries is used."""
+        return GridSpec(domain_of(self.cloud), N, N)
+
+    @property
+    def counted(self) -> DataFrame:
+        """The test grid's directory, counted from the given table in this call."""
+        return layout.directory(self.cloud, self.measured)
+
     def spec(self, nx: int = N, ny: int = N) -> GridSpec:
         return GridSpec(self.domain, nx, ny)
 
@@ -145,6 +161,12 @@ def edges(n: int = N) -> str:
             f"FROM dom, (SELECT unnest(range({n})) AS ci), (SELECT unnest(range({n})) AS cj))")
 
 
+def _covered_cells(spark: SparkSession, spec: GridSpec, side_ppm: int) -> DataFrame:
+    """Cells that lie wholly in the centred window, with points or without."""
+    cells = spark.range(N * N).select(F.col("id").alias("cell"), (F.col("id") % N).cast("int").alias("ci"), F.floor(F.col("id") / N).cast("int").alias("cj"))
+    return cells.where(classify(spec, spec.domain.centred(side_ppm))[1].holds()).select("cell")
+
+
 # ---- selections ------------------------------------------------------------------------
 
 for _p in RS.WINDOWS:
@@ -158,7 +180,7 @@ p AS (SELECT k.*, oid, {IN_WINDOW} AS hit FROM k JOIN cel USING (cell), w)
 SELECT count(DISTINCT cell)::BIGINT AS cells, (count(DISTINCT cell) FILTER (cov))::BIGINT AS covered, count(*)::BIGINT AS touched, (count(*) FILTER (cov))::BIGINT AS free, (count(*) FILTER (NOT cov))::BIGINT AS tested, (count(*) FILTER (hit))::BIGINT AS returned FROM p""")(
         lambda e, p=_p: stats.work_counters(e.clustered(), e.window(p)))
     query(f"covered_cells_s{_p}", f"WITH {PC}, {win(_p)}, {edges()} SELECT cell::BIGINT AS cell FROM ed, w WHERE cx0 >= xa AND cx1 <= xb AND cy0 >= ya AND cy1 <= yb")(
-        lambda e, p=_p: e.spark.range(N * N).select(F.col("id").alias("cell"), (F.col("id") % N).cast("int").alias("ci"), F.floor(F.col("id") / N).cast("int").alias("cj")).where(classify(e.spec(), e.window(p))[1].holds()).select("cell"))
+        lambda e, p=_p: _covered_cells(e.spark, e.measured, RS.WINDOWS[p]))
 
 query("scan_predicated_s10", select_sql(10))(lambda e: S.scan_select(e.points, e.window(10), "predicated"))
 query("scan_two_pass_s10", select_sql(10))(lambda e: S.scan_select(e.points, e.window(10), "two_pass"))
@@ -170,7 +192,7 @@ query("grid_default_tested_s10", select_sql(10))(lambda e: S.grid_select(e.defau
 query("grid_clustered_tested_s10", select_sql(10))(lambda e: S.grid_select(e.clustered(), e.window(10), skip_covered=False))
 query("grid_clustered_chunks_s10", select_sql(10))(lambda e: S.grid_select(e.clustered(), e.window(10), chunks=8))
 query("grid_fine_s10", select_sql(10))(lambda e: S.grid_select(e.clustered(128), e.window(10)))
-query("grid_outside", f"WITH {PC} SELECT oid FROM pc WHERE x < 0")(lambda e: S.grid_select(e.clustered(), Window4(-500, -500, -1, -1)))
+query("grid_outside", f"WITH {PC} SELECT oid FROM pc WHERE x < 0")(lambda e: S.grid_select(replace(e.clustered(), spec=e.measured), Window4(-500, -500, -1, -1)))
 query("fetch_rows_s1", select_sql(1, columns="oid, x, y, z, l_partkey, l_suppkey, l_returnflag"))(
     lambda e: S.fetch(e.points, S.grid_select(e.clustered(), e.window(1))).select("oid", "x", "y", "z", "l_partkey", "l_suppkey", "l_returnflag"))
 query("multi_window_select", f"WITH {PC}, {win(1, 'w1')}, {win(10, 'w10')} SELECT 's1' AS name, oid FROM pc, w1 WHERE {IN_WINDOW} UNION ALL SELECT 's10', oid FROM pc, w10 WHERE {IN_WINDOW}")(
@@ -201,27 +223,27 @@ query("page_of_oids", _TWO + "SELECT oid FROM a ORDER BY oid LIMIT 50 OFFSET 100
 
 query("oid_assignment", f"WITH {PC} SELECT oid, x, y FROM pc")(lambda e: e.points.select("oid", "x", "y"))
 _DIR = f"WITH {PC}, {cel()}, d AS (SELECT cell, ci, cj, count(*) AS n, min(x) AS xlo, max(x) AS xhi, min(y) AS ylo, max(y) AS yhi FROM cel GROUP BY ALL) "
-query("grid_directory", _DIR + "SELECT cell::BIGINT AS cell, ci::INT AS ci, cj::INT AS cj, (sum(n) OVER (ORDER BY cell) - n)::BIGINT AS first_pos, n::BIGINT AS n, xlo, xhi, ylo, yhi FROM d")(lambda e: e.clustered().directory)
+query("grid_directory", _DIR + "SELECT cell::BIGINT AS cell, ci::INT AS ci, cj::INT AS cj, (sum(n) OVER (ORDER BY cell) - n)::BIGINT AS first_pos, n::BIGINT AS n, xlo, xhi, ylo, yhi FROM d")(lambda e: e.counted)
 query("cell_oid_array", f"WITH {PC}, {cel()} SELECT cell::BIGINT AS cell, row_number() OVER (ORDER BY cell, oid) - 1 AS pos, oid FROM cel")(lambda e: e.default().positions())
 query("rect_cells", f"WITH {PC}, {rect()}, {edges()} SELECT rid, cell::BIGINT AS cell, cx0 >= xmin AND cx1 <= xmax AND cy0 >= ymin AND cy1 <= ymax AS covered FROM rect JOIN ed ON cx0 <= xmax AND cx1 >= xmin AND cy0 <= ymax AND cy1 >= ymin")(
     lambda e: layout.index_rects(e.rects(), e.spec()).select("rid", "cell", "covered"))
 query("rect_cells_bounded", f"WITH {PC}, {rect('double')}, {edges()}, k AS (SELECT rid, count(*) AS cells FROM rect JOIN ed ON cx0 <= xmax AND cx1 >= xmin AND cy0 <= ymax AND cy1 >= ymin GROUP BY rid) SELECT rid, cells <= 2 AS gridded FROM k")(
     lambda e: layout.index_rects(e.rects("double"), e.spec(), 2).select("rid", F.lit(True).alias("gridded")).distinct().unionAll(layout.oversized(e.rects("double"), e.spec(), 2).select("rid", F.lit(False).alias("gridded"))))
-query("index_entries", f"WITH {PC}, {cel()} SELECT count(DISTINCT cell)::BIGINT AS directory_entries, count(*)::BIGINT AS oids FROM cel")(lambda e: stats.index_rows(e.clustered()))
-query("cell_z_order", _DIR + "SELECT cell::BIGINT AS cell, (" + " | ".join(f"((ci >> {k} & 1) << {2 * k}) | ((cj >> {k} & 1) << {2 * k + 1})" for k in range(5)) + ")::BIGINT AS code FROM d")(lambda e: _ordered(e, "z"))
+query("index_entries", f"WITH {PC}, {cel()} SELECT count(DISTINCT cell)::BIGINT AS directory_entries, count(*)::BIGINT AS oids FROM cel")(lambda e: stats.index_rows(layout.ClusteredIndex(e.measured, e.cloud, e.counted)))
+query("cell_z_order", _DIR + "SELECT cell::BIGINT AS cell, (" + " | ".join(f"((ci >> {k} & 1) << {2 * k}) | ((cj >> {k} & 1) << {2 * k + 1})" for k in range(5)) + ")::BIGINT AS code FROM d")(lambda e: _ordered(e.counted, "z"))
 query("cell_hilbert_order", _DIR.replace("WITH ", "WITH RECURSIVE ", 1) + """, h(cell, x, y, side, code) AS (SELECT cell::BIGINT, ci::BIGINT, cj::BIGINT, 16::BIGINT, 0::BIGINT FROM d UNION ALL
 SELECT cell, CASE WHEN ry = 1 THEN xx WHEN rx = 1 THEN side - 1 - yy ELSE yy END, CASE WHEN ry = 1 THEN yy WHEN rx = 1 THEN side - 1 - xx ELSE xx END, side // 2, code + side * side * xor(3 * rx, ry)
-FROM (SELECT *, ((x & side) > 0)::BIGINT AS rx, ((y & side) > 0)::BIGINT AS ry, x & (side - 1) AS xx, y & (side - 1) AS yy FROM h WHERE side > 0)) SELECT cell, code FROM h WHERE side = 0""")(lambda e: _ordered(e, "hilbert"))
+FROM (SELECT *, ((x & side) > 0)::BIGINT AS rx, ((y & side) > 0)::BIGINT AS ry, x & (side - 1) AS xx, y & (side - 1) AS yy FROM h WHERE side > 0)) SELECT cell, code FROM h WHERE side = 0""")(lambda e: _ordered(e.clustered().directory, "hilbert"))
 
 
-def _ordered(e: Env, order: str) -> DataFrame:
+def _ordered(directory: DataFrame, order: str) -> DataFrame:
     """The directory's cells with their place on a curve."""
-    return e.clustered().directory.select("cell", cell_code(F.col("ci"), F.col("cj"), order, N, N.bit_length() - 1).alias("code"))
+    return directory.select("cell", cell_code(F.col("ci"), F.col("cj"), order, N, N.bit_length() - 1).alias("code"))
 
 
 query("blocks_roundtrip", f"WITH {PC}, {cel()} SELECT oid, x, y FROM cel")(lambda e: layout.build_blocks(e.points, e.spec(), 256).select(F.inline("pts")))
 query("block_window_s10", select_sql(10))(lambda e: layout.blocks_in(layout.build_blocks(e.points, e.spec(), 256), e.window(10)).select("oid"))
-query("density_histogram", _DIR + "SELECT floor(log2(n))::INT AS power, count(*)::BIGINT AS cells, sum(n)::BIGINT AS points, min(n)::BIGINT AS least, max(n)::BIGINT AS most FROM d GROUP BY 1")(lambda e: stats.density(e.clustered().directory))
+query("density_histogram", _DIR + "SELECT floor(log2(n))::INT AS power, count(*)::BIGINT AS cells, sum(n)::BIGINT AS points, min(n)::BIGINT AS least, max(n)::BIGINT AS most FROM d GROUP BY 1")(lambda e: stats.density(e.counted))
 
 # ---- joins -------------------------------------------------------------------------------
 
@@ -420,7 +442,7 @@ query("cell_cube", f"WITH {PC}, {cel()} SELECT l_returnflag, tile::INT AS tile,
 query("cell_grouping_sets", f"WITH {PC}, {cel()} SELECT l_returnflag, tile::INT AS tile, count(*)::BIGINT AS n, grouping_id(l_returnflag, tile)::BIGINT AS level FROM cel GROUP BY GROUPING SETS ((l_returnflag), (tile), ())")(lambda e: A.flag_grouping_sets(e.points, e.spec(), "l_returnflag"))
 query("flag_pivot", f"WITH {PC}, {cel()} SELECT tile::INT AS tile, count(*) FILTER (l_returnflag = 'A') AS A, count(*) FILTER (l_returnflag = 'N') AS N, count(*) FILTER (l_returnflag = 'R') AS R FROM cel GROUP BY tile")(lambda e: A.flag_pivot(e.points, e.spec(), "l_returnflag", ["A", "N", "R"]))
 query("z_percentiles", f"WITH {PC}, {cel()} SELECT tile::INT AS tile, quantile_cont(z, 0.25) AS q25, quantile_cont(z, 0.5) AS q50, quantile_cont(z, 0.75) AS q75 FROM cel GROUP BY tile")(lambda e: A.z_percentiles(e.points, e.spec()))
-query("dense_cells_topk", _DIR + "SELECT cell::BIGINT AS cell, n::BIGINT AS n FROM d ORDER BY n DESC, cell LIMIT 25")(lambda e: A.densest(e.clustered().directory, 25))
+query("dense_cells_topk", _DIR + "SELECT cell::BIGINT AS cell, n::BIGINT AS n FROM d ORDER BY n DESC, cell LIMIT 25")(lambda e: A.densest(e.counted, 25))
 query("rank_cells", _DIR + "SELECT cell::BIGINT AS cell, cj::INT AS cj, n::BIGINT AS n, rank() OVER w::INT AS rank, dense_rank() OVER w::INT AS dense_rank FROM d WINDOW w AS (PARTITION BY cj ORDER BY n DESC)".replace("rank() OVER w::INT AS rank, dense_rank() OVER w::INT AS dense_rank", "(rank() OVER w)::INT AS rank, (dense_rank() OVER w)::INT AS dense_rank"))(lambda e: A.rank_cells(e.clustered().directory))
 query("neighbour_lag", _DIR + "SELECT cell::BIGINT AS cell, n::BIGINT AS n, (n - lag(n) OVER w)::BIGINT AS d_left, (lead(n) OVER w - n)::BIGINT AS d_right, (first_value(n) OVER w)::BIGINT AS row_first FROM d WINDOW w AS (PARTITION BY cj ORDER BY ci)")(lambda e: A.neighbour_delta(e.clustered().directory))
 query("smooth_cells", _DIR + "SELECT cell::BIGINT AS cell, n::BIGINT AS n, (sum(n) OVER (PARTITION BY cj ORDER BY ci ROWS BETWEEN 1 PRECEDING AND 1 FOLLOWING))::BIGINT AS n3, (sum(n) OVER (PARTITION BY cj ORDER BY ci RANGE BETWEEN 2 PRECEDING AND 2 FOLLOWING))::BIGINT AS near FROM d")(lambda e: A.smooth(e.clustered().directory))

@@ -89,3 +89,27 @@ def test_statistics_of_pairs_that_carry_z(case):
     sums = {k: sum(z[o] for rid, o in want if rid == k) for k in {p[0] for p in want}}
     for index in (clustered, default):
         assert {r["rid"]: r["z_sum"] for r in A.rect_stats(J.index_probe_join(index, boxes, columns=("z",))).collect()} == sums
+
+
+def rows_read(spark, since: int = 0) -> tuple[int, int]:
+    """(the last stage's number, rows that stages after ``since`` read)."""
+    context = spark.sparkContext._jsc.sc()
+    context.listenerBus().waitUntilEmpty(30_000)
+    found = context.statusStore().stageList(None, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), spark._jvm.java.util.ArrayList())
+    stages = [found.apply(k) for k in range(found.size())]
+    return max(s.stageId() for s in stages), sum(s.inputRecords() for s in stages if s.stageId() > since)
+
+
+@pytest.mark.parametrize("name", ["cell_z_order", *[f"covered_cells_s{p}" for p in (1, 10, 25, 50, 75, 100)], "dense_cells_topk", "density_histogram", "grid_directory", "grid_outside", "index_entries"])
+def test_query_reads_the_given_table(spark, small, name):
+    Env(spark, small).clustered()  # what earlier queries have built
+    lines = spark.read.parquet(f"{small}/lineitem.parquet").count()
+    last, _ = rows_read(spark)
+    REGISTRY[name][0](spark, small).collect()
+    assert rows_read(spark, last)[1] >= lines
+
+
+def test_stored_directory_is_the_counted_one(spark, small):
+    e = Env(spark, small)
+    columns = ["cell", "ci", "cj", "first_pos", "n", "xlo", "xhi", "ylo", "yhi"]
+    assert sorted(map(tuple, e.counted.select(*columns).collect())) == sorted(map(tuple, e.clustered().directory.select(*columns).collect()))
