@@ -110,6 +110,11 @@ class Scratch:
         gc.collect()
         self.spark._jvm.System.gc()
 
+    def drop(self, since: int) -> None:
+        """Delete the tables made after a count of them: nobody reads those again."""
+        for k in range(since + 1, self.made + 1):
+            delete(self.spark, f"{self.path}/{k}")
+
     def clear(self) -> None:
         delete(self.spark, self.path)
 

@@ -35,6 +35,7 @@ import math
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -57,6 +58,8 @@ class JaccardParams:
     long_list: int = 2_000  # sets in a posting list from which its shingle moves to the frequent end
     rounds: int = 3  # times that prefixes are cut anew for that, at most
     block: int = 1_000  # sets of a posting list that are compared in one place
+    passes: int = 4  # parts of the shingles whose posting lists are counted in turn, at most
+    least_pass: int = 1_000_000  # postings that make a part worth a pass
     filter_bits: int = 1 << 26  # of the bitmaps that name needed documents and shingles
 
     @property
@@ -330,12 +333,24 @@ def _nodes(docs: DataFrame, order, params: JaccardParams) -> DataFrame:
     return made.dropDuplicates(["hi", "lo"]).withColumn("node", F.monotonically_increasing_id())
 
 
-def _hubs(nodes: DataFrame) -> DataFrame:
+def _hubs(nodes: DataFrame, tables: Scratch, params: JaccardParams) -> DataFrame:
     """(token, hub, hub_n, hub_pos, m) of each shingle in two prefixes or more: the set with the fewest shingles before it, and their number.
 
     An aggregate, summed before the shuffle: no task sees a list. Which set is the hub changes the work, never the result.
+    Most shingles are in one prefix only and are known as such after the shuffle alone, so the shingles are dealt into
+    parts by their hash, and the shuffle files of one part go before the next: the disk holds one part's.
     """
     tokens = nodes.select("node", "n", F.posexplode("tokens").alias("pos", "token"))
+    postings = nodes.agg(F.sum(F.size("tokens"))).first()[0] or 0
+    passes = max(1, min(params.passes, postings // params.least_pass))
+    parts = []
+    for k in range(passes):
+        tables.settle()
+        parts.append(tables.put(_first_in_lists(tokens if passes == 1 else tokens.where(F.pmod(F.xxhash64("token"), F.lit(passes)) == k))))
+    return reduce(DataFrame.union, parts)
+
+
+def _first_in_lists(tokens: DataFrame) -> DataFrame:
     # place, size, and a number that favours one node in all lists where these are equal
     most = lambda c, bits: F.least(F.col(c), F.lit((1 << bits) - 1)).cast("long")
     first = most("pos", 20) * (1 << 43) + most("n", 23) * (1 << 20) + F.xxhash64("node").bitwiseAND(F.lit((1 << 20) - 1))
@@ -508,10 +523,12 @@ def jaccard_components(docs: DataFrame, params: JaccardParams = JaccardParams(),
     members = described.where("n IS NOT NULL").select("doc_id", "n", "hi", "lo")
     groups = tables.put(members.where("n > 0").groupBy("hi", "lo").agg(F.min("doc_id").alias("doc_id"), F.count(F.lit(1)).alias("copies")))
     order = _frequency_order(described, tables, params)
+    before = tables.made
     for _ in range(params.rounds):
+        tables.drop(before)  # of the round before
         sent = spark.sparkContext.broadcast(order)
         nodes = tables.put(_nodes(texts, sent, params))
-        hubs = tables.put(_hubs(nodes))
+        hubs = _hubs(nodes, tables, params)
         order = _with_long_lists(order, hubs, params)
         if order is None:
             break

@@ -7,10 +7,12 @@ import random
 import re
 
 import brute
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from pcgrid.llm import bpe, chat_format, exact_dedup, html_extract, jaccard, license_scan, packing, pii, quality, queries, toxicity
+from pcgrid.llm.common import Scratch
 
 LONG = "lorem ipsum dolor sit amet " * 40_000
 ODD = [(1, ""), (2, None), (None, "some words here"), (3, " \t\n\x0b\x0c\r "), (4, LONG), (5, "x" * 300_000), (6, "a b c"), (6, "a b c"), (7, "naïve 🙂 text é́   end")]
@@ -226,6 +228,36 @@ def test_a_passage_that_all_share_makes_no_pairs(spark, table):
         assert got.where("component_id = doc_id").count() == 4_000
 
 
+def test_posting_lists_are_counted_in_parts(spark, table):
+    """No shuffle holds all postings, tables of a round go with it, and the hubs are the same."""
+    said = random.Random(5)
+    docs = table([(i, " ".join(said.choice("abcdefghij") * 3 for _ in range(60))) for i in range(80)])
+    texts, found, shuffled = docs.select("doc_id", "text"), [], []
+    none = spark.sparkContext.broadcast(jaccard._order(np.empty(0, np.uint64), np.empty(0, np.int64)))
+    context = spark.sparkContext._jsc.sc()
+    for params in (jaccard.JaccardParams(), jaccard.JaccardParams(least_pass=100)):
+        tables = Scratch(spark)
+        nodes = tables.put(jaccard._nodes(texts, none, params))
+        context.listenerBus().waitUntilEmpty(30_000)
+        before = {s.stageId() for s in _stages(spark)}
+        found.append(sorted(map(tuple, jaccard._hubs(nodes, tables, params).collect())))
+        context.listenerBus().waitUntilEmpty(30_000)
+        shuffled.append(max(s.shuffleWriteRecords() for s in _stages(spark) if s.stageId() not in before))
+        made = tables.made
+        tables.drop(1)
+        assert nodes.count() and made > 1
+        with pytest.raises(Exception):
+            spark.read.parquet(f"{tables.path}/{made}")
+        tables.clear()
+    assert found[0] and found[0] == found[1]
+    assert shuffled[1] < shuffled[0] / 2
+
+
+def _stages(spark):
+    listed = spark.sparkContext._jsc.sc().statusStore().stageList(None, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), spark._jvm.java.util.ArrayList())
+    return [listed.apply(k) for k in range(listed.size())]
+
+
 def test_parity_never_exceeds_the_difference():
     import numpy as np
 
